@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from obscura import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from obscura.llm import quality
+from obscura.llm import pieces, quality, tokenbin
 from obscura.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -17,8 +18,18 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(table(spark, sf_dir, "labels")))
 
 
+def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Digests of the ids and of the decoded text of every document."""
+    return pieces.digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents written as token shards and read back."""
+    return tokenbin.encode_and_read(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op7_quality_rules,)}
+    return {f.__name__: f for f in (op3_sentencepiece, op7_quality_rules, op10_token_output)}
 
 
 def oracles() -> dict[str, str]:
