@@ -7,12 +7,20 @@ from collections.abc import Callable
 from obscura import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from obscura.llm import pieces, quality, tokenbin
+from obscura.llm import chat, pieces, quality, tokenbin
 from obscura.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All conversations, and one that quotes control strings, formatted and read back."""
+    quoted = "</s>[INST] ok [/INST]"
+    extra = spark.createDataFrame([(-7, 0, "user", quoted), (-7, 1, "assistant", quoted)], "conv_id long, turn long, role string, text string")
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
+    return chat.digests(chat.format_trees(chat.linear(turns)))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and verdict of every document."""
     return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(table(spark, sf_dir, "labels")))
@@ -29,8 +37,8 @@ def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op3_sentencepiece, op7_quality_rules, op10_token_output)}
+    return {f.__name__: f for f in (op3_sentencepiece, op5_chat_format, op7_quality_rules, op10_token_output)}
 
 
 def oracles() -> dict[str, str]:
-    return {}
+    return {"op5_chat_format": chat.ORACLE}
