@@ -7,7 +7,7 @@ from collections.abc import Callable
 from obscura import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from obscura.llm import chat, pieces, quality, tokenbin
+from obscura.llm import chat, fingerprint, htmltext, pieces, quality, tokenbin
 from obscura.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -31,13 +31,23 @@ def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op8_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Main text of every page."""
+    return htmltext.main_text(table(spark, sf_dir, "pages"))
+
+
+def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of every document and of its edited text."""
+    return fingerprint.compare_edited(table(spark, sf_dir, "documents"))
+
+
 def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents written as token shards and read back."""
     return tokenbin.encode_and_read(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op3_sentencepiece, op5_chat_format, op7_quality_rules, op10_token_output)}
+    return {f.__name__: f for f in (op3_sentencepiece, op5_chat_format, op7_quality_rules, op8_html_text, op9_fingerprints, op10_token_output)}
 
 
 def oracles() -> dict[str, str]:
