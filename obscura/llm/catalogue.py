@@ -7,7 +7,7 @@ from collections.abc import Callable
 from obscura import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from obscura.llm import chat, fingerprint, htmltext, pieces, quality, tokenbin
+from obscura.llm import chat, fingerprint, htmltext, lm, mixing, pieces, quality, tokenbin
 from obscura.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -26,6 +26,16 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(table(spark, sf_dir, "labels")))
 
 
+def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scores of every document by a model of the training documents."""
+    return lm.score_all(table(spark, sf_dir, "documents"))
+
+
+def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents that the target weights choose, and how often."""
+    return mixing.chosen(table(spark, sf_dir, "documents"))
+
+
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests of the ids and of the decoded text of every document."""
     return pieces.digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
@@ -47,8 +57,8 @@ def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op3_sentencepiece, op5_chat_format, op7_quality_rules, op8_html_text, op9_fingerprints, op10_token_output)}
+    return {f.__name__: f for f in (op2_lm_scoring, op3_sentencepiece, op4_source_mixing, op5_chat_format, op7_quality_rules, op8_html_text, op9_fingerprints, op10_token_output)}
 
 
 def oracles() -> dict[str, str]:
-    return {"op5_chat_format": chat.ORACLE}
+    return {"op4_source_mixing": mixing.oracle(), "op5_chat_format": chat.ORACLE}
