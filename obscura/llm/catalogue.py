@@ -7,7 +7,7 @@ from collections.abc import Callable
 from obscura import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from obscura.llm import chat, fingerprint, htmltext, lm, mixing, pieces, quality, tokenbin
+from obscura.llm import chat, fingerprint, htmltext, licences, lm, mixing, neardup, pieces, quality, tokenbin
 from obscura.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -21,11 +21,21 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digests(chat.format_trees(chat.linear(turns)))
 
 
+def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Class and number of links of every document."""
+    return neardup.classes(table(spark, sf_dir, "documents"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and verdict of every document."""
     return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(table(spark, sf_dir, "labels")))
 
 
+def op1_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence notices of every document."""
+    return licences.scan(table(spark, sf_dir, "documents"))
+
+
 def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Scores of every document by a model of the training documents."""
     return lm.score_all(table(spark, sf_dir, "documents"))
@@ -57,7 +67,11 @@ def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op2_lm_scoring, op3_sentencepiece, op4_source_mixing, op5_chat_format, op7_quality_rules, op8_html_text, op9_fingerprints, op10_token_output)}
+    every = (
+        op1_licence_scan, op2_lm_scoring, op3_sentencepiece, op4_source_mixing, op5_chat_format,
+        op6_jaccard_join, op7_quality_rules, op8_html_text, op9_fingerprints, op10_token_output,
+    )
+    return {f.__name__: f for f in every}
 
 
 def oracles() -> dict[str, str]:

@@ -1,7 +1,8 @@
 """Quality rules: counts of a text and a hashed n-gram log-likelihood ratio.
 
 Two multinomials over hashed word unigrams and bigrams are counted, one over the
-trusted documents and one over the whole corpus. A document's score is the mean,
+trusted documents and one over the whole corpus, which is also the prior of the
+first, so that a few trusted documents say little. A document's score is the mean,
 over its n-grams, of log(p_trusted / p_raw); it is kept if no base rule fails and
 the score reaches the threshold. Only DataFrame functions are used.
 
@@ -21,8 +22,8 @@ from obscura.llm.common import BLANKS, text_or_empty
 
 #: Buckets of the hashed n-grams; also the size of the weight table that is sent out.
 BUCKETS = 16384
-#: Pseudo-count per bucket of either multinomial.
-SMOOTHING = 1.0
+#: Weight, in n-grams, of the raw multinomial as the prior of the trusted one.
+PRIOR = float(BUCKETS)
 #: Least mean log-ratio of a document that is kept.
 THRESHOLD = -0.1
 #: Words of a window that counts as repeated.
@@ -75,8 +76,9 @@ def repeat_words(words: Column, windows: Column, width: int = WINDOW) -> Column:
 
 
 def prepared(docs: DataFrame) -> DataFrame:
-    """doc_id, text, words, ``h1`` and ``h2``, the hashes of words and word pairs, and ``h8``, of the windows."""
-    words = docs.select("doc_id", text_or_empty().alias("text")).withColumn("words", words_of(F.col("text")))
+    """doc_id, row (all columns), text, words, ``h1`` and ``h2``, the hashes of words and word pairs, and ``h8``, of the windows."""
+    whole = F.struct(*docs.columns).alias("row")
+    words = docs.select("doc_id", whole, text_or_empty().alias("text")).withColumn("words", words_of(F.col("text")))
     one = words.withColumn("h1", F.transform("words", lambda w: F.xxhash64(w)))
     two = one.withColumn("h2", joined(F.col("h1"), 1))
     return two.withColumn("h4", joined(F.col("h2"), 2)).withColumn("h8", joined(F.col("h4"), 4)).drop("h4")
@@ -94,7 +96,7 @@ def base_counts() -> dict[str, Column]:
     }
 
 
-def weights(docs: DataFrame, trusted: DataFrame, buckets: int = BUCKETS, smoothing: float = SMOOTHING) -> DataFrame:
+def weights(docs: DataFrame, trusted: DataFrame, buckets: int = BUCKETS, prior: float = PRIOR) -> DataFrame:
     """One row: ``weights``, the log-ratio of each of the ``buckets`` buckets.
 
     ``trusted`` holds the ids of the trusted documents. Counting is aggregated in
@@ -119,31 +121,35 @@ def weights(docs: DataFrame, trusted: DataFrame, buckets: int = BUCKETS, smoothi
         F.aggregate("t", F.lit(0).cast("bigint"), lambda a, x: a + x["raw"]).alias("n_raw"),
         F.aggregate("t", F.lit(0).cast("bigint"), lambda a, x: a + x["target"]).alias("n_target"),
     )
-    mass = smoothing * buckets
-    return sums.select(
-        F.transform(
-            "t",
-            lambda x: F.when(F.col("n_target") == 0, F.lit(0.0)).otherwise(
-                F.log((x["target"] + F.lit(smoothing)) / (F.col("n_target") + F.lit(mass))) - F.log((x["raw"] + F.lit(smoothing)) / (F.col("n_raw") + F.lit(mass)))
-            ),
-        ).alias("weights")
-    )
+    ratio = lambda x: (x["target"] * F.col("n_raw") / x["raw"] + F.lit(prior)) / (F.col("n_target") + F.lit(prior))
+    known = lambda x: (x["raw"] > 0) & (F.col("n_target") > 0)
+    return sums.select(F.transform("t", lambda x: F.when(known(x), F.log(ratio(x))).otherwise(F.lit(0.0))).alias("weights"))
 
 
-def judge(docs: DataFrame, trusted: DataFrame, *, buckets: int = BUCKETS, smoothing: float = SMOOTHING, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id, the base counts, score, base_failed and kept of every document."""
-    fitted = weights(docs, trusted, buckets, smoothing).first()["weights"]  # ``buckets`` numbers, whatever the corpus
+def _judged(docs: DataFrame, trusted: DataFrame, *, buckets: int = BUCKETS, prior: float = PRIOR, threshold: float = THRESHOLD) -> DataFrame:
+    """``judge``, with the row itself."""
+    fitted = weights(docs, trusted, buckets, prior).first()["weights"]  # ``buckets`` numbers, whatever the corpus
     table = F.split(F.lit(",".join(map(repr, fitted))), ",").cast("array<double>")  # folded to one constant
     counts = base_counts()
     total = F.lit(0.0)
     for grams in ("h1", "h2"):
         total = total + F.aggregate(grams, F.lit(0.0), lambda a, h: a + F.get(table, F.pmod(h, F.lit(buckets)).cast("int")))
     n = F.size("h1") + F.size("h2")
-    scored = prepared(docs).select("doc_id", *(c.alias(k) for k, c in counts.items()), F.when(n > 0, total / n).otherwise(F.lit(0.0)).alias("score"))
+    scored = prepared(docs).select("doc_id", "row", *(c.alias(k) for k, c in counts.items()), F.when(n > 0, total / n).otherwise(F.lit(0.0)).alias("score"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     return scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= threshold))
 
 
+def judge(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
+    """doc_id, the base counts, score, base_failed and kept of every document."""
+    return _judged(docs, trusted, **options).drop("row")
+
+
+def keep(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
+    """The rows of the documents that are kept, with the columns of ``docs``."""
+    return _judged(docs, trusted, **options).where("kept").select("row.*")
+
+
 def trusted_ids(labels: DataFrame) -> DataFrame:
     """Ids that some label calls good and none calls toxic."""
     return (
