@@ -18,27 +18,42 @@ ESCAPE = 15
 _COUNTS = np.array([n for n, _ in SHAPES] + [0, 1], dtype=np.int64)
 
 
-def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(words, offsets): uint64 words and, for each block and the end, its first word."""
+def encode(values: np.ndarray, run: int = 512 * BLOCK) -> tuple[np.ndarray, np.ndarray]:
+    """(words, offsets): uint64 words and, for each block and the end, its first word.
+
+    ``run`` values, a whole number of blocks, are laid out at a time, to stay in cache.
+    """
+    done = [_encode(values[at : at + run]) for at in range(0, len(values), run)]
+    if not done:
+        return np.zeros(0, np.uint64), np.zeros(1, np.int64)
+    sizes = np.cumsum([0, *(len(w) for w, _ in done)])
+    return np.concatenate([w for w, _ in done]), np.concatenate([*(o[:-1] + s for (_, o), s in zip(done, sizes, strict=False)), sizes[-1:]])
+
+
+def _encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     values = np.ascontiguousarray(values, dtype=np.uint64)
     n = len(values)
     blocks = -(-n // BLOCK)
-    if not n:
-        return np.zeros(0, np.uint64), np.zeros(1, np.int64)
     flat = np.zeros(blocks * BLOCK + 60, np.uint64)
     flat[:n] = values
     grid = flat[: blocks * BLOCK].reshape(blocks, BLOCK)
+    top = int(values.max())
+    small = grid.astype(np.uint32) if top < 1 << 32 else grid
+    need = np.zeros((blocks, BLOCK), np.uint8)  # the first selector whose fields hold a value
+    for _, bits in SHAPES:
+        if top < 1 << bits:
+            break
+        need += small >= small.dtype.type(1 << bits)
     choice = np.full((blocks, BLOCK), ESCAPE, np.uint8)
     place = np.arange(BLOCK, dtype=np.int16)
-    top = int(values.max())
     for sel in range(len(SHAPES) - 1, -1, -1):  # the widest fields first, so that fuller words win
         count, bits = SHAPES[sel]
         if top < 1 << bits:
             choice[:] = sel
             continue
-        wide = np.where(grid >= np.uint64(1 << bits), place, np.int16(BLOCK + 60))
+        wide = np.where(need > sel, place, np.int16(BLOCK + 60))
         stop = np.minimum.accumulate(wide[:, ::-1], axis=1)[:, ::-1]
-        choice[stop - place >= count] = sel
+        choice = np.where(stop - place >= count, np.uint8(sel), choice)
     width = np.minimum(_COUNTS[choice], BLOCK - place).astype(np.int64)
     jump = (width + place).astype(np.int16)
     heads = np.zeros((blocks, BLOCK), bool)
@@ -58,7 +73,7 @@ def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     limit = (starts // BLOCK + 1) * BLOCK
     for sel in np.unique(sels):
         mine = sels == sel
-        s, w = starts[mine], first[mine]
+        s, w, end = starts[mine], first[mine], limit[mine]
         if sel == ESCAPE:
             words[w] = np.uint64(ESCAPE) << np.uint64(60)
             words[w + 1] = flat[s]
@@ -66,7 +81,7 @@ def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         count, bits = SHAPES[sel]
         packed = np.full(len(s), int(sel) << 60, np.uint64)
         for k in range(count):
-            packed |= np.where(s + k < limit[mine], flat[s + k], np.uint64(0)) << np.uint64(k * bits)
+            packed |= np.where(s + k < end, flat[s + k], np.uint64(0)) << np.uint64(k * bits)
         words[w] = packed
     before = np.concatenate([[0], np.cumsum(np.bincount(starts // BLOCK, weights=slots, minlength=blocks))]).astype(np.int64)
     return words, before

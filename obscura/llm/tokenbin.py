@@ -39,7 +39,7 @@ SHARD_IDS = 4_000_000
 CACHE = 600_000
 END_ID = 0
 
-_CROWDED = re.compile(r"\s\s|^\s|\s$")
+_OTHER_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 _LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
 _PIECES: dict[str, tuple] = {}
 
@@ -49,8 +49,8 @@ class PieceEncoder:
 
     The byte-level pattern never joins a single space to what stands before it, and
     a single line feed between two other characters is a token of its own; so a
-    text may be cut there. Texts with other runs of white space are cut only at
-    lone spaces.
+    text may be cut before either. Texts with other runs of white space are cut only
+    at lone spaces.
     """
 
     def __init__(self, path: str) -> None:
@@ -58,37 +58,54 @@ class PieceEncoder:
 
         self.tok = Tokenizer.from_file(path)
         self.tok.encode_special_tokens = True
-        self.plain: dict[str, bytes] = {}
-        self.spaced: dict[str, bytes] = {}
-
-    def _learn(self, known: dict[str, bytes], pieces: set[str], lead: str) -> None:
-        new = [p for p in pieces if p not in known]
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            found = self.tok.encode_batch_fast([lead + p for p in part], add_special_tokens=False)
-            for p, e in zip(part, found, strict=True):
-                known[p] = np.array(e.ids, np.uint32).tobytes()
+        self.known: dict[str, bytes] = {}
+
+    def _ids(self, texts: list[str]) -> list[bytes]:
+        found = self.tok.encode_batch_fast(texts, add_special_tokens=False)
+        return [np.array(e.ids, np.uint32).tobytes() for e in found]
+
+    def _learn(self, pieces: list[str]) -> None:
+        """Ids of pieces that follow a space, or begin with a line feed."""
+        words = [p for p in pieces if p.isascii() and p.isalpha()]  # each is one pre-token: the model alone will do
+        model = self.tok.model.tokenize
+        for p in words:
+            self.known[p] = np.array([t.id for t in model("\u0120" + p)], np.uint32).tobytes()
+        rest = [p for p in pieces if p not in self.known]
+        for at in range(0, len(rest), 20_000):
+            part = rest[at : at + 20_000]
+            self.known.update(zip(part, self._ids([p if p[:1] == "\n" else " " + p for p in part]), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
-        if len(self.plain) + len(self.spaced) > CACHE:
-            self.plain.clear()
-            self.spaced.clear()
-        cut, heads, tails = [], set(), set()
+        if len(self.known) > CACHE:
+            self.known.clear()
+        heads, flat, ends = [], [], []
         for text in texts:
-            if _CROWDED.search(text):
-                lines = [_LONE_SPACE.split(text)]
+            if crowded(text):
+                pieces = _LONE_SPACE.split(text)
             else:
-                lines = [line.split(" ") for line in text.split("\n")]
-            cut.append(lines)
-            for pieces in lines:
-                heads.add(pieces[0])
-                tails.update(pieces[1:])
-        heads.add("\n")
-        self._learn(self.plain, heads, "")
-        self._learn(self.spaced, tails, " ")
-        feed, plain, spaced = self.plain["\n"], self.plain, self.spaced.__getitem__
-        return [feed.join([plain[p[0]] + b"".join(map(spaced, p[1:])) for p in lines]) for lines in cut]
+                pieces = text.replace("\n", " \n").split(" ")
+            heads.append(pieces[0])
+            flat += pieces[1:]
+            ends.append(len(flat))
+        found = list(map(self.known.get, flat))
+        if None in found:
+            holes = [i for i, f in enumerate(found) if f is None]
+            self._learn(list({flat[i] for i in holes}))
+            for i in holes:
+                found[i] = self.known[flat[i]]
+        at, out = 0, []
+        for head, end in zip(self._ids(heads), ends, strict=True):
+            out.append(head + b"".join(found[at:end]))
+            at = end
+        return out
+
+
+def crowded(text: str) -> bool:
+    """Whether white space stands at an end or beside other white space, or is neither space nor line feed."""
+    ends = text[:1] + text[-1:]
+    doubled = "  " in text or " \n" in text or "\n " in text or "\n\n" in text
+    return doubled or " " in ends or "\n" in ends or _OTHER_SPACE.search(text) is not None
 
 
 def encoder(path: str) -> PieceEncoder:
