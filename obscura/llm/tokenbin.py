@@ -18,6 +18,7 @@ table gives no shard and no row; other columns of any name are not looked at.
 from __future__ import annotations
 
 import re
+import struct
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -36,11 +37,13 @@ MAGIC = b"OBSTOK01"
 #: Ids after which a shard is closed; bounds what a task holds.
 SHARD_IDS = 4_000_000
 #: Pieces that a worker remembers before it starts anew.
-CACHE = 600_000
+CACHE = 900_000
 END_ID = 0
 
 _OTHER_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 _LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
+#: Letters of the Latin blocks, then ASCII marks.
+_SIMPLE = re.compile("([A-Za-z\u00c0-\u024f]+)([!-/:-@\\[-`{-~]*)")
 _PIECES: dict[str, tuple] = {}
 
 
@@ -59,26 +62,57 @@ class PieceEncoder:
         self.tok = Tokenizer.from_file(path)
         self.tok.encode_special_tokens = True
         self.known: dict[str, bytes] = {}
+        self.marks: dict[str, bytes] = {}
+        self.feed = self._ids(["\n"])[0]
+        plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+        shown = {b: chr(b) for b in plain}  # how the byte-level alphabet shows a byte
+        shown |= {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in shown)}
+        self.shown = [shown[b] for b in range(256)]
 
     def _ids(self, texts: list[str]) -> list[bytes]:
         found = self.tok.encode_batch_fast(texts, add_special_tokens=False)
         return [np.array(e.ids, np.uint32).tobytes() for e in found]
 
+    def _word(self, text: str) -> bytes:
+        """Ids of one pre-token, by the model alone."""
+        alphabet = self.shown
+        ids = [t.id for t in self.tok.model.tokenize(text if text.isascii() and " " not in text else "".join([alphabet[b] for b in text.encode()]))]
+        return struct.pack(f"<{len(ids)}I", *ids)
+
     def _learn(self, pieces: list[str]) -> None:
-        """Ids of pieces that follow a space, or begin with a line feed."""
-        words = [p for p in pieces if p.isascii() and p.isalpha()]  # each is one pre-token: the model alone will do
-        model = self.tok.model.tokenize
-        for p in words:
-            self.known[p] = np.array([t.id for t in model("\u0120" + p)], np.uint32).tobytes()
-        rest = [p for p in pieces if p not in self.known]
+        """Ids of pieces that follow a space, or begin with a line feed.
+
+        A piece of letters and marks behind them is two pre-tokens, which are known apart.
+        """
+        known, marks, rest = self.known, self.marks, []
+        for p in pieces:
+            fed = p[:1] == "\n"
+            m = _SIMPLE.fullmatch(p, 1 if fed else 0)
+            if not m or not m[1].isalpha():
+                rest.append(p)
+                continue
+            word, mark = m[1], m[2]
+            if fed:
+                ids = self.feed + self._word(word)
+            else:
+                ids = known.get(word)
+                if ids is None:
+                    ids = known[word] = self._word(" " + word)
+            if mark:
+                if mark not in marks:
+                    marks[mark] = self._word(mark)
+                ids += marks[mark]
+            known[p] = ids
         for at in range(0, len(rest), 20_000):
             part = rest[at : at + 20_000]
-            self.known.update(zip(part, self._ids([p if p[:1] == "\n" else " " + p for p in part]), strict=True))
+            known.update(zip(part, self._ids([p if p[:1] == "\n" else " " + p for p in part]), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
         if len(self.known) > CACHE:
             self.known.clear()
+        if len(self.marks) > CACHE // 10:
+            self.marks.clear()
         heads, flat, ends = [], [], []
         for text in texts:
             if crowded(text):
