@@ -135,19 +135,24 @@ def _judged(docs: DataFrame, trusted: DataFrame, *, buckets: int = BUCKETS, prio
     for grams in ("h1", "h2"):
         total = total + F.aggregate(grams, F.lit(0.0), lambda a, h: a + F.get(table, F.pmod(h, F.lit(buckets)).cast("int")))
     n = F.size("h1") + F.size("h2")
-    scored = prepared(docs).select("doc_id", "row", *(c.alias(k) for k, c in counts.items()), F.when(n > 0, total / n).otherwise(F.lit(0.0)).alias("score"))
+    scored = prepared(docs).select("doc_id", "row", *(c.alias(k) for k, c in counts.items()), F.when(n > 0, total / n).otherwise(F.lit(0.0)).alias("score"), F.spark_partition_id().alias("part"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     return scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= threshold))
 
 
 def judge(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
     """doc_id, the base counts, score, base_failed and kept of every document."""
-    return _judged(docs, trusted, **options).drop("row")
+    return _judged(docs, trusted, **options).drop("row", "part")
 
 
 def keep(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
-    """The rows of the documents that are kept, with the columns of ``docs``."""
-    return _judged(docs, trusted, **options).where("kept").select("row.*")
+    """The rows of the documents that are kept, with the columns of ``docs``.
+
+    The filter also looks at the partition's number, which Catalyst cannot compute
+    earlier: else it would push the filter, and with it every count, below the
+    projections that share the words and hashes.
+    """
+    return _judged(docs, trusted, **options).where("kept AND part >= 0").select("row.*")
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
