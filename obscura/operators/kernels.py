@@ -225,8 +225,8 @@ def least_cost_dominance(s: Scale, max_states: int = 1_000_000) -> Found:
                 if s.near * (q2 + rest[i + 1]) + s.wide * over * over > limit:
                     continue
                 k = n * v if s.uniform else round(h2, 12)
-                mine = (round(q2, 10), at)
-                if k not in new or mine < (round(new[k][1], 10), new[k][2]):
+                mine = (round(s.near * q2, 11), at)
+                if k not in new or mine < (round(s.near * new[k][1], 11), new[k][2]):
                     new[k] = (h2, q2, at)
         states = new
         if len(states) > max_states:

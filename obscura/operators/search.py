@@ -29,7 +29,7 @@ def solve(problems: DataFrame, method: str, keys: tuple[str, ...] = ("doc_id", "
     """keys and the solution of every problem by a method of ``kernels.ENGINES``."""
     if method not in kernels.ENGINES:
         raise ValueError(f"unknown method {method}")
-    need = [*keys, "vols", "t", "alpha", *([ents] if ents else [])]
+    need = list(dict.fromkeys([*keys, "vols", "t", "alpha", *([ents] if ents else [])]))
     kinds = dict(problems.dtypes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -75,7 +75,7 @@ def _round(df: DataFrame, i: int) -> DataFrame:
 
 def _states(problems: DataFrame, keys: tuple[str, ...]) -> DataFrame:
     return problems.select(
-        *keys, "m", "vols", "t", "alpha", F.array().cast("array<int>").alias("levels"), F.lit(1.0).alias("product"), F.lit(0.0).alias("q"),
+        *dict.fromkeys([*keys, "m", "vols", "t", "alpha"]), F.array().cast("array<int>").alias("levels"), F.lit(1.0).alias("product"), F.lit(0.0).alias("q"),
         (F.log2(F.col("t").cast("double")) / F.col("m")).alias("mu"),
     )
 
@@ -100,7 +100,7 @@ def relational(problems: DataFrame, objective: str, terms: int, keys: tuple[str,
     kept = ["m", "t", "alpha", "mu", "vols"]
     for i in range(terms):
         wide = _round(states, i)
-        best = F.struct(F.round("q", 10).alias("r"), "levels", "q") if objective == "cost" else F.struct(F.lit(0.0).alias("r"), "levels", "q")
+        best = F.struct(F.round((1 - F.col("alpha")) / F.col("m") * F.col("q"), 11).alias("r"), "levels", "q") if objective == "cost" else F.struct(F.lit(0.0).alias("r"), "levels", "q")
         one = wide.groupBy(*keys, "product").agg(F.min(best).alias("b"), *(F.first(k).alias(k) for k in kept))
         states = one.select(*keys, *kept, "product", F.col("b.levels").alias("levels"), F.col("b.q").alias("q"))
     return _best(states, F.col("product") if objective == "domain" else _final_cost(), keys)
