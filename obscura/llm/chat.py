@@ -155,6 +155,6 @@ SELECT conv_id, count(*) AS n_turns,
   sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
   CAST(sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END) AS BIGINT) AS loss_chars,
   sha256(coalesce(string_agg(CASE WHEN role = 'assistant' THEN text ELSE '' END, '' ORDER BY turn, role, text), '')) AS loss_sha256,
-  CAST(sum(head + body + 17) AS BIGINT) AS formatted_chars
+  CAST(sum(head + body + 16) AS BIGINT) AS formatted_chars
 FROM sized GROUP BY conv_id
 """
