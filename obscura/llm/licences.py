@@ -121,7 +121,8 @@ class Classifier:
         for w in plain[: len(plain) // 2]:  # lines that share common words with the templates
             examples.append((w + r.sample([x for t in TEMPLATES.values() for x in words(t[0])], 2), 0))
         r.shuffle(examples)
-        self.word = {x: k for k, x in enumerate(sorted({x for w, y in examples if y for x in w if x not in set(pool) or x in self._template_words()}))}
+        ordinary, own = set(pool), self._template_words()
+        self.word = {x: k for k, x in enumerate(sorted({x for w, y in examples if y for x in w if x not in ordinary or x in own}))}
         v = len(self.word)
         seen: list[set[int]] = [set(), set()]
         for w, y in examples:
@@ -137,13 +138,11 @@ class Classifier:
                 seen[1].update(self._triple_keys(self._pair_ids(ids), ids)[0].tolist())
         self.threes = np.array(sorted(seen[1] - {-1}), np.int64)
         self.size = v + len(self.pairs) + len(self.threes)
-        x = np.zeros((len(examples), self.size), np.float32)
+        rows = [self.features(np.array([self.word.get(z, -1) for z in w], np.int64)) for w, _ in examples]
         y = np.array([c for _, c in examples])
-        for k, (w, _) in enumerate(examples):
-            x[k, self.features(np.array([self.word.get(z, -1) for z in w], np.int64))] = 1
         test = np.arange(len(y)) % 4 == 0
-        self.weights, self.bias = self._fit(x[~test], y[~test])
-        z = x[test] @ self.weights + self.bias
+        self.weights, self.bias = self._fit([r for r, t in zip(rows, test, strict=True) if not t], y[~test])
+        z = np.array([self.weights[r].sum(0) for r, t in zip(rows, test, strict=True) if t]) + self.bias
         self.temperature = min((0.25, 0.5, 0.75, 1.0, 1.5, 2.0, 3.0), key=lambda t: self._loss(z / t, y[test]))
         p = self._softmax(z / self.temperature)
         best = p.argmax(1)
@@ -201,15 +200,25 @@ class Classifier:
     def _loss(self, z: np.ndarray, y: np.ndarray) -> float:
         return -float(np.log(np.maximum(self._softmax(z)[np.arange(len(y)), y], 1e-12)).mean()) if len(y) else 0.0
 
-    def _fit(self, x: np.ndarray, y: np.ndarray, rounds: int = 250, rate: float = 0.05, ridge: float = 1e-4) -> tuple[np.ndarray, np.ndarray]:
-        """Adam on the penalised mean log-loss of all examples."""
-        c = len(self.classes)
+    def _fit(self, rows: list[np.ndarray], y: np.ndarray, rounds: int = 250, rate: float = 0.05, ridge: float = 1e-4) -> tuple[np.ndarray, np.ndarray]:
+        """Adam on the penalised mean log-loss of all examples, given as lists of their features."""
+        c, n = len(self.classes), len(rows)
         target = np.eye(c, dtype=np.float32)[y]
-        w, b = np.zeros((x.shape[1], c), np.float32), np.zeros(c, np.float32)
+        feature = np.concatenate(rows)
+        example = np.repeat(np.arange(n), [len(r) for r in rows])
+        full = np.flatnonzero(np.bincount(example, minlength=n))
+        starts = np.searchsorted(example, full)
+        order = np.argsort(feature, kind="stable")
+        used, first = np.unique(feature[order], return_index=True)
+        by_feature = example[order]
+        w, b = np.zeros((self.size, c), np.float32), np.zeros(c, np.float32)
         m, s = [np.zeros_like(w), np.zeros_like(b)], [np.zeros_like(w), np.zeros_like(b)]
+        z, slope = np.zeros((n, c), np.float32), np.zeros_like(w)
         for step in range(1, rounds + 1):
-            e = (self._softmax(x @ w + b) - target) / len(y)
-            for k, (p, g) in enumerate(((w, x.T @ e + ridge * w), (b, e.sum(0)))):
+            z[full] = np.add.reduceat(w[feature], starts, axis=0)
+            e = (self._softmax(z + b) - target) / n
+            slope[used] = np.add.reduceat(e[by_feature], first, axis=0)
+            for k, (p, g) in enumerate(((w, slope + ridge * w), (b, e.sum(0)))):
                 m[k] = 0.9 * m[k] + 0.1 * g
                 s[k] = 0.999 * s[k] + 0.001 * g * g
                 p -= rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(s[k] / (1 - 0.999**step)) + 1e-8)
