@@ -51,6 +51,20 @@ def broadcast_if(df: DataFrame, rows: int, most: int) -> DataFrame:
     return F.broadcast(df) if rows <= most else df
 
 
+def bounded_sample(df: DataFrame, key: str, content: str, rows: int) -> list:
+    """``content`` of at most ``rows`` rows, chosen by the hash of ``key``.
+
+    Only about three times as many rows pass the hash filter, whatever the table's
+    size, so that what tasks send to the driver does not grow with the table.
+    """
+    total = df.count()
+    h = F.xxhash64(key)
+    some = df.select(content, h.alias("__h"))
+    if total > 3 * rows:
+        some = some.where(F.pmod(F.col("__h"), F.lit(total)) < 3 * rows)
+    return [x[content] for x in some.orderBy("__h", content).limit(rows).collect()]
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 

@@ -28,9 +28,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from obscura.llm.common import batch
+from obscura.llm.common import batch, bounded_sample
 
-#: Labelled pages that the weights are fitted on, at most: those of least hash.
+#: Pages that are looked at for labelled ones to fit the weights on, at most; chosen by the hash of their id.
 TRAINING_PAGES = 400
 ROUNDS = 5
 DEFAULT = -0.5
@@ -168,9 +168,8 @@ def extract(page: str | None, weights: dict[str, float]) -> str:
 def main_text(pages: DataFrame, training_pages: int = TRAINING_PAGES) -> DataFrame:
     """page_id, url, text and n_chars of every page."""
     rows = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    marked = rows.where(F.lower("html").rlike("<(article|main)[ >]"))
-    sample = marked.select("html", F.xxhash64("page_id", "html").alias("h")).orderBy("h").limit(training_pages).collect()
-    weights = fit([x["html"] for x in sample])
+    sample = bounded_sample(rows, "page_id", "html", training_pages)
+    weights = fit([x for x in sample if labelled(tokens(x))])
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
