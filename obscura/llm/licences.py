@@ -4,7 +4,7 @@ Paragraphs are lines. A multinomial logistic regression over sparse word n-grams
 (one to three words) tells licence families, licence-like text of no known family
 (``unknown``) and other text (``none``) apart. It is trained on the driver from
 variants of the templates below, from licence-like sentences of made-up names, and
-from the lines of at most ``SAMPLE_DOCS`` documents, those of least hash; a quarter
+from the lines of at most ``SAMPLE_DOCS`` documents, chosen by the hash of their id; a quarter
 of the examples is held out to fit the temperature and the least probability at
 which a family is named. A named family is confirmed if the paragraph holds most of
 the word triples of one of its templates. All lines of all documents are classified.
@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from obscura.llm.common import batch, text_or_empty
+from obscura.llm.common import batch, bounded_sample, text_or_empty
 
 #: Short notices of each family.
 TEMPLATES = {
@@ -246,9 +246,8 @@ class Classifier:
 
 
 def train(docs: DataFrame) -> Classifier:
-    rows = docs.select(text_or_empty().alias("text")).where("text <> ''").select("text", F.xxhash64("text").alias("h"))
-    sample = rows.orderBy("h").limit(SAMPLE_DOCS).collect()
-    return Classifier([x for r in sample for x in r["text"].split("\n")][:SAMPLE_LINES])
+    rows = docs.select("doc_id", text_or_empty().alias("text"))
+    return Classifier([x for t in bounded_sample(rows, "doc_id", "text", SAMPLE_DOCS) for x in t.split("\n") if x][:SAMPLE_LINES])
 
 
 def scan(docs: DataFrame) -> DataFrame:
