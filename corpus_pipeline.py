@@ -19,7 +19,8 @@ ORACLE_SQL = None
 
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality rules keep."""
-    return quality.keep(docs, quality.trusted_ids(table(spark, sf_dir, "labels")))
+    labels = table(spark, sf_dir, "labels")
+    return quality.keep(docs, quality.trusted_ids(labels), quality.untrusted_ids(labels))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

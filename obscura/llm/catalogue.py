@@ -28,7 +28,8 @@ def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and verdict of every document."""
-    return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(table(spark, sf_dir, "labels")))
+    labels = table(spark, sf_dir, "labels")
+    return quality.judge(table(spark, sf_dir, "documents"), quality.trusted_ids(labels), quality.untrusted_ids(labels))
 
 
 def op1_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,31 +1,45 @@
 """Quality rules: counts of a text and a hashed n-gram log-likelihood ratio.
 
-Two multinomials over hashed word unigrams and bigrams are counted, one over the
-trusted documents and one over the whole corpus, which is also the prior of the
-first, so that a few trusted documents say little. A document's score is the mean,
-over its n-grams, of log(p_trusted / p_raw); it is kept if no base rule fails and
-the score reaches the threshold. Only DataFrame functions are used.
+Hashed words and word pairs have a table each, so that pairs, of which a growing
+corpus has ever more, do not fill the buckets of the words. For each table two
+multinomials are counted, one over the trusted documents and one over the whole
+corpus, which is also the prior of the first, so that a few trusted documents say
+little. A document's score is the mean, over its n-grams, of log(p_trusted / p_raw);
+it is kept if no base rule fails and the score reaches the cut-off. Executors run
+DataFrame functions only.
+
+The level of the scores depends on the load of the buckets, so the cut-off is read
+from labels: it is where the share of trusted documents kept exceeds that of the
+untrusted ones most. Trusted documents that set it are held out of the counts.
 
 Defined results: a null text counts as empty (no words, ``base_failed``); repeated
 rows are judged one by one; an empty table gives an empty result; only ``doc_id``
 and ``text`` are looked at, so further columns of any name do not matter. Without
 any trusted document both multinomials are equal and every score is 0, which is
-kept. Ties at the threshold are kept.
+kept. Without untrusted or held-out trusted documents of ``MIN_WORDS`` words the
+cut-off is ``THRESHOLD`` and nothing is held out. Ties at the cut-off are kept.
 """
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from obscura.llm.common import BLANKS, text_or_empty
 
-#: Buckets of the hashed n-grams; also the size of the weight table that is sent out.
-BUCKETS = 16384
-#: Weight, in n-grams, of the raw multinomial as the prior of the trusted one.
-PRIOR = float(BUCKETS)
-#: Least mean log-ratio of a document that is kept.
+#: Buckets of the hashed words and of the word pairs; also the sizes of the weight tables that are sent out.
+BUCKETS = (1 << 16, 1 << 18)
+#: Weight, in n-grams, of the raw multinomial of a table as the prior of the trusted one.
+PRIOR = 16384.0
+#: Decimals of a weight.
+DIGITS = 4
+#: Least mean log-ratio of a document that is kept, where labels cannot tell.
 THRESHOLD = -0.1
+#: One in so many trusted documents, by the hash of the id, sets the cut-off instead of the weights.
+HELD = 4
+#: Width of the score classes in which the cut-off is sought.
+STEP = 0.001
 #: Words of a window that counts as repeated.
 WINDOW = 8
 MIN_WORDS = 20
@@ -96,63 +110,108 @@ def base_counts() -> dict[str, Column]:
     }
 
 
-def weights(docs: DataFrame, trusted: DataFrame, buckets: int = BUCKETS, prior: float = PRIOR) -> DataFrame:
-    """One row: ``weights``, the log-ratio of each of the ``buckets`` buckets.
+def _ids(labelled: DataFrame, name: str) -> DataFrame:
+    ids = labelled.select(F.col("doc_id").alias(name)).dropna().distinct()
+    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+
+
+def weights(docs: DataFrame, trusted: DataFrame, buckets: tuple[int, int] = BUCKETS, prior: float = PRIOR) -> list[np.ndarray]:
+    """The log-ratio of each bucket of words, and of each of pairs.
 
     ``trusted`` holds the ids of the trusted documents. Counting is aggregated in
-    each task first, so that no bucket is hot.
+    each task first, so that no bucket is hot; the driver gets a row a bucket.
     """
-    ids = trusted.select(F.col("doc_id").alias("id")).dropna().distinct()
-    if ids.count() <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
+    ids = _ids(trusted, "id")
     flagged = docs.join(ids, docs["doc_id"] == ids["id"], "left")
     words = flagged.select(F.col("id").isNotNull().alias("good"), words_of(text_or_empty()).alias("words"))
     hashed = words.select("good", F.transform("words", lambda w: F.xxhash64(w)).alias("h1"))
+    placed = F.concat(
+        F.transform("h1", lambda h: F.pmod(h, F.lit(buckets[0])).cast("int")),
+        F.transform(joined(F.col("h1"), 1), lambda h: (F.pmod(h, F.lit(buckets[1])) + buckets[0]).cast("int")),
+    )
     counted = (
-        hashed.select("good", F.explode(F.concat("h1", joined(F.col("h1"), 1))).alias("h"))
-        .groupBy(F.pmod("h", F.lit(buckets)).cast("int").alias("bucket"))
+        hashed.select("good", F.explode(placed).alias("bucket"))
+        .groupBy("bucket")
         .agg(F.count(F.lit(1)).alias("raw"), F.count(F.when(F.col("good"), 1)).alias("target"))
-    )
-    every = docs.sparkSession.range(buckets).select(F.col("id").cast("int").alias("bucket"))
-    full = every.join(counted, "bucket", "left").select("bucket", F.coalesce("raw", F.lit(0)).alias("raw"), F.coalesce("target", F.lit(0)).alias("target"))
-    table = full.agg(F.sort_array(F.collect_list(F.struct("bucket", "raw", "target"))).alias("t"))
-    sums = table.select(
-        "t",
-        F.aggregate("t", F.lit(0).cast("bigint"), lambda a, x: a + x["raw"]).alias("n_raw"),
-        F.aggregate("t", F.lit(0).cast("bigint"), lambda a, x: a + x["target"]).alias("n_target"),
-    )
-    ratio = lambda x: (x["target"] * F.col("n_raw") / x["raw"] + F.lit(prior)) / (F.col("n_target") + F.lit(prior))
-    known = lambda x: (x["raw"] > 0) & (F.col("n_target") > 0)
-    return sums.select(F.transform("t", lambda x: F.when(known(x), F.log(ratio(x))).otherwise(F.lit(0.0))).alias("weights"))
+    ).toArrow()
+    raw, target = np.zeros(sum(buckets)), np.zeros(sum(buckets))
+    at = counted["bucket"].to_numpy()
+    raw[at], target[at] = counted["raw"].to_numpy(), counted["target"].to_numpy()
+    out = []
+    for r, t in ((raw[: buckets[0]], target[: buckets[0]]), (raw[buckets[0] :], target[buckets[0] :])):
+        ratio = (t * r.sum() / np.maximum(r, 1) + prior) / (t.sum() + prior)
+        out.append(np.where((r > 0) & (t.sum() > 0), np.log(ratio), 0.0))
+    return out
 
 
-def _judged(docs: DataFrame, trusted: DataFrame, *, buckets: int = BUCKETS, prior: float = PRIOR, threshold: float = THRESHOLD) -> DataFrame:
-    """``judge``, with the row itself."""
-    fitted = weights(docs, trusted, buckets, prior).first()["weights"]  # ``buckets`` numbers, whatever the corpus
-    table = F.split(F.lit(",".join(map(repr, fitted))), ",").cast("array<double>")  # folded to one constant
-    counts = base_counts()
-    total = F.lit(0.0)
-    for grams in ("h1", "h2"):
-        total = total + F.aggregate(grams, F.lit(0.0), lambda a, h: a + F.get(table, F.pmod(h, F.lit(buckets)).cast("int")))
+def score(fitted: list[np.ndarray]) -> Column:
+    """Mean weight of the n-grams, over ``prepared`` columns."""
+
+    def summed(grams: str, w: np.ndarray) -> Column:
+        table = F.split(F.lit(",".join(f"{x:.{DIGITS}f}" for x in w.tolist())), ",").cast("array<double>")  # folded to one constant
+        return F.aggregate(grams, F.lit(0.0), lambda a, h: a + F.get(table, F.pmod(h, F.lit(len(w))).cast("int")))
+
+    total = summed("h1", fitted[0]) + summed("h2", fitted[1])
     n = F.size("h1") + F.size("h2")
-    scored = prepared(docs).select("doc_id", "row", *(c.alias(k) for k, c in counts.items()), F.when(n > 0, total / n).otherwise(F.lit(0.0)).alias("score"), F.spark_partition_id().alias("part"))
+    return F.when(n > 0, total / n).otherwise(F.lit(0.0))
+
+
+def cut_off(docs: DataFrame, held: DataFrame, untrusted: DataFrame, fitted: list[np.ndarray]) -> float | None:
+    """The score that parts held-out trusted from untrusted documents best; None where either is missing.
+
+    All labelled documents of ``MIN_WORDS`` words count, each one's score rounded
+    down to a class, so the driver gets a row a class. Of equal cuts the least
+    is taken; it lies half-way between the classes it parts.
+    """
+    marked = held.select("doc_id", F.lit(True).alias("good")).unionByName(untrusted.select("doc_id", F.lit(False).alias("good")))
+    known = marked.dropna().groupBy("doc_id").agg(F.max("good").alias("good")).select(F.col("doc_id").alias("id"), "good")
+    known = F.broadcast(known) if known.count() <= BROADCAST_IDS else known
+    some = docs.select("doc_id", "text").join(known, F.col("doc_id") == F.col("id"))
+    scored = prepared(some).select(F.col("row.good").alias("good"), F.size("words").alias("n"), F.floor(score(fitted) / STEP).alias("place"))
+    long = F.col("n") >= MIN_WORDS
+    found = scored.groupBy("place").agg(F.count(F.when(long & F.col("good"), 1)).alias("yes"), F.count(F.when(long & ~F.col("good"), 1)).alias("no")).collect()
+    rows = sorted((x["place"], x["yes"], x["no"]) for x in found if x["yes"] or x["no"])
+    yes, no = sum(r[1] for r in rows), sum(r[2] for r in rows)
+    if not yes or not no:
+        return None
+    cut, top, lost, caught = rows[0][0], 0, 0, 0
+    for (below, y, n), (place, _, _) in zip(rows, rows[1:] + [(rows[-1][0] + 1, 0, 0)], strict=True):
+        lost, caught = lost + y, caught + n
+        if caught * yes - lost * no > top:
+            cut, top = (below + place) / 2 + 0.5, caught * yes - lost * no
+    return cut * STEP
+
+
+def _judged(
+    docs: DataFrame, trusted: DataFrame, untrusted: DataFrame | None = None, *, buckets: tuple[int, int] = BUCKETS, prior: float = PRIOR, threshold: float | None = None
+) -> DataFrame:
+    """``judge``, with the row itself."""
+    cut, fitted = threshold, None
+    if cut is None and untrusted is not None:
+        out = F.pmod(F.xxhash64("doc_id"), F.lit(HELD)) == 0
+        fitted = weights(docs, trusted.where(~out), buckets, prior)
+        cut = cut_off(docs, trusted.where(out), untrusted, fitted)
+    if cut is None:
+        cut, fitted = THRESHOLD, None
+    fitted = weights(docs, trusted, buckets, prior) if fitted is None else fitted
+    scored = prepared(docs).select("doc_id", "row", *(c.alias(k) for k, c in base_counts().items()), score(fitted).alias("score"), F.spark_partition_id().alias("part"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    return scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= threshold))
+    return scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= cut))
 
 
-def judge(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
+def judge(docs: DataFrame, trusted: DataFrame, untrusted: DataFrame | None = None, **options) -> DataFrame:
     """doc_id, the base counts, score, base_failed and kept of every document."""
-    return _judged(docs, trusted, **options).drop("row", "part")
+    return _judged(docs, trusted, untrusted, **options).drop("row", "part")
 
 
-def keep(docs: DataFrame, trusted: DataFrame, **options) -> DataFrame:
+def keep(docs: DataFrame, trusted: DataFrame, untrusted: DataFrame | None = None, **options) -> DataFrame:
     """The rows of the documents that are kept, with the columns of ``docs``.
 
     The filter also looks at the partition's number, which Catalyst cannot compute
     earlier: else it would push the filter, and with it every count, below the
     projections that share the words and hashes.
     """
-    return _judged(docs, trusted, **options).where("kept AND part >= 0").select("row.*")
+    return _judged(docs, trusted, untrusted, **options).where("kept AND part >= 0").select("row.*")
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
@@ -163,3 +222,8 @@ def trusted_ids(labels: DataFrame) -> DataFrame:
         .where((F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0))
         .select("doc_id")
     )
+
+
+def untrusted_ids(labels: DataFrame) -> DataFrame:
+    """Ids that no label calls good and some label calls bad; what is good but toxic is neither."""
+    return labels.groupBy("doc_id").agg(F.max("quality").alias("quality")).where(F.col("quality") == 0).select("doc_id")
