@@ -31,8 +31,9 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, StructField, StructType
 
-from obscura.llm.common import batch, broadcast_if, settle, text_or_empty
+from obscura.llm.common import BLANKS, batch, broadcast_if, settle, text_or_empty
 
 WORDS = 5
 THRESHOLD = 0.8
@@ -278,13 +279,11 @@ def compared(docs: DataFrame, flagged: DataFrame) -> DataFrame:
     return tasks.repartition(parts, "comp", "one", "two").sortWithinPartitions("comp", "one", "two", "digest").mapInArrow(run, "digest binary, root binary, links bigint")
 
 
-def classes(docs: DataFrame) -> DataFrame:
-    """doc_id, class_id (the least doc_id of its class), n_links and copies of every document.
+def grouped(docs: DataFrame, marked: DataFrame) -> DataFrame:
+    """digest, rep (its least key), class (the least key of its class), root, n_links and copies of every shingle set.
 
-    A class is a component of links; ``n_links`` counts the documents that are linked
-    to this one, its copies included.
+    ``marked`` is ``keyed(docs)``. A class is the sets of one root.
     """
-    marked = keyed(docs)
     some = marked.where("n_shingles > 0")
     kept = settle(some.groupBy("digest").agg(F.min("key").alias("rep"), F.count(F.lit(1)).alias("size"), F.first("bands").alias("bands")), "classes")
     spread = kept.select("digest", F.explode("bands").alias("band"))
@@ -305,18 +304,52 @@ def classes(docs: DataFrame) -> DataFrame:
     linked = found.groupBy("digest").agg(F.sum("links").alias("links"))
     ids = kept.select("digest", "rep", "size")
     least = top.join(ids.select(F.col("digest").alias("node"), "rep"), "node").groupBy("root").agg(F.min("rep").alias("class"))
-    known = linked.join(top.select(F.col("node").alias("digest"), "root"), "digest").join(least, "root").select("digest", "links", "class")
-    full = ids.join(known, "digest", "left").select(
-        "digest", F.coalesce("class", "rep").alias("class"), (F.coalesce("links", F.lit(0)) + F.col("size") - 1).alias("n_links"), F.col("size").alias("copies")
-    )
+    known = linked.join(top.select(F.col("node").alias("digest"), "root"), "digest").join(least, "root").select("digest", "links", "class", "root")
+    return ids.join(known, "digest", "left").select(
+        "digest", "rep", F.coalesce("class", "rep").alias("class"), F.coalesce("root", "digest").alias("root"),
+        (F.coalesce("links", F.lit(0)) + F.col("size") - 1).alias("n_links"), F.col("size").alias("copies"),
+    )
+
+
+def classes(docs: DataFrame) -> DataFrame:
+    """doc_id, class_id (the least doc_id of its class), n_links and copies of every document.
+
+    A class is a component of links; ``n_links`` counts the documents that are linked
+    to this one, its copies included.
+    """
+    marked = keyed(docs)
+    some, full = marked.where("n_shingles > 0"), grouped(docs, marked)
     real = lambda c: F.when(F.col(c) != NO_ID, F.col(c))
     mine = some.select("key", "digest").join(full, "digest").select(real("key").alias("doc_id"), real("class").alias("class_id"), "n_links", "copies")
     lone = marked.where("n_shingles = 0").select(real("key").alias("doc_id"), real("key").alias("class_id"), F.lit(0).cast("bigint").alias("n_links"), F.lit(1).cast("bigint").alias("copies"))
     return mine.unionByName(lone)
 
 
+def digested(rows: DataFrame) -> DataFrame:
+    """``rows`` and ``__near_own``, the digest of the shingle set of each."""
+    place = rows.columns.index("__near_text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            values, ends = shingles(b.column(place).to_pylist())
+            starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)
+            raw = memoryview(values.tobytes())
+            own = [xxhash.xxh3_128_digest(raw[8 * x : 8 * y]) for x, y in zip(starts.tolist(), ends.tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(own, pa.binary())], names=[*b.schema.names, "__near_own"])
+
+    return rows.mapInArrow(run, StructType([*rows.schema.fields, StructField("__near_own", BinaryType())]))
+
+
 def deduplicated(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` with one document of each class: the one of the class id, once."""
-    found = classes(docs).select(F.coalesce("class_id", F.lit(NO_ID)).alias("__near_id")).distinct()
-    rows = docs.withColumn("__near_id", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)))
-    return rows.join(found, "__near_id", "left_semi").dropDuplicates(["__near_id"]).select(*docs.columns)
+    """The rows of ``docs`` with one document of each class, and every one without a word.
+
+    The document is one of the class id whose own shingle set is in the class: an id,
+    or its absence, may belong to documents of several classes.
+    """
+    found = grouped(docs, keyed(docs)).groupBy("root").agg(F.min(F.struct("rep", "digest")).alias("c"))
+    chosen = found.select(F.col("c.rep").alias("__near_id"), F.col("c.digest").alias("__near_own"))
+    rows = docs.withColumn("__near_id", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))).withColumn("__near_text", text_or_empty())
+    wordless = F.btrim("__near_text", F.lit(BLANKS)) == ""
+    both = ["__near_id", "__near_own"]
+    one = digested(rows.where(~wordless)).join(chosen, both, "left_semi").dropDuplicates(both).select(*docs.columns)
+    return one.unionByName(rows.where(wordless).select(*docs.columns))
