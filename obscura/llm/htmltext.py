@@ -2,7 +2,9 @@
 
 A page is a sequence of text runs and tags. Each word of a run scores one, or minus
 one inside an element that never holds main text (menus, notices, forms and the
-like, known by tag or by class, id or role); each tag scores a negative weight, and
+like, known by tag or by class, id or role); the first article or main inside such
+an element is no part of it, headings and paragraphs are dropped by none of their
+attributes. Each tag scores a negative weight, and
 one linear scan finds the region of greatest sum. The tag weights are fitted on
 labelled pages, in which an ``article`` or ``main`` element marks the region: as
 long as another region scores as much as the labelled one, the tags by which the
@@ -44,12 +46,15 @@ BLOCKS = frozenset(
     "header hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split()
 )
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
-NOISE = re.compile(
-    r"(?:^|[\s_-])(?:ads?|advert\w*|sponsor\w*|promo\w*|sidebar|side-bar|widget|menu|nav|navbar|navigation|breadcrumbs?|footer|masthead|"
+#: Elements of text, which class, id and role do not drop.
+KEPT = frozenset("h1 h2 h3 h4 h5 h6 p".split())
+_NOISE = (
+    r"(?:ads?|advert\w*|sponsor\w*|promo\w*|sidebar|side-bar|widget|menu|nav|navbar|navigation|breadcrumbs?|footer|masthead|"
     r"banner|cookies?|consent|notice|gdpr|popup|modal|newsletter|subscribe|share|social|related|recommend\w*|comments?|disqus|respond|replies|"
-    r"complementary|contentinfo|pagination|login|signup|search)(?:$|[\s_-])",
-    re.I,
+    r"complementary|contentinfo|pagination|login|signup|search)"
 )
+#: A token that is made of these words alone.
+NOISE = re.compile(rf"(?:^|\s){_NOISE}(?:[_-]{_NOISE})*(?:$|\s)", re.I)
 _TOKEN = re.compile(
     rf"<!--.*?(?:-->|\Z)|<({'|'.join(RAW)})\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1\s*>|\Z)|<[!?][^>]*>|"
     r"<(/?)([a-zA-Z][\w:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|[^<]+|<",
@@ -64,7 +69,10 @@ def tokens(page: str) -> list[Token]:
     """Text runs and tags of a page; ``/name`` closes."""
     out: list[Token] = []
     dropped = ""  # the element that is being left out, and how deep its name is nested
-    depth = articles = 0
+    depth = 0
+    level = {"article": 0, "main": 0}
+    held: list[tuple[str, int, str, int]] = []  # the region that interrupts a drop, its level, the drop
+    seen: set[str] = set()
     for m in _TOKEN.finditer(page):
         s = m.group()
         if m[1] or s.startswith(("<!", "<?")):
@@ -73,6 +81,17 @@ def tokens(page: str) -> list[Token]:
             out.append(("", s, bool(dropped)))
             continue
         name, closing = m[3].lower(), bool(m[2])
+        if name in level:
+            level[name] = max(0, level[name] + (-1 if closing else 1))
+            if closing and held and held[-1][0] == name and level[name] <= held[-1][1]:
+                _, _, dropped, depth = held.pop()
+                out.append((name, "/" + name, False))
+                continue
+            if not closing and dropped and name not in seen:
+                held.append((name, level[name] - 1, dropped, depth))
+                dropped = ""
+            if not closing:
+                seen.add(name)
         if dropped:
             if name == dropped:
                 depth += -1 if closing else 1
@@ -80,11 +99,9 @@ def tokens(page: str) -> list[Token]:
                 dropped = ""
             out.append((name, "/" + name if closing else name, True))
             continue
-        if name in ("article", "main"):
-            articles = max(0, articles + (-1 if closing else 1))
         if not closing and name not in VOID and name not in ("html", "body", "article", "main"):
-            noisy = name in DROPPED or name == "header" and not articles
-            noisy = noisy or any(NOISE.search(next(filter(None, a), "")) for a in _ATTR.findall(m[4]))
+            noisy = name in DROPPED or name == "header" and not any(level.values())
+            noisy = noisy or name not in KEPT and any(NOISE.search(next(filter(None, a), "")) for a in _ATTR.findall(m[4]))
             if noisy and not s.endswith("/>"):
                 dropped, depth = name, 1
         out.append((name, "/" + name if closing else name, bool(dropped)))
