@@ -24,10 +24,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from obscura.llm.common import batch, broadcast_if, settle, text_or_empty
+from obscura.llm.common import batch, broadcast_if, join_groups, settle, text_or_empty
 
-#: Most shared hashes that are broadcast; beyond it Spark joins by shuffle.
-BROADCAST_HASHES = 1_000_000
 #: Cells of the id histogram for each task's share.
 CELLS = 16
 
@@ -58,7 +56,7 @@ def clashes(docs: DataFrame) -> frozenset[str]:
 
     hashes = texts.mapInArrow(lambda b: run(b, False), "hash string, canon string").select("hash")
     shared = settle(hashes.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash"), "hashes")
-    held = texts.mapInArrow(run, "hash string, canon string").join(broadcast_if(shared, shared.count(), BROADCAST_HASHES), "hash", "left_semi")
+    held = texts.mapInArrow(run, "hash string, canon string").join(broadcast_if(shared, shared.count()), "hash", "left_semi")
     distinct = held.groupBy("hash", "canon").agg(F.lit(1).alias("one"))  # equal bytes meet before the shuffle
     return frozenset(x["hash"] for x in distinct.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").collect())
 
@@ -72,9 +70,9 @@ def groups(docs: DataFrame) -> DataFrame:
         for b in batches:
             yield batch({"doc_id": b.column("doc_id"), "fingerprint": [digest(canonical(t), clash) for t in b.column("text").to_pylist()]}, schema)
 
-    marked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text")).mapInArrow(run, "doc_id bigint, fingerprint string")
+    marked = settle(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text")).mapInArrow(run, "doc_id bigint, fingerprint string"), "marked")
     sizes = marked.groupBy("fingerprint").agg(F.min("doc_id").alias("group"), F.count(F.lit(1)).alias("copies"))
-    return marked.join(sizes, "fingerprint").select("doc_id", "fingerprint", "group", "copies")
+    return join_groups(marked, sizes, "fingerprint", "copies", marked.count()).select("doc_id", "fingerprint", "group", "copies")
 
 
 def placed(docs: DataFrame) -> DataFrame:

@@ -35,7 +35,6 @@ LANG_WEIGHTS = {"en": 6, "de": 2, "fr": 2, "es": 1}
 SOURCE_WEIGHTS: dict[str, int] = {"src0": 2}
 #: Hexadecimal digits of the order key by which tokens are summed first.
 DIGITS = 3
-BROADCAST_LEAVES = 100_000
 TREE = ["domain", "lang", "source"]
 
 
@@ -108,12 +107,12 @@ def plan(docs: DataFrame, *, fraction: tuple[int, int] = (1, 1), epochs: int = E
     planned = settle(
         budgets(leaves, total, epochs, weights).select(*TREE, "tokens", "budget", F.expr("budget div tokens").alias("full"), F.expr("budget % tokens").alias("rest")), "plan"
     )
-    small = broadcast_if(planned, planned.count(), BROADCAST_LEAVES)
+    small = broadcast_if(planned, planned.count())
     keyed = sized.join(small, TREE).where("rest > 0").select(*TREE, "rest", order_key(F.col("full"), seed).alias("key"), "n").withColumn("bin", F.substring("key", 1, DIGITS))
     bins = keyed.groupBy(*TREE, "bin").agg(F.sum("n").alias("n"), F.max("rest").alias("rest"))
     before = Window.partitionBy(*TREE).orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     edge = bins.withColumn("s", F.coalesce(F.sum("n").over(before), F.lit(0))).where("s < rest").groupBy(*TREE).agg(F.max("bin").alias("bin"), F.max("s").alias("s"))
-    near = keyed.join(broadcast_if(edge, planned.count(), BROADCAST_LEAVES), [*TREE, "bin"]).groupBy(*TREE, "key").agg(F.sum("n").alias("n"), F.max("rest").alias("rest"), F.max("s").alias("s"))
+    near = keyed.join(broadcast_if(edge, planned.count()), [*TREE, "bin"]).groupBy(*TREE, "key").agg(F.sum("n").alias("n"), F.max("rest").alias("rest"), F.max("s").alias("s"))
     running = F.col("s") + F.coalesce(F.sum("n").over(Window.partitionBy(*TREE).orderBy("key").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     cuts = near.withColumn("b", running).where("b < rest").groupBy(*TREE).agg(F.max("key").alias("cut"))
     return planned.join(cuts, TREE, "left").select(*TREE, "tokens", "budget", "full", "cut")
@@ -127,7 +126,7 @@ def times_column(seed: int, full: str = "full", cut: str = "cut") -> Column:
 def chosen(docs: DataFrame, *, seed: int = SEED, **options) -> DataFrame:
     """doc_id, leaf, n_tokens and times of every document that is used."""
     planned = settle(plan(docs, seed=seed, **options), "cuts")
-    small = broadcast_if(planned.select(*TREE, "full", "cut"), planned.count(), BROADCAST_LEAVES)
+    small = broadcast_if(planned.select(*TREE, "full", "cut"), planned.count())
     rows = docs.select("doc_id", *placed(docs), F.size(words_of(text_or_empty())).cast("bigint").alias("n_tokens"))
     return rows.join(small, TREE).withColumn("times", times_column(seed)).where("times > 0").select("doc_id", *TREE, "n_tokens", "times")
 
@@ -136,7 +135,7 @@ def mix(docs: DataFrame, *, seed: int = SEED, **options) -> DataFrame:
     """The rows of ``docs`` themselves, each as often as it is used."""
     planned = settle(plan(docs, seed=seed, **options), "cuts")
     own = {c: f"__mix_{c}" for c in (*TREE, "full", "cut")}  # names that no table has
-    small = broadcast_if(planned.select(*(F.col(c).alias(n) for c, n in own.items())), planned.count(), BROADCAST_LEAVES)
+    small = broadcast_if(planned.select(*(F.col(c).alias(n) for c, n in own.items())), planned.count())
     leaf = dict(zip(TREE, (domain_of(F.col("source")), F.coalesce("lang", F.lit("")), F.coalesce("source", F.lit(""))), strict=True))
     used = docs.select("*", *(c.alias(own[k]) for k, c in leaf.items())).join(small, [own[c] for c in TREE])
     times = F.coalesce(times_column(seed, own["full"], own["cut"]), F.lit(0))

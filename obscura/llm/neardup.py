@@ -2,14 +2,15 @@
 
 A text is the set of its five-word shingles (all its words, if it has fewer). Texts
 of equal sets are one class, kept once. Classes whose MinHash values agree on all of
-some band are candidates; candidate components are compared inside one task each,
-over a few MinHash values at a time: a pair is dropped as soon as the posterior
-probability (uniform prior) that its similarity reaches the threshold falls below
-``TOLERANCE``; what remains is verified exactly on the shingle sets. Components above
-``BLOCK`` classes are cut into blocks and every pair of blocks is a task of its own,
-so that no pair is left out and no task is unbounded. No pair is ever a row: a task
-returns, for each class, how many documents it is linked to and a root it shares
-with its links.
+some band are candidates; they are compared inside one task for each component of
+candidates, over a few MinHash values at a time: a pair is dropped as soon as the
+posterior probability (uniform prior) that its similarity reaches the threshold
+falls below ``TOLERANCE``, or if it shares no band; what remains is verified exactly
+on the shingle sets. Components above ``BLOCK`` classes are cut into blocks, classes
+of one least neighbour together; every pair of blocks that share a band is a task of
+its own, so that no candidate is left out and no task is unbounded. No pair is ever a
+row: a task returns, for each class, how many documents it is linked to and a root it
+shares with its links.
 
 A pair at the threshold is missed by all bands with probability (1 - 0.8^5)^32, three
 in a million; more similar pairs far less often.
@@ -29,11 +30,11 @@ from math import comb
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, StructField, StructType
 
-from obscura.llm.common import BLANKS, batch, broadcast_if, settle, text_or_empty
+from obscura.llm.common import BLANKS, batch, broadcast_if, join_groups, release, settle, text_or_empty
 
 WORDS = 5
 THRESHOLD = 0.8
@@ -46,7 +47,6 @@ TOLERANCE = 1e-9
 BLOCK = 2000
 #: Words whose hashes a worker remembers before it starts anew.
 CACHE = 500_000
-BROADCAST_KEYS = 1_000_000
 NO_ID = -(1 << 63)
 
 _rng = np.random.default_rng(20)
@@ -130,8 +130,9 @@ def least_matches(threshold: float = THRESHOLD, tolerance: float = TOLERANCE) ->
 
 
 def survivors(sig: np.ndarray, a: np.ndarray, b: np.ndarray, same: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of rows a x b (a < b if ``same``) that no look at the posterior drops."""
+    """Pairs of rows a x b (a < b if ``same``) that share a band and that no look at the posterior drops."""
     need = least_matches()
+    keys = bands(sig)
     left, right = [], []
     for at in range(0, len(a), 128):
         rows = a[at : at + 128]
@@ -142,6 +143,11 @@ def survivors(sig: np.ndarray, a: np.ndarray, b: np.ndarray, same: bool) -> tupl
         if same:
             ok &= rows[:, None] < b[None, :]
         x, y = np.nonzero(ok)
+        near = np.zeros(len(x), bool)
+        for part in range(0, len(x), 100_000):
+            p = slice(part, part + 100_000)
+            near[p] = (keys[rows[x[p]]] == keys[b[y[p]]]).any(1)
+        x, y = x[near], y[near]
         count = match[x, y].astype(np.int64)
         x, y = rows[x], b[y]
         for n in range(2 * STEP, HASHES + 1, STEP):
@@ -201,18 +207,30 @@ def roots(n: int, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         label = new
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """(node, root): each node of the edges (a, b) with the least node of its component."""
-    both = settle(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
-    label = settle(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("root")), "roots")
+def components(near: DataFrame) -> DataFrame:
+    """(node, root): each node with the least node of its component.
+
+    ``near`` has a node ``a`` and ``bs``, nodes below it that it is joined to, few for
+    each. Every node's neighbours are first tied to the least of them, which leaves an
+    edge a node and those between such neighbours; then large-star and small-star
+    rounds alternate, which never add edges, until all trees are stars.
+    """
+    low = near.select("a", F.array_min("bs").alias("m"), "bs")
+    rest = low.select(F.explode(F.filter("bs", lambda b: b != F.col("m"))).alias("a"), F.col("m").alias("b"))
+    edges = settle(low.select("a", F.col("m").alias("b")).union(rest).distinct(), "edges")
     while True:
-        near = both.join(label.select(F.col("node").alias("b"), "root"), "b").groupBy("a").agg(F.min("root").alias("near"))
-        closer = label.join(near, label["node"] == near["a"]).select("node", F.col("root").alias("old"), F.least("root", "near").alias("up"))
-        over = label.select(F.col("node").alias("up"), F.col("root").alias("top"))
-        new = settle(closer.join(over, "up").select("node", "old", F.least("up", "top").alias("root")), "roots")
-        label = new.select("node", "root")
-        if new.where("root <> old").isEmpty():
-            return label
+        least = edges.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("n"))
+        over = least.select(F.col("a").alias("b"), "m")
+        raised = settle(edges.join(over, "b", "left").select("a", F.coalesce("m", "b").alias("b")).distinct(), "large")
+        found = raised.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("n"))
+        many = raised.join(found.where("n > 1"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        lowered = settle(found.select("a", F.col("m").alias("b")).union(many).distinct(), "small")
+        stars = lowered.join(lowered.select(F.col("a").alias("b")), "b", "left_semi").isEmpty()
+        release(edges, raised)
+        edges = lowered
+        if stars and lowered.groupBy("a").count().where("count > 1").isEmpty():
+            roots_ = edges.select("b").distinct()
+            return edges.select(F.col("a").alias("node"), F.col("b").alias("root")).union(roots_.select(F.col("b").alias("node"), F.col("b").alias("root")))
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -233,8 +251,8 @@ def keyed(docs: DataFrame) -> DataFrame:
     return settle(rows.mapInArrow(run, "key bigint, digest binary, n_shingles bigint, bands array<bigint>"), "bands")
 
 
-def compared(docs: DataFrame, flagged: DataFrame) -> DataFrame:
-    """(digest, root, links) of each task over the flagged classes (digest, rep, size, comp, blocks)."""
+def compared(docs: DataFrame, flagged: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(digest, root, links) of each task, a pair (comp, one, two) of blocks of the flagged classes (digest, rep, size, comp, block)."""
     sets = pa.schema([("rep", pa.int64()), ("own", pa.binary()), ("values", pa.binary())])
     out = pa.schema([("digest", pa.binary()), ("root", pa.binary()), ("links", pa.int64())])
 
@@ -267,18 +285,35 @@ def compared(docs: DataFrame, flagged: DataFrame) -> DataFrame:
         if held:
             yield compare(held)
 
-    n = flagged.count()
-    reps = broadcast_if(flagged.select("rep").distinct(), n, BROADCAST_KEYS)
-    texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("rep"), text_or_empty().alias("text")).join(reps, "rep")
+    reps = flagged.select("rep").distinct()
+    texts = docs.select(F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID)).alias("rep"), text_or_empty().alias("text")).join(broadcast_if(reps, flagged.count()), "rep")
     held = texts.mapInArrow(fetch, "rep bigint, own binary, values binary")
-    members = flagged.join(held, (flagged["rep"] == held["rep"]) & (flagged["digest"] == held["own"])).select("digest", "size", "comp", "blocks", "values").dropDuplicates(["digest"])
-    block = F.pmod(F.xxhash64("digest"), F.col("blocks")).cast("int")
-    placed = members.withColumn("block", block).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks").cast("int") - 1)))
-    tasks = placed.select("comp", F.least("block", "other").alias("one"), F.greatest("block", "other").alias("two"), "block", "digest", "size", "values")
+    members = flagged.join(held, (flagged["rep"] == held["rep"]) & (flagged["digest"] == held["own"])).select("digest", "size", "comp", "block", "values").dropDuplicates(["digest"])
+    both = pairs.select("comp", "one", "two", F.col("one").alias("block")).union(pairs.where("one <> two").select("comp", "one", "two", F.col("two").alias("block")))
+    tasks = members.join(both, ["comp", "block"]).select("comp", "one", "two", "block", "digest", "size", "values")
     parts = max(2, docs.rdd.getNumPartitions())
     return tasks.repartition(parts, "comp", "one", "two").sortWithinPartitions("comp", "one", "two", "digest").mapInArrow(run, "digest binary, root binary, links bigint")
 
 
+def blocks(members: DataFrame, spread: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The block of each member (digest, comp, m, ...) and the pairs of blocks (comp, one, two) that share a band.
+
+    Members of one least neighbour ``m`` stay together as far as ``BLOCK`` allows;
+    the running number needs one row for each such group of a component.
+    """
+    groups = members.groupBy("comp", "m").agg(F.count(F.lit(1)).alias("n"))
+    w = Window.partitionBy("comp").orderBy("m")
+    first = F.floor((F.sum("n").over(w) - F.col("n")) / BLOCK)
+    at = groups.select("comp", "m", first.alias("first"), F.ceil(F.col("n") / BLOCK).alias("wide"))
+    placed = members.join(at, ["comp", "m"]).withColumn("block", (F.col("first") + F.pmod(F.xxhash64("digest"), F.col("wide"))).cast("int")).drop("m", "first", "wide")
+    placed = settle(placed, "placed")
+    own = placed.select("comp", F.col("block").alias("one"), F.col("block").alias("two")).distinct()
+    cut = placed.join(own.where("one > 0").select("comp").distinct(), "comp", "left_semi").select("digest", "comp", "block")
+    held = spread.join(cut, "digest").groupBy("band", "comp").agg(F.sort_array(F.collect_set("block")).alias("x")).where(F.size("x") > 1)
+    met = held.select("comp", F.posexplode("x").alias("k", "one"), "x").select("comp", "one", F.explode(F.slice("x", F.col("k") + 2, F.size("x"))).alias("two"))
+    return placed, settle(own.union(met.distinct()), "pairs")
+
+
 def grouped(docs: DataFrame, marked: DataFrame) -> DataFrame:
     """digest, rep (its least key), class (the least key of its class), root, n_links and copies of every shingle set.
 
@@ -288,19 +323,21 @@ def grouped(docs: DataFrame, marked: DataFrame) -> DataFrame:
     kept = settle(some.groupBy("digest").agg(F.min("key").alias("rep"), F.count(F.lit(1)).alias("size"), F.first("bands").alias("bands")), "classes")
     spread = kept.select("digest", F.explode("bands").alias("band"))
     shared = settle(spread.groupBy("band").agg(F.min("digest").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "b"), "shared")
-    edges = spread.join(broadcast_if(shared, shared.count(), BROADCAST_KEYS), "band").where("digest <> b").select(F.col("digest").alias("a"), "b").distinct()
-    comps = components(edges)
-    sizes = comps.groupBy("root").agg(F.count(F.lit(1)).alias("n"))
-    flagged = settle(
-        comps.join(sizes, "root").join(kept.select(F.col("digest").alias("node"), "rep", "size"), "node")
-        .select(F.col("node").alias("digest"), "rep", "size", F.col("root").alias("comp"), F.ceil(F.col("n") / BLOCK).alias("blocks")),
-        "flagged",
-    )
-    found = settle(compared(docs, flagged), "links")
-    if flagged.where("blocks > 1").isEmpty():
+    met = spread.join(broadcast_if(shared, shared.count()), "band")
+    near = settle(met.where("digest <> b").groupBy(F.col("digest").alias("a")).agg(F.collect_set("b").alias("bs")), "near")  # at most one for each band
+    comps = components(near)
+    low = near.select(F.col("a").alias("node"), F.array_min("bs").alias("m"))
+    members = comps.join(low, "node", "left").join(kept.select(F.col("digest").alias("node"), "rep", "size"), "node")
+    named = members.select(F.col("node").alias("digest"), "rep", "size", F.col("root").alias("comp"), F.coalesce("m", "node").alias("m"))
+    flagged, pairs = blocks(named, met.select("digest", "band"))
+    found = settle(compared(docs, flagged, pairs), "links")
+    if pairs.where("one > 0").isEmpty():
         top = found.select(F.col("digest").alias("node"), "root")
     else:
-        top = components(found.select(F.col("digest").alias("a"), F.col("root").alias("b")))
+        tied = found.where("digest <> root").select(F.greatest("digest", "root").alias("a"), F.least("digest", "root").alias("b"))
+        top = components(tied.groupBy("a").agg(F.collect_set("b").alias("bs")))
+        alone = found.select(F.col("digest").alias("node")).distinct().join(top, "node", "left_anti")
+        top = top.unionByName(alone.withColumn("root", F.col("node")))
     linked = found.groupBy("digest").agg(F.sum("links").alias("links"))
     ids = kept.select("digest", "rep", "size")
     least = top.join(ids.select(F.col("digest").alias("node"), "rep"), "node").groupBy("root").agg(F.min("rep").alias("class"))
@@ -320,7 +357,8 @@ def classes(docs: DataFrame) -> DataFrame:
     marked = keyed(docs)
     some, full = marked.where("n_shingles > 0"), grouped(docs, marked)
     real = lambda c: F.when(F.col(c) != NO_ID, F.col(c))
-    mine = some.select("key", "digest").join(full, "digest").select(real("key").alias("doc_id"), real("class").alias("class_id"), "n_links", "copies")
+    full = settle(full, "grouped")
+    mine = join_groups(some.select("key", "digest"), full, "digest", "copies", some.count()).select(real("key").alias("doc_id"), real("class").alias("class_id"), "n_links", "copies")
     lone = marked.where("n_shingles = 0").select(real("key").alias("doc_id"), real("key").alias("class_id"), F.lit(0).cast("bigint").alias("n_links"), F.lit(1).cast("bigint").alias("copies"))
     return mine.unionByName(lone)
 
@@ -344,12 +382,16 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` with one document of each class, and every one without a word.
 
     The document is one of the class id whose own shingle set is in the class: an id,
-    or its absence, may belong to documents of several classes.
+    or its absence, may belong to documents of several classes. Of such rows of one
+    id and one shingle set the least text stays, then the least hash of the row.
     """
     found = grouped(docs, keyed(docs)).groupBy("root").agg(F.min(F.struct("rep", "digest")).alias("c"))
     chosen = found.select(F.col("c.rep").alias("__near_id"), F.col("c.digest").alias("__near_own"))
     rows = docs.withColumn("__near_id", F.coalesce(F.col("doc_id").cast("bigint"), F.lit(NO_ID))).withColumn("__near_text", text_or_empty())
     wordless = F.btrim("__near_text", F.lit(BLANKS)) == ""
     both = ["__near_id", "__near_own"]
-    one = digested(rows.where(~wordless)).join(chosen, both, "left_semi").dropDuplicates(both).select(*docs.columns)
+    held = digested(rows.where(~wordless)).join(chosen, both, "left_semi")
+    plain = [c for c, t in docs.dtypes if not t.startswith(("map", "array", "struct", "variant"))]
+    order = F.struct("__near_text", F.xxhash64(*plain))
+    one = held.groupBy(*both).agg(F.min_by(F.struct(*docs.columns), order).alias("row")).select("row.*")
     return one.unionByName(rows.where(wordless).select(*docs.columns))
