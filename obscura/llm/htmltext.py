@@ -48,23 +48,106 @@ BLOCKS = frozenset(
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
 #: Elements of text, which class, id and role do not drop.
 KEPT = frozenset("h1 h2 h3 h4 h5 h6 p".split())
-_NOISE = (
-    r"(?:ads?|advert\w*|sponsor\w*|promo\w*|sidebar|side-bar|widget|menu|nav|navbar|navigation|breadcrumbs?|footer|masthead|"
+_NOISE = re.compile(
+    r"ads?|advert\w*|sponsor\w*|promo\w*|sidebar|widget|menu|nav|navbar|navigation|breadcrumbs?|footer|masthead|"
     r"banner|cookies?|consent|notice|gdpr|popup|modal|newsletter|subscribe|share|social|related|recommend\w*|comments?|disqus|respond|replies|"
-    r"complementary|contentinfo|pagination|login|signup|search)"
-)
-#: A token that is made of these words alone.
-NOISE = re.compile(rf"(?:^|\s){_NOISE}(?:[_-]{_NOISE})*(?:$|\s)", re.I)
-_TOKEN = re.compile(
-    rf"<!--.*?(?:-->|\Z)|<({'|'.join(RAW)})\b(?:[^>\"']|\"[^\"]*\"|'[^']*')*>.*?(?:</\1\s*>|\Z)|<[!?][^>]*>|"
-    r"<(/?)([a-zA-Z][\w:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|[^<]+|<",
-    re.S | re.I,
+    r"complementary|contentinfo|pagination|login|signup|search",
+    re.I,
 )
+_NAME = re.compile(r"<(/?)([a-zA-Z][\w:-]*)")
+_SPECIAL = re.compile("[>\"']")
+_CLOSE = {name: re.compile(rf"</{name}\s*>", re.I) for name in RAW}
 _ATTR = re.compile(r"\b(?:class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 
 Token = tuple[str, str, bool]  # kind ("" for text), text or tag name, inside an element without main text
 
 
+def noisy(value: str) -> bool:
+    """Whether some token of an attribute is made of words of boilerplate alone."""
+    return any(all(map(_NOISE.fullmatch, re.split("[_-]+", x))) for x in value.replace("side-bar", "sidebar").split())
+
+
+class Scanner:
+    """Cuts a page into runs of text and tags, in time linear in its length.
+
+    A tag ends at the first ``>`` outside quotes, or, if a quote never ends, at the
+    first one. Comments, declarations and elements of code are left out; a script or
+    style that never ends runs to the end of the page, of other such elements, and of
+    those that close themselves, only the tag is left out.
+    """
+
+    def __init__(self, page: str) -> None:
+        self.page = page
+        self.ends: dict[int, int] = {}  # where a tag ends whose next quote or end is at a place; -1: nowhere
+        self.near = (0, -1)  # no quote or end of a tag lies between these places
+
+    def special(self, k: int) -> int:
+        lo, hi = self.near
+        if not lo <= k <= hi:
+            m = _SPECIAL.search(self.page, k)
+            self.near = lo, hi = k, m.start() if m else len(self.page)
+        return hi
+
+    def tag_end(self, k: int) -> int:
+        page, trail, out = self.page, [], -1
+        while (p := self.special(k)) < len(page):
+            if p in self.ends:
+                out = self.ends[p]
+                break
+            trail.append(p)
+            if page[p] == ">":
+                out = p
+                break
+            q = page.find(page[p], p + 1)
+            if q < 0:
+                break
+            k = q + 1
+        for p in trail:
+            self.ends[p] = out
+        return out
+
+    def __iter__(self) -> Iterator[tuple[str, str, bool, str]]:
+        """(text, "", False, "") or (attributes, name, closing, "/" if it closes itself)."""
+        page, at = self.page, 0
+        endless: set[str] = set()
+        while at < len(page):
+            lt = page.find("<", at)
+            if lt != at:
+                yield page[at : lt if lt >= 0 else len(page)], "", False, ""
+                if lt < 0:
+                    return
+            at = lt
+            if page.startswith("<!--", at):
+                end = page.find("-->", at + 4)
+                at = end + 3 if end >= 0 else len(page)
+                continue
+            m = _NAME.match(page, at)
+            if not m and page[at + 1 : at + 2] not in ("!", "?"):
+                yield "<", "", False, ""
+                at += 1
+                continue
+            end = self.tag_end(m.end()) if m else -1
+            if end < 0:
+                end = page.find(">", at)
+                if end < 0:
+                    yield page[at:], "", False, ""
+                    return
+            at = end + 1
+            if not m:
+                continue
+            name, closing, own = m[2].lower(), bool(m[1]), "/" if page[end - 1] == "/" else ""
+            if name in _CLOSE and not closing:
+                close = None if own or name in endless else _CLOSE[name].search(page, at)
+                if close:
+                    at = close.end()
+                elif not own:
+                    endless.add(name)
+                    if name in ("script", "style"):
+                        return
+                continue
+            yield page[m.end() : end], name, closing, own
+
+
 def tokens(page: str) -> list[Token]:
     """Text runs and tags of a page; ``/name`` closes."""
     out: list[Token] = []
@@ -73,14 +156,10 @@ def tokens(page: str) -> list[Token]:
     level = {"article": 0, "main": 0}
     held: list[tuple[str, int, str, int]] = []  # the region that interrupts a drop, its level, the drop
     seen: set[str] = set()
-    for m in _TOKEN.finditer(page):
-        s = m.group()
-        if m[1] or s.startswith(("<!", "<?")):
-            continue
-        if not m[3]:
+    for s, name, closing, own in Scanner(page):
+        if not name:
             out.append(("", s, bool(dropped)))
             continue
-        name, closing = m[3].lower(), bool(m[2])
         if name in level:
             level[name] = max(0, level[name] + (-1 if closing else 1))
             if closing and held and held[-1][0] == name and level[name] <= held[-1][1]:
@@ -100,9 +179,9 @@ def tokens(page: str) -> list[Token]:
             out.append((name, "/" + name if closing else name, True))
             continue
         if not closing and name not in VOID and name not in ("html", "body", "article", "main"):
-            noisy = name in DROPPED or name == "header" and not any(level.values())
-            noisy = noisy or name not in KEPT and any(NOISE.search(next(filter(None, a), "")) for a in _ATTR.findall(m[4]))
-            if noisy and not s.endswith("/>"):
+            left = name in DROPPED or name == "header" and not any(level.values())
+            left = left or name not in KEPT and any(noisy(next(filter(None, a), "")) for a in _ATTR.findall(s))
+            if left and not own:
                 dropped, depth = name, 1
         out.append((name, "/" + name if closing else name, bool(dropped)))
     return out
