@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from obscura.llm.common import BLANKS, text_or_empty
+from obscura.llm.common import BLANKS, broadcast_if, text_or_empty
 
 #: Buckets of the hashed words and of the word pairs; also the sizes of the weight tables that are sent out.
 BUCKETS = (1 << 16, 1 << 18)
@@ -44,8 +44,6 @@ STEP = 0.001
 WINDOW = 8
 MIN_WORDS = 20
 MAX_REPEAT_PERCENT = 30
-#: Most labelled ids that are broadcast; beyond it Spark joins by shuffle.
-BROADCAST_IDS = 4_000_000
 
 
 def words_of(text: Column) -> Column:
@@ -110,9 +108,15 @@ def base_counts() -> dict[str, Column]:
     }
 
 
-def _ids(labelled: DataFrame, name: str) -> DataFrame:
-    ids = labelled.select(F.col("doc_id").alias(name)).dropna().distinct()
-    return F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
+def _marked(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
+    """text and the columns of ``ids`` but ``doc_id``, of every document of an id; ``ids`` has one row an id.
+
+    A null id meets no other. Only two columns of ``docs`` go in, so that names of its
+    other columns cannot clash.
+    """
+    known = ids.withColumnRenamed("doc_id", "__id")
+    texts = docs.select(F.col("doc_id").alias("__doc"), text_or_empty().alias("text"))
+    return texts.join(broadcast_if(known, known.count()), F.col("__doc") == F.col("__id"), how).drop("__doc", "__id")
 
 
 def weights(docs: DataFrame, trusted: DataFrame, buckets: tuple[int, int] = BUCKETS, prior: float = PRIOR) -> list[np.ndarray]:
@@ -121,9 +125,8 @@ def weights(docs: DataFrame, trusted: DataFrame, buckets: tuple[int, int] = BUCK
     ``trusted`` holds the ids of the trusted documents. Counting is aggregated in
     each task first, so that no bucket is hot; the driver gets a row a bucket.
     """
-    ids = _ids(trusted, "id")
-    flagged = docs.join(ids, docs["doc_id"] == ids["id"], "left")
-    words = flagged.select(F.col("id").isNotNull().alias("good"), words_of(text_or_empty()).alias("words"))
+    ids = trusted.select("doc_id").dropna().distinct().withColumn("good", F.lit(True))
+    words = _marked(docs, ids, "left").select(F.coalesce("good", F.lit(False)).alias("good"), words_of(F.col("text")).alias("words"))
     hashed = words.select("good", F.transform("words", lambda w: F.xxhash64(w)).alias("h1"))
     placed = F.concat(
         F.transform("h1", lambda h: F.pmod(h, F.lit(buckets[0])).cast("int")),
@@ -164,9 +167,8 @@ def cut_off(docs: DataFrame, held: DataFrame, untrusted: DataFrame, fitted: list
     is taken; it lies half-way between the classes it parts.
     """
     marked = held.select("doc_id", F.lit(True).alias("good")).unionByName(untrusted.select("doc_id", F.lit(False).alias("good")))
-    known = marked.dropna().groupBy("doc_id").agg(F.max("good").alias("good")).select(F.col("doc_id").alias("id"), "good")
-    known = F.broadcast(known) if known.count() <= BROADCAST_IDS else known
-    some = docs.select("doc_id", "text").join(known, F.col("doc_id") == F.col("id"))
+    known = marked.dropna().groupBy("doc_id").agg(F.max("good").alias("good"))
+    some = _marked(docs, known, "inner").withColumn("doc_id", F.lit(0))
     scored = prepared(some).select(F.col("row.good").alias("good"), F.size("words").alias("n"), F.floor(score(fitted) / STEP).alias("place"))
     long = F.col("n") >= MIN_WORDS
     found = scored.groupBy("place").agg(F.count(F.when(long & F.col("good"), 1)).alias("yes"), F.count(F.when(long & ~F.col("good"), 1)).alias("no")).collect()
