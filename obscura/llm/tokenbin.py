@@ -53,14 +53,16 @@ class PieceEncoder:
     The byte-level pattern never joins a single space to what stands before it, and
     a single line feed between two other characters is a token of its own; so a
     text may be cut before either. Texts with other runs of white space are cut only
-    at lone spaces.
+    at lone spaces. Texts that hold one of the tokenizer's added tokens, which it finds
+    before it splits anything, are encoded whole by the library.
     """
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
+        added = [t.content for t in self.tok.get_added_tokens_decoder().values() if t.content]
+        self.added = re.compile("|".join(map(re.escape, sorted(added, key=len, reverse=True))), re.I) if added else None
         self.known: dict[str, bytes] = {}
         self.marks: dict[str, bytes] = {}
         self.feed = self._ids(["\n"])[0]
@@ -115,7 +117,9 @@ class PieceEncoder:
             self.marks.clear()
         heads, flat, ends = [], [], []
         for text in texts:
-            if crowded(text):
+            if self.added and self.added.search(text):
+                pieces = [text]
+            elif crowded(text):
                 pieces = _LONE_SPACE.split(text)
             else:
                 pieces = text.replace("\n", " \n").split(" ")

@@ -32,8 +32,10 @@ def test_piece_ids_and_decoding_equal_the_library():
 def test_byte_level_ids_equal_the_library():
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     lib = Tokenizer.from_file(path)
-    lib.encode_special_tokens = True
-    every = texts(600)
+    e = "<|endoftext|>"
+    assert lib.encode(e, add_special_tokens=False).ids == [50256]
+    marked = [e, e + e, f"{e}head", f"{e} head", f"a middle {e} of it", f"a middle{e}of\n it", f"tail {e}", f"tail{e}", f"\n{e}\n", "<|endof text|>", e.upper(), e[:-1], " ".join([e, "word"] * 500)]
+    every = texts(600) + marked
     for t, got in zip(every, tokenbin.PieceEncoder(path).encode(every), strict=True):
         assert np.frombuffer(got, "<u4").tolist() == lib.encode(t, add_special_tokens=False).ids, repr(t)
 
