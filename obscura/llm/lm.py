@@ -9,9 +9,13 @@ Counting moves no text. Tasks pack documents into chunks of about ``CHUNK`` toke
 (held-out documents into chunks of their own) and send, for every range of n-gram
 keys, one packed block of the chunk's distinct keys and counts. A range is added up
 in one task, of bounded size since there are as many ranges as the corpus needs, and
-answers each chunk with the totals of its own keys. A common n-gram is one key of a
-chunk, however often it occurs. Keys are 56-bit hashes: of 10**12 distinct n-grams
-one in seventy thousand shares its key.
+answers each chunk with the totals of its own keys. Where there are more than
+``1 << FAN_BITS`` ranges, blocks travel in hops: a hop adds up a group of chunks over
+a wider range and sends what it has on as a chunk would, and answers go back the same
+way, so that a block holds hundreds of keys and the number of blocks grows with the
+tokens, not with its square. A common n-gram is one key of a chunk, however often it
+occurs. Keys are 54-bit hashes beside two bits for the order: of 10**12 distinct
+n-grams one in eighteen thousand shares its key, and its count is that of both.
 
 Defined results: a null text is empty and has the end token alone; a null doc_id has
 the empty string as its text, so it is held out; repeated rows count each time; an
@@ -34,13 +38,17 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from obscura.llm.common import batch, settle, text_or_empty
+from obscura.llm.common import batch, broadcast_if, release, settle, text_or_empty
 
 ORDER = 2
 #: Tokens of a chunk, and distinct keys that one task adds up.
 CHUNK = 1_500_000
 RANGE_KEYS = 3_000_000
 KEY_BITS = 56
+#: Bits of a key by which one hop parts the keys.
+FAN_BITS = 13
+#: Most partitions of a shuffle; a task takes several ranges beyond it.
+PARTITIONS = 100_000
 #: The token that ends a document and is the context of its first word; no word has a blank.
 END = b"\n"
 ADDITIVE = 0.1
@@ -178,50 +186,112 @@ class Chunk:
         return keys, np.zeros(0, np.int64), place.reshape(self.order, self.n)
 
 
+ASKED = pa.schema([("node", pa.int64()), ("child", pa.int64()), ("keys", _BYTES), ("counts", _BYTES)])
+ASKED_SQL = "node bigint, child bigint, keys binary, counts binary"
+ANSWER = pa.schema([("child", pa.int64()), ("node", pa.int64()), ("counts", _BYTES), ("v", pa.int64())])
+ANSWER_SQL = "child bigint, node bigint, counts binary, v bigint"
+
+
+def cut(keys: np.ndarray, counts: np.ndarray, child: int, prefix: int, group: int, done: int, step: int, bits: int) -> pa.RecordBatch:
+    """The blocks of sorted ``keys``, of which ``done`` bits are known, by their next ``step`` bits.
+
+    A node, which adds up what it is sent, is numbered by the bits of its keys that are
+    known and, in the place of the others, by the group of chunks that it serves.
+    """
+    shift = np.uint64(KEY_BITS - done - step)
+    ends = [*np.searchsorted(keys, np.arange(1 << step, dtype=np.uint64) << shift).tolist(), len(keys)]
+    rows: list[list] = [[], [], [], []]
+    for k, (a, b) in enumerate(zip(ends, ends[1:], strict=False)):
+        if a < b:
+            node = (prefix << step | k) << (bits - done - step) | group
+            for column, x in zip(rows, (node, child, pack_keys(keys[a:b] - (np.uint64(k) << shift)), pack_counts(counts[a:b])), strict=True):
+                column.append(x)
+    return batch(dict(zip(ASKED.names, rows, strict=True)), ASKED)
+
+
+def runs(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[list[dict]]:
+    """Neighbouring rows of one ``key``."""
+    held: list[dict] = []
+    for rows in batches:
+        for row in rows.to_pylist():
+            if held and held[0][key] != row[key]:
+                yield held
+                held = []
+            held.append(row)
+    if held:
+        yield held
+
+
+def merged(rows: list[dict]) -> tuple[np.ndarray, np.ndarray, list[int]]:
+    """Distinct keys of blocks, the place of each block's keys among them, and where blocks end."""
+    keys = [unpack_keys(x["keys"]) for x in rows]
+    flat, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+    return flat, inverse, np.cumsum([len(k) for k in keys]).tolist()
+
+
+def summed(rows: list[dict], inverse: np.ndarray, n: int) -> np.ndarray:
+    return np.bincount(inverse, weights=np.concatenate([unpack_counts(x["counts"]) for x in rows]), minlength=n).astype(np.int64)
+
+
 def totals(parts: DataFrame, order: int, tokens: int) -> tuple[DataFrame, int]:
-    """Answers (chunk, range, counts, v) with the training totals of each chunk's keys, and the number of ranges."""
+    """Answers (child, node, counts) with the training totals of each chunk's keys, in the order of nodes, and the number of distinct words."""
     bits = max(0, (tokens * order // RANGE_KEYS).bit_length())
-    ranges, shift = 1 << bits, np.uint64(KEY_BITS - bits)
-    asked = pa.schema([("range", pa.int32()), ("chunk", pa.int64()), ("keys", _BYTES), ("counts", _BYTES)])
-    answer = pa.schema([("chunk", pa.int64()), ("range", pa.int32()), ("counts", _BYTES), ("v", pa.int64())])
+    hops = max(1, -(-bits // FAN_BITS))
+    upto = [bits * k // hops for k in range(hops + 1)]
+    tasks = min(1 << bits, PARTITIONS)
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in batches:
             for row in rows.to_pylist():
                 keys, counts, _ = Chunk(row, order).distinct()
-                cuts = np.searchsorted(keys, np.arange(ranges + 1, dtype=np.uint64) << shift) if bits else np.array([0, len(keys)])
-                cuts[-1] = len(keys)
                 if row["held"]:
                     counts = np.zeros(len(keys), np.int64)
-                for r in range(ranges):
-                    a, b = cuts[r], cuts[r + 1]
-                    base = np.uint64(r) << shift if bits else np.uint64(0)
-                    yield batch({"range": [r], "chunk": [row["chunk"]], "keys": [pack_keys(keys[a:b] - base)], "counts": [pack_counts(counts[a:b])]}, asked)
-
-    def add(rows: list[dict]) -> pa.RecordBatch:
-        keys = [unpack_keys(x["keys"]) if len(x["keys"]) > 1 else np.zeros(0, np.uint64) for x in rows]
-        ends = np.cumsum([len(k) for k in keys])
-        flat, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-        sums = np.bincount(inverse, weights=np.concatenate([unpack_counts(x["counts"]) for x in rows]), minlength=len(flat)).astype(np.int64)
-        found = np.split(sums[inverse], ends[:-1])
-        v = int(((flat & np.uint64(3)) == 0)[sums > 0].sum())
-        return batch(
-            {"chunk": [x["chunk"] for x in rows], "range": [x["range"] for x in rows], "counts": [pack_counts(c) for c in found], "v": [v] + [0] * (len(rows) - 1)}, answer
-        )
-
-    def reply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[dict] = []
-        for rows in batches:
-            for row in rows.to_pylist():
-                if held and held[0]["range"] != row["range"]:
-                    yield add(held)
-                    held = []
-                held.append(row)
-        if held:
-            yield add(held)
-
-    sent = parts.mapInArrow(ask, "range int, chunk bigint, keys binary, counts binary").repartition(ranges, "range").sortWithinPartitions("range", "chunk")
-    return settle(sent.mapInArrow(reply, "chunk bigint, range int, counts binary, v bigint"), "totals"), ranges
+                group = zlib.crc32(str(row["chunk"]).encode()) & ((1 << (bits - upto[1])) - 1)
+                yield cut(keys, counts, row["chunk"], 0, group, 0, upto[1], bits)
+
+    def send_on(hop: int):
+        done, step = upto[hop], upto[hop + 1] - upto[hop]
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for rows in runs(batches, "node"):
+                flat, inverse, _ = merged(rows)
+                node = rows[0]["node"]
+                prefix, group = node >> (bits - done), node & ((1 << (bits - done)) - 1)
+                yield cut(flat, summed(rows, inverse, len(flat)), node, prefix, group >> step, done, step, bits)
+
+        return run
+
+    def answers_of(rows: list[dict], found: np.ndarray, ends: list[int], v: int) -> pa.RecordBatch:
+        blocks = np.split(found, ends[:-1])
+        return batch({"child": [x["child"] for x in rows], "node": [x["node"] for x in rows], "counts": [pack_counts(c) for c in blocks], "v": [v] + [0] * (len(rows) - 1)}, ANSWER)
+
+    def add_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in runs(batches, "node"):
+            flat, inverse, ends = merged(rows)
+            sums = summed(rows, inverse, len(flat))
+            yield answers_of(rows, sums[inverse], ends, int(((flat & np.uint64(3)) == 0)[sums > 0].sum()))
+
+    def pass_back(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in runs(batches, "node"):
+            blocks = [x for x in rows if x["keys"] is not None]
+            sums = np.concatenate([unpack_counts(x["counts"]) for x in rows if x["keys"] is None])
+            _, inverse, ends = merged(blocks)
+            yield answers_of(blocks, sums[inverse], ends, 0)
+
+    dealt = lambda df, *then: df.repartition(tasks, "node").sortWithinPartitions("node", *then)
+    asked, held = parts.mapInArrow(ask, ASKED_SQL), []
+    for hop in range(1, hops):
+        held.append(settle(asked, "asked"))
+        asked = dealt(held[-1], "child").mapInArrow(send_on(hop), ASKED_SQL)
+    answers = settle(dealt(asked, "child").mapInArrow(add_up, ANSWER_SQL), "totals")
+    v = answers.agg(F.sum("v")).first()[0] or 0
+    for blocks in reversed(held):
+        known = answers.select(F.col("child").alias("node"), F.col("node").alias("child"), F.lit(None).cast("binary").alias("keys"), "counts")
+        back = known.withColumn("first", F.lit(0)).unionByName(blocks.withColumn("first", F.lit(1)))
+        passed = settle(dealt(back, "first", "child").drop("first").mapInArrow(pass_back, ANSWER_SQL), "totals")
+        release(answers, blocks)
+        answers = passed
+    return answers, v
 
 
 class Counted:
@@ -253,15 +323,15 @@ class Counted:
 def _with_answers(parts: DataFrame, answers: DataFrame, run, fields: str) -> DataFrame:
     """``run(chunk row, counts)`` of every chunk with the totals of its keys, in key order."""
     empty = F.lit(None).cast("binary")
-    data = parts.select(*parts.columns, F.lit(-1).alias("range"), empty.alias("counts"))
-    sent = answers.select("chunk", *(F.lit(None).cast(t).alias(n) for n, t in parts.dtypes if n != "chunk"), "range", "counts")
-    pieces = max(2, min(100_000, parts.count()))
+    data = parts.select(*parts.columns, F.lit(-1).cast("bigint").alias("node"), empty.alias("counts"))
+    sent = answers.select(F.col("child").alias("chunk"), *(F.lit(None).cast(t).alias(n) for n, t in parts.dtypes if n != "chunk"), "node", "counts")
+    pieces = max(2, min(PARTITIONS, parts.count()))
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         head, counts = None, []
         for rows in batches:
             for row in rows.to_pylist():
-                if row["range"] < 0:
+                if row["node"] < 0:
                     if head:
                         yield from run(head, np.concatenate(counts))
                     head, counts = row, []
@@ -270,7 +340,7 @@ def _with_answers(parts: DataFrame, answers: DataFrame, run, fields: str) -> Dat
         if head:
             yield from run(head, np.concatenate(counts))
 
-    joined = data.unionByName(sent).repartition(pieces, "chunk").sortWithinPartitions("chunk", "range")
+    joined = data.unionByName(sent).repartition(pieces, "chunk").sortWithinPartitions("chunk", "node")
     return joined.mapInArrow(stream, fields)
 
 
@@ -317,8 +387,7 @@ def train(docs: DataFrame, order: int = ORDER) -> tuple[Model, DataFrame, DataFr
     parts = chunks(docs)
     sums = parts.agg(F.sum("n_tokens").alias("all"), F.sum(F.when(~F.col("held"), F.col("n_tokens"))).alias("train")).first()
     n_train = sums["train"] or 0
-    answers, _ = totals(parts, order, sums["all"] or 0)
-    v = answers.agg(F.sum("v")).first()[0] or 0
+    answers, v = totals(parts, order, sums["all"] or 0)
     names = [f"f{k}" for k in range(order)]
     schema = pa.schema([("cell", pa.string()), ("bucket", pa.int64()), ("n", pa.int64()), *((x, pa.float64()) for x in names)])
 
@@ -334,7 +403,8 @@ def train(docs: DataFrame, order: int = ORDER) -> tuple[Model, DataFrame, DataFr
 
     small = parts.where("held")
     fields = "cell string, bucket bigint, n bigint, " + ", ".join(f"{x} double" for x in names)
-    met = _with_answers(small, answers.join(F.broadcast(small.select("chunk")) if small.count() < 1_000_000 else small.select("chunk"), "chunk", "left_semi"), held, fields)
+    chunk = broadcast_if(small.select(F.col("chunk").alias("child")), small.count())
+    met = _with_answers(small, answers.join(chunk, "child", "left_semi"), held, fields)
     cells = met.groupBy("cell").agg(F.first("bucket").alias("bucket"), F.sum("n").alias("n"), *(F.sum(x).alias(x) for x in names)).collect()  # cells, not tokens
     table = np.array([[x["bucket"], x["n"], *(x[f] for f in names)] for x in sorted(cells, key=lambda x: x["cell"])], float).reshape(-1, 2 + order)
     return Model(order, n_train, v, learn(table, order, 1 / (v + 1))), parts, answers

@@ -36,8 +36,10 @@ def plain(rows, order):
     return docs, total, v, tokens
 
 
-@pytest.mark.parametrize("order", [1, 2, 3])
-def test_scores_against_dictionaries(spark, order, monkeypatch):
+@pytest.mark.parametrize(("order", "fan"), [(1, 13), (2, 13), (3, 13), (2, 2), (3, 1)])
+def test_scores_against_dictionaries(spark, order, fan, monkeypatch):
+    monkeypatch.setattr(lm, "FAN_BITS", fan)
+    monkeypatch.setattr(lm, "CHUNK", 700)
     r = random.Random(order)
     vocab = ["The", "the", "cat", "DOG", "é", "É", "x.", "sat", "on"] + [f"w{i}" for i in range(30)]
     rows = [(i, " \t\n".join(r.choices(vocab, [9, 9, 5, 4, 3, 3, 2, 5, 5] + [1] * 30, k=r.randrange(0, 40)))) for i in range(150)]
