@@ -74,3 +74,10 @@ def full_domain(rows: DataFrame, columns: dict[str, list[Column]], k: int) -> Da
     spread = rows.select(F.explode(F.array(*keys)).alias("x")).select("x.*")
     groups = spread.groupBy("levels", "height", "g").agg(F.count(F.lit(1)).alias("n"))
     return groups.groupBy("levels", "height").agg(F.count(F.lit(1)).alias("groups"), F.min("n").alias("smallest")).withColumn("ok", F.col("smallest") >= k)
+
+
+def least_height(choices: DataFrame) -> DataFrame:
+    """Of the choices of ``full_domain`` that are ``ok`` the one of least height, then most groups, then least levels."""
+    order = F.struct(F.col("height"), -F.col("groups"), F.col("levels"))
+    best = choices.where("ok").agg(F.min_by(F.struct("levels", "height", "groups", "smallest"), order).alias("x"))
+    return best.where("x is not null").select("x.*")

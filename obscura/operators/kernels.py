@@ -2,17 +2,30 @@
 
 A problem has a list of terms, each a list of volumes from the term itself (1) to its
 root. A solution is a level for each term. All searches share one tie rule: costs
-are compared after rounding to nine decimals, equal costs by the level vector.
+are compared after rounding to nine decimals, equal costs by the level vector. So
+that equal choices cost the same in whatever order their terms are added up, entropies
+and local costs are whole numbers of 10**-12. Thresholds are tested on exact products
+where entropies are those of uniform words.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import lru_cache
 from itertools import product as cross
-from math import comb, log2
+from math import comb, floor, log2, prod
+
+import numpy as np
 
 Vols = list[list[int]]
 DIGITS = 9
+UNIT = 10**12
+#: Combinations that the exhaustive searches hold at a time.
+BLOCK = 1 << 19
+#: Products up to here are exact as doubles.
+EXACT = float(1 << 53)
+
+bits_of = lru_cache(1 << 20)(log2)
 
 
 @dataclass
@@ -40,17 +53,16 @@ class Scale:
             raise ValueError("t must be at least 1")
         self.uniform = self.ents is None
         if self.ents is None:
-            self.ents = [[log2(v) for v in p] for p in self.vols]
+            self.ents = [[bits_of(v) for v in p] for p in self.vols]
         self.target = log2(self.t)
         self.mean = self.target / self.m if self.m else 0.0
         self.wide = self.alpha / (self.m * self.m) if self.m else 0.0
         self.near = (1 - self.alpha) / self.m if self.m else 0.0
+        self.h = [[floor(e * UNIT + 0.5) for e in p] for p in self.ents]
+        self.q = [[floor(self.near * (e - self.mean) ** 2 * UNIT + 0.5) for e in p] for p in self.ents]
 
     def size(self, levels) -> int:
-        out = 1
-        for p, l in zip(self.vols, levels, strict=True):
-            out *= p[l]
-        return out
+        return prod(p[l] for p, l in zip(self.vols, levels, strict=True))
 
     def total(self, levels) -> float:
         return sum(e[l] for e, l in zip(self.ents, levels, strict=True))
@@ -71,31 +83,81 @@ class Scale:
     def cost(self, levels) -> float:
         return self.global_cost(levels) + self.local_cost(levels)
 
+    def rated(self, h, q):
+        """Rounded cost of a total entropy and local cost in units, numbers or arrays."""
+        return np.round(self.wide * (h / UNIT - self.target) ** 2 + q / UNIT, DIGITS)
+
+    def sums(self, levels) -> tuple[int, int]:
+        return sum(p[l] for p, l in zip(self.h, levels, strict=True)), sum(p[l] for p, l in zip(self.q, levels, strict=True))
+
     def key(self, levels) -> tuple[float, tuple[int, ...]]:
-        return round(self.cost(levels), DIGITS), tuple(levels)
+        return float(self.rated(*self.sums(levels))), tuple(levels)
 
     def roots(self) -> tuple[int, ...]:
         return tuple(len(p) - 1 for p in self.vols)
 
+    def distinct(self) -> list[list[int]]:
+        """Levels of each term that change the volume; the others cost the same and come later in the order."""
+        if not self.uniform:
+            return [list(range(len(p))) for p in self.vols]
+        return [[l for l, v in enumerate(p) if not l or v != p[l - 1]] for p in self.vols]
+
+
+def spread(parts: list[list], add) -> np.ndarray:
+    """``add`` over every combination of one entry a part, in lexicographic order."""
+    out = np.array(parts[0]) if parts else np.zeros(1)
+    for p in parts[1:]:
+        out = add.outer(out, np.array(p)).reshape(-1)
+    return out
+
+
+def exhaustive(s: Scale, objective: str, max_nodes: int | None = None) -> Found:
+    """Every combination, a block of the last terms at a time; without cuts."""
+    cut, n = s.m, 1
+    while cut and n * len(s.vols[cut - 1]) <= BLOCK:
+        cut -= 1
+        n *= len(s.vols[cut])
+    heads, tails = s.vols[:cut], s.vols[cut:]
+    size = spread([[float(v) for v in p] for p in tails], np.multiply) if tails else np.ones(1)
+    h = spread([np.array(p, np.int64) for p in s.h[cut:]], np.add) if tails else np.zeros(1, np.int64)
+    q = spread([np.array(p, np.int64) for p in s.q[cut:]], np.add) if tails else np.zeros(1, np.int64)
+    best, visited = None, 0
+    for levels in cross(*(range(len(p)) for p in heads)):
+        if max_nodes and visited >= max_nodes:
+            break
+        visited += n
+        if s.uniform:
+            own = prod(p[l] for p, l in zip(heads, levels, strict=True))
+            products = size * float(own)
+            ok = products >= s.t
+        else:
+            ok = (h + sum(p[l] for p, l in zip(s.h, levels, strict=False))) / UNIT >= s.target - 1e-12
+        if objective == "domain":
+            value = np.where(ok, products, np.inf)
+        else:
+            h0, q0 = sum(p[l] for p, l in zip(s.h, levels, strict=False)), sum(p[l] for p, l in zip(s.q, levels, strict=False))
+            value = np.where(ok, s.rated(h + h0, q + q0), np.inf)
+        k = int(value.argmin())
+        if value[k] < np.inf and (best is None or value[k] < best[0]):
+            best = (float(value[k]), levels, k)
+    done = visited >= prod(len(p) for p in s.vols)
+    if best is None:
+        return Found(s.roots(), False, visited, done)
+    rest = np.unravel_index(best[2], [len(p) for p in tails]) if tails else ()
+    return Found((*best[1], *map(int, rest)), True, visited, done and (objective != "domain" or best[0] <= EXACT))
+
 
 # -- least domain of at least t -------------------------------------------------
 
 
-def least_domain_brute(s: Scale) -> Found:
-    """Every combination."""
-    best, visited = None, 0
-    for levels in cross(*(range(len(p)) for p in s.vols)):
-        visited += 1
-        n = s.size(levels)
-        if n >= s.t and (best is None or n < best[0]):
-            best = (n, levels)
-    return Found(best[1], True, visited) if best else Found(s.roots(), False, visited)
+def least_domain_brute(s: Scale, max_nodes: int | None = None) -> Found:
+    return exhaustive(s, "domain", max_nodes)
 
 
 def least_domain_dfs(s: Scale, prune: str = "bound_stop", max_nodes: int | None = None) -> Found:
     """Depth-first, ancestors upward. Cuts: ``none``; ``bound``, a partial product above
     the best; ``bound_stop``, also leave at an exact hit; ``full``, also a branch that
-    cannot reach t any more."""
+    cannot reach t any more. But for ``none``, levels that repeat a volume are passed over."""
     reach = [1] * (s.m + 1)
     for i in range(s.m - 1, -1, -1):
         reach[i] = reach[i + 1] * s.vols[i][-1]
@@ -104,16 +166,18 @@ def least_domain_dfs(s: Scale, prune: str = "bound_stop", max_nodes: int | None
     levels = [0] * s.m
     cut, stop, full = prune != "none", prune in ("bound_stop", "full"), prune == "full"
 
+    options = [list(range(len(p))) for p in s.vols] if prune == "none" else s.distinct()
+
     def down(i: int, n: int) -> bool:
         if i == s.m:
             if n >= s.t and (best[0] is None or n < best[0]):
                 best[0], best[1] = n, tuple(levels)
             return stop and best[0] == s.t
-        for l, v in enumerate(s.vols[i]):
+        for l in options[i]:
             seen[0] += 1
             if max_nodes and seen[0] > max_nodes:
                 return True
-            p = n * v
+            p = n * s.vols[i][l]
             if cut and best[0] is not None and p > best[0]:
                 break
             if full and p * reach[i + 1] < s.t:
@@ -153,86 +217,105 @@ def least_domain_products(s: Scale) -> Found:
 # -- uniform protection ---------------------------------------------------------
 
 
-def least_cost_brute(s: Scale) -> Found:
-    best, visited = None, 0
-    for levels in cross(*(range(len(p)) for p in s.vols)):
-        visited += 1
-        if s.feasible(levels):
-            k = s.key(levels)
-            if best is None or k < best:
-                best = k
-    return Found(best[1], True, visited) if best else Found(s.roots(), False, visited)
+def least_cost_brute(s: Scale, max_nodes: int | None = None) -> Found:
+    return exhaustive(s, "cost", max_nodes)
 
 
 def least_cost_dfs(s: Scale, prune: str = "both", max_nodes: int | None = None) -> Found:
     """Depth-first with cuts: ``none``; ``reached``, a partial text that meets the
     target and already costs the best; ``local``, a partial local cost of the best;
-    ``both``; ``seeded``, both with the descent's result as first best."""
-    seed = descent(s) if prune == "seeded" else None
+    ``both``; ``seeded``, both with the descent's result as first best; ``full``,
+    seeded, and the terms still to come count with the least they can cost and must
+    be able to reach the target. But for ``none``, levels that repeat a volume are passed over."""
+    seed = descent(s) if prune in ("seeded", "full") else None
     start = s.key(seed.levels) if seed and seed.feasible else None
     best: list = [start]
-    seen, short = [0], [False]
+    seen, short, mine = [0], [False], [0.0 if start is None else 1e-9]
     levels = [0] * s.m
-    reached, local = prune in ("reached", "both", "seeded"), prune in ("local", "both", "seeded")
+    reached, local, full = prune in ("reached", "both", "seeded", "full"), prune in ("local", "both", "seeded", "full"), prune == "full"
+    rest, reach = [0] * (s.m + 1), [0] * (s.m + 1)
+    if full:
+        for i in range(s.m - 1, -1, -1):
+            rest[i], reach[i] = rest[i + 1] + min(s.q[i]), reach[i + 1] + max(s.h[i])
+    goal = s.target * UNIT
+    options = [list(range(len(p))) for p in s.vols] if prune == "none" else s.distinct()
 
     def hopeless(c: float) -> bool:
-        return best[0] is not None and c > best[0][0] + 1e-9
+        """What costs as much as a text found on the way has greater levels; only a seed may lose to its equal."""
+        return best[0] is not None and c > best[0][0] + (mine[0] or -0.49e-9)
 
-    def down(i: int, h: float, q: float) -> None:
+    def down(i: int, h: int, q: int) -> None:
         if i == s.m:
             if s.feasible(levels):
                 k = s.key(levels)
                 if best[0] is None or k < best[0]:
-                    best[0] = k
+                    best[0], mine[0] = k, 0.0
             return
-        for l, e in enumerate(s.ents[i]):
+        for l in options[i]:
+            e, c = s.h[i][l], s.q[i][l]
             seen[0] += 1
             if max_nodes and seen[0] > max_nodes:
                 short[0] = True
                 return
-            h2, q2 = h + e, q + (e - s.mean) ** 2
-            if local and hopeless(s.near * q2):
+            h2, q2 = h + e, q + c
+            if full and h2 + reach[i + 1] < goal - 1e6:
+                continue
+            if local and hopeless((q2 + rest[i + 1]) / UNIT):
                 continue
-            if reached and h2 >= s.target and hopeless(s.near * q2 + s.wide * (h2 - s.target) ** 2):
+            if reached and h2 >= goal and hopeless((q2 + rest[i + 1]) / UNIT + s.wide * (h2 / UNIT - s.target) ** 2):
                 continue
             levels[i] = l
             down(i + 1, h2, q2)
             if short[0]:
                 return
 
-    down(0, 0.0, 0.0)
+    down(0, 0, 0)
     if best[0] is None:
         return Found(s.roots(), False, seen[0], not short[0])
     return Found(best[0][1], True, seen[0], not short[0])
 
 
-def least_cost_dominance(s: Scale, max_states: int = 1_000_000) -> Found:
-    """For each product keep the least local cost; drop what cannot beat the descent."""
+def least_cost_dominance(s: Scale) -> Found:
+    """For each product keep the least local cost; drop what cannot beat the descent or reach the target.
+
+    States stay in lexicographic order, so the first of equal ones has the least levels.
+    """
     seed = descent(s)
-    limit = s.key(seed.levels)[0] + 1e-8 if seed.feasible else float("inf")
-    rest = [0.0] * (s.m + 1)  # least local cost of the terms still to come
+    limit = s.key(seed.levels)[0] + 1e-8 if seed.feasible else np.inf
+    rest, reach = [0] * (s.m + 1), [0.0] * (s.m + 1)  # least local cost and greatest entropy of the terms still to come
     for i in range(s.m - 1, -1, -1):
-        rest[i] = rest[i + 1] + min((e - s.mean) ** 2 for e in s.ents[i])
-    states: dict = {(1 if s.uniform else 0.0): (0.0, 0.0, ())}
+        rest[i], reach[i] = rest[i + 1] + min(s.q[i]), reach[i + 1] + max(s.h[i])
+    size, h, q = np.ones(1), np.zeros(1, np.int64), np.zeros(1, np.int64)
+    back: list[np.ndarray] = []
     visited = 0
-    for i, (path, ents) in enumerate(zip(s.vols, s.ents, strict=True)):
-        new: dict = {}
-        for n, (h, q, levels) in states.items():
-            for l, (v, e) in enumerate(zip(path, ents, strict=True)):
-                visited += 1
-                h2, q2, at = h + e, q + (e - s.mean) ** 2, (*levels, l)
-                over = max(0.0, h2 - s.target)
-                if s.near * (q2 + rest[i + 1]) + s.wide * over * over > limit:
-                    continue
-                k = n * v if s.uniform else round(h2, 12)
-                mine = (round(s.near * q2, 11), at)
-                if k not in new or mine < (round(s.near * new[k][1], 11), new[k][2]):
-                    new[k] = (h2, q2, at)
-        states = new
-        if len(states) > max_states:
-            return Found(seed.levels, seed.feasible, visited, False)
-    best = min((s.key(at) for _, _, at in states.values() if s.feasible(at)), default=None)
-    return Found(best[1], True, visited) if best else Found(s.roots(), False, visited)
+    for i in range(s.m):
+        n = len(s.vols[i])
+        h2, q2 = np.add.outer(h, np.array(s.h[i], np.int64)).reshape(-1), np.add.outer(q, np.array(s.q[i], np.int64)).reshape(-1)
+        visited += len(h2)
+        over = np.maximum(0.0, h2 / UNIT - s.target)
+        ok = ((q2 + rest[i + 1]) / UNIT + s.wide * over * over <= limit) & (h2 + reach[i + 1] >= s.target * UNIT - 1e6)
+        at = np.flatnonzero(ok)
+        h, q = h2[at], q2[at]
+        if s.uniform:
+            size = np.multiply.outer(size, np.array(s.vols[i], float)).reshape(-1)[at]
+        same = size if s.uniform else h
+        order = np.lexsort((q, same))
+        new = np.ones(len(order), bool)
+        new[1:] = same[order][1:] != same[order][:-1]
+        kept = np.sort(order[new])
+        size, h, q = size[kept] if s.uniform else size, h[kept], q[kept]
+        back.append(at[kept])
+        if not len(kept):
+            return Found(s.roots(), False, visited)
+    cost = s.rated(h, q)
+    ok = size >= s.t if s.uniform else h / UNIT >= s.target - 1e-12
+    if not ok.any():
+        return Found(s.roots(), False, visited)
+    k, levels = int(np.where(ok, cost, np.inf).argmin()), []
+    for i in range(s.m - 1, -1, -1):
+        k, l = divmod(int(back[i][k]), len(s.vols[i]))
+        levels.append(l)
+    return Found(tuple(reversed(levels)), True, visited)
 
 
 # -- heuristic ------------------------------------------------------------------
@@ -271,34 +354,57 @@ def repaired(s: Scale, found: Found) -> Found:
     return Found(tuple(levels), True, found.visited, True, found.saturated)
 
 
+def picked_out(s: Scale, levels: list[int], moves: list[tuple[tuple[int, int], ...]], h: np.ndarray, q: np.ndarray, strict: bool) -> tuple | None:
+    """Best feasible (key, moves) of candidates with sums ``h`` and ``q``; ``moves`` are (term, level) pairs.
+
+    What is feasible beyond doubt needs no product; at the target products decide.
+    """
+    cost, goal = s.rated(h, q), s.target * UNIT
+    sure, maybe = h > goal + 1e6, h > goal - 1e6
+    limit = cost[sure].min() if sure.any() else np.inf
+    best = None
+    for k in np.flatnonzero(maybe & (cost <= limit)).tolist():
+        if best and cost[k] > best[0][0]:
+            continue
+        own = list(levels)
+        for i, l in moves[k] if isinstance(moves, list) else moves(k):
+            own[i] = l
+        key = (float(cost[k]), tuple(own))
+        if (best is None or key < best[0]) and (sure[k] or s.feasible(own, strict)):
+            best = (key, own)
+    return best
+
+
 def ball(s: Scale, delta: int, strict: bool = False) -> Found:
-    """Best feasible vector at most ``delta`` steps from the start."""
+    """Best feasible vector at most ``delta`` steps from the start, all of them tried."""
     first = start(s)
     best = s.key(first.levels) if s.feasible(first.levels, strict) else None
     if delta == 0 or best and best[0] == 0:
         return Found(first.levels, best is not None, 1, True, first.saturated)
-    visited = [0]
-    levels = list(first.levels)
-
-    def walk(i: int, left: int) -> None:
-        nonlocal best
-        if i == s.m:
-            visited[0] += 1
-            if s.feasible(levels, strict):
-                k = s.key(levels)
-                if best is None or k < best:
-                    best = k
-            return
-        own = first.levels[i]
-        for l in range(max(0, own - left), min(len(s.vols[i]) - 1, own + left) + 1):
-            levels[i] = l
-            walk(i + 1, left - abs(l - own))
-        levels[i] = own
-
-    walk(0, delta)
+    own = list(first.levels)
+    h0, q0 = s.sums(own)
+    steps = [(i, l, abs(l - own[i])) for i in range(s.m) for l in range(max(0, own[i] - delta), min(len(s.vols[i]) - 1, own[i] + delta) + 1) if l != own[i]]
+    term, to, w = (np.array(x, np.int64) for x in zip(*steps, strict=True)) if steps else (np.zeros(0, np.int64),) * 3
+    dh = np.array([s.h[i][l] - s.h[i][own[i]] for i, l, _ in steps], np.int64)
+    dq = np.array([s.q[i][l] - s.q[i][own[i]] for i, l, _ in steps], np.int64)
+    visited, group = 1, np.arange(len(steps))[:, None]
+    while len(group):
+        visited += len(group)
+        moves = lambda k, g=group: [(int(term[x]), int(to[x])) for x in g[k]]
+        found = picked_out(s, own, moves, h0 + dh[group].sum(1), q0 + dq[group].sum(1), strict)
+        if found and (best is None or found[0] < best):
+            best = found[0]
+        spent = w[group].sum(1)
+        more = group[spent < delta]
+        wider = [np.zeros((0, group.shape[1] + 1), np.int64)]
+        for x in range(len(steps)):  # one more step of a later term
+            fit = more[(term[more[:, -1]] < term[x]) & (w[more].sum(1) + w[x] <= delta)] if len(more) else more
+            if len(fit):
+                wider.append(np.column_stack([fit, np.full(len(fit), x)]))
+        group = np.concatenate(wider)
     if best is None:
-        return Found(first.levels, False, visited[0], True, first.saturated)
-    return Found(best[1], True, visited[0], True, first.saturated)
+        return Found(first.levels, False, visited, True, first.saturated)
+    return Found(best[1], True, visited, True, first.saturated)
 
 
 def descent(s: Scale, rounds: int | None = None) -> Found:
@@ -306,40 +412,85 @@ def descent(s: Scale, rounds: int | None = None) -> Found:
     first = start(s)
     levels, visited = list(first.levels), 0
     best = s.key(levels) if s.feasible(levels) else None
-    h = s.total(levels)
-    q = sum((e[l] - s.mean) ** 2 for e, l in zip(s.ents, levels, strict=True))
+    h, q = s.sums(levels)
     for _ in range(s.m if rounds is None else rounds):
         if best and best[0] == 0:
             break
-        found = None
-        for i in range(s.m):
-            e, l = s.ents[i], levels[i]
-            for to in (l - 1, l + 1):
-                if not 0 <= to < len(e):
-                    continue
-                visited += 1
-                h2 = h - e[l] + e[to]
-                if h2 < s.target - 1e-6:
-                    continue
-                levels[i] = to
-                if s.feasible(levels):
-                    q2 = q - (e[l] - s.mean) ** 2 + (e[to] - s.mean) ** 2
-                    rough = s.wide * (h2 - s.target) ** 2 + s.near * q2
-                    if found is None or rough <= found[0][0] + 1e-8:
-                        k = s.key(levels)
-                        if found is None or k < found[0]:
-                            found = (k, i, to)
-                levels[i] = l
+        moves = [((i, to),) for i in range(s.m) for to in (levels[i] - 1, levels[i] + 1) if 0 <= to < len(s.vols[i])]
+        visited += len(moves)
+        if not moves:
+            break
+        h2 = np.array([h + s.h[i][to] - s.h[i][levels[i]] for ((i, to),) in moves], np.int64)
+        q2 = np.array([q + s.q[i][to] - s.q[i][levels[i]] for ((i, to),) in moves], np.int64)
+        found = picked_out(s, levels, moves, h2, q2, False)
         if found is None or best is not None and found[0][0] >= best[0]:
             break
-        best, i, to = found[0], found[1], found[2]
-        e = s.ents[i]
-        h += e[to] - e[levels[i]]
-        q += (e[to] - s.mean) ** 2 - (e[levels[i]] - s.mean) ** 2
-        levels[i] = to
+        best, levels = found
+        h, q = s.sums(levels)
     return Found(tuple(levels), s.feasible(levels), visited, True, first.saturated)
 
 
+def start_many(vols: np.ndarray, sizes: np.ndarray, t: np.ndarray) -> np.ndarray:
+    """``start`` of many problems of m terms: levels [n, m] from volumes [n, m, l] (last ones repeated)."""
+    m = vols.shape[1]
+    with np.errstate(over="ignore"):
+        hit = vols ** float(m) >= t[:, None, None]
+    return np.where(hit.any(2), hit.argmax(2), sizes - 1)
+
+
+@np.errstate(over="ignore")
+def descent_many(vols: np.ndarray, sizes: np.ndarray, t: np.ndarray, alpha: np.ndarray, polish: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``descent`` of many problems of m terms at once: levels, feasible, visited, saturated.
+
+    ``vols`` is [n, m, l] with the last volume of a path repeated, ``sizes`` the length
+    of each path. For t up to 2**53 products are as exact as they need to be: a larger
+    product is above t whatever its last digits. Without ``polish`` the start is returned.
+    """
+    n, m, _ = vols.shape
+    values, where = np.unique(vols, return_inverse=True)
+    e = np.array([bits_of(v) for v in values.tolist()])[where.reshape(vols.shape)]
+    target = np.array([log2(x) for x in t.tolist()])
+    near, wide = (1 - alpha) / m, alpha / (m * m)
+    bits = np.floor(e * UNIT + 0.5).astype(np.int64)
+    off = np.floor(near[:, None, None] * (e - (target / m)[:, None, None]) ** 2 * UNIT + 0.5).astype(np.int64)
+    levels = start_many(vols, sizes, t)
+    take = lambda a, l: np.take_along_axis(a, l[:, :, None], 2)[:, :, 0]
+    rated = lambda h, q, k: np.round(wide[k] * (h / UNIT - target[k]) ** 2 + q / UNIT, DIGITS)
+    saturated = (take(vols, sizes - 1) ** float(m) < t[:, None]).sum(1)
+    everyone = np.arange(n)
+    reached = np.prod(take(vols, levels), 1) >= t
+    cost = np.where(reached, rated(take(bits, levels).sum(1), take(off, levels).sum(1), everyone), np.inf)
+    visited = np.zeros(n, np.int64)
+    live = everyone[cost > 0] if polish else everyone[:0]
+    for _ in range(m):
+        if not len(live):
+            break
+        l, v, b, o = levels[live], vols[live], bits[live], off[live]
+        now = take(v, l)
+        ones = np.ones((len(live), 1))
+        before = np.cumprod(np.concatenate([ones, now[:, :-1]], 1), 1)
+        after = np.cumprod(np.concatenate([ones, now[:, :0:-1]], 1), 1)[:, ::-1]
+        h, q = take(b, l), take(o, l)
+        keys, open_ = [], []
+        for step in (-1, 1):
+            to = np.clip(l + step, 0, sizes[live] - 1)
+            ok = (to != l) & (before * take(v, to) * after >= t[live, None])
+            open_.append((to != l).sum(1))
+            c = rated(h.sum(1)[:, None] - h + take(b, to), q.sum(1)[:, None] - q + take(o, to), (live, None))
+            keys.append(np.where(ok, c, np.inf))
+        visited[live] += open_[0] + open_[1]
+        every = np.concatenate([keys[0], keys[1][:, ::-1]], 1)  # in the order of the level vectors
+        k = every.argmin(1)
+        least = every[np.arange(len(live)), k]
+        better = least < cost[live]
+        k, least, live = k[better], least[better], live[better]
+        at, step = np.where(k < m, k, 2 * m - 1 - k), np.where(k < m, -1, 1)
+        levels[live, at] += step
+        cost[live] = least
+        live = live[least > 0]
+    return levels, np.prod(take(vols, levels), 1) >= t, visited, saturated
+
+
 # -- measures of a search -------------------------------------------------------
 
 
@@ -377,6 +528,9 @@ ENGINES = {
 
 
 def solve(method: str, s: Scale, **options) -> Found:
+    """``identity`` leaves the text as it is, which is what every method does up to t = 1."""
     if s.m == 0 or s.t <= 1:
         return Found((0,) * s.m, True)
+    if method == "identity":
+        return Found((0,) * s.m, False)
     return ENGINES[method](s, **options)

@@ -55,12 +55,22 @@ def node_entropy(mass: str = "mass", mass_log: str = "mass_log") -> Column:
     return F.log2(mass) - F.col(mass_log) / F.col(mass)
 
 
+def is_upper(node: Column) -> Column:
+    """Root, languages and prefixes of one letter: few nodes that hold large shares of all words."""
+    return F.length(F.substring_index(node, "/", -1)) <= F.when(F.instr(node, "/") > 0, 1).otherwise(F.length(node))
+
+
 def paths(sense: DataFrame) -> DataFrame:
-    """(term, lang, path): path lists (level, node, volume, entropy) from the word to the root."""
-    steps = sense.select("word", "lang", "n", F.posexplode(levels(F.col("word"), F.col("lang"))).alias("k", "node"))
+    """(term, lang, path): path lists (level, node, volume, entropy) from the word to the root.
+
+    The few nodes that many words share are broadcast; only longer prefixes are shuffled.
+    """
     known = nodes(sense).select("node", "volume", node_entropy().alias("entropy"))
+    steps = sense.select("word", "lang", F.posexplode(levels(F.col("word"), F.col("lang"))).alias("k", "node"))
+    wide = steps.where(is_upper(F.col("node"))).join(F.broadcast(known.where(is_upper(F.col("node")))), "node")
+    deep = steps.where(~is_upper(F.col("node"))).join(known.where(~is_upper(F.col("node"))), "node")
     step = F.struct((F.col("k") + 1).alias("level"), "node", "volume", "entropy")
-    above = steps.join(known, "node").groupBy("word").agg(F.first("lang").alias("lang"), F.sort_array(F.collect_list(step)).alias("above"))
+    above = wide.unionByName(deep).groupBy("word").agg(F.first("lang").alias("lang"), F.sort_array(F.collect_list(step)).alias("above"))
     own = F.struct(F.lit(0).alias("level"), F.col("word").alias("node"), F.lit(1).cast("bigint").alias("volume"), F.lit(0.0).alias("entropy"))
     return above.select(F.col("word").alias("term"), "lang", F.concat(F.array(own), "above").alias("path"))
 

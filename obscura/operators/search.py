@@ -10,12 +10,14 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from obscura.functions import cost
 from obscura.operators import kernels
+from obscura.sources.sinks import removed, settled
 
 SOLUTION = "levels array<int>, feasible boolean, visited bigint, exact boolean, saturated int"
 _ARROW = pa.schema([("levels", pa.list_(pa.int32())), ("feasible", pa.bool_()), ("visited", pa.int64()), ("exact", pa.bool_()), ("saturated", pa.int32())])
@@ -25,39 +27,80 @@ def with_target(problems: DataFrame, t: int | Column, alpha: float = 0.5) -> Dat
     return problems.withColumn("t", (t if isinstance(t, Column) else F.lit(t)).cast("bigint")).withColumn("alpha", F.lit(float(alpha)))
 
 
-def solve(problems: DataFrame, method: str, keys: tuple[str, ...] = ("doc_id", "seg_no"), ents: str | None = None, **options) -> DataFrame:
-    """keys and the solution of every problem by a method of ``kernels.ENGINES``."""
-    if method not in kernels.ENGINES:
+#: Methods that run over a whole batch at a time; the value says whether steps follow the start.
+MANY = {"hillclimb": True, "start": False}
+
+
+def _solved_many(rows: pa.RecordBatch, polish: bool) -> list[pa.Array]:
+    """Solution columns of a batch: problems of equal numbers of terms are one array."""
+    vols = rows.column("vols")
+    m = vols.value_lengths().fill_null(0).to_numpy().astype(np.int64)
+    paths = vols.flatten()
+    sizes = paths.value_lengths().to_numpy().astype(np.int64)
+    flat = paths.flatten().to_numpy().astype(float)
+    first, at = np.cumsum(m) - m, np.cumsum(sizes) - sizes
+    t, alpha = rows.column("t").to_numpy().astype(float), rows.column("alpha").to_numpy()
+    if (t < 1).any():
+        raise ValueError("t must be at least 1")
+    n = rows.num_rows
+    levels, feasible, visited, saturated = np.zeros(len(sizes), np.int32), np.ones(n, bool), np.zeros(n, np.int64), np.zeros(n, np.int32)
+    for size in np.unique(m[(m > 0) & (t > 1)]).tolist():
+        mine = np.flatnonzero((m == size) & (t > 1))
+        path = first[mine][:, None] + np.arange(size)
+        own = sizes[path]
+        place = at[path][:, :, None] + np.minimum(np.arange(own.max()), own[:, :, None] - 1)
+        levels[path], feasible[mine], visited[mine], saturated[mine] = kernels.descent_many(flat[place], own, t[mine], alpha[mine], polish)
+    ends = np.concatenate([[0], np.cumsum(m)]).astype(np.int32)
+    return [pa.ListArray.from_arrays(pa.array(ends), pa.array(levels)), pa.array(feasible), pa.array(visited), pa.array(np.ones(n, bool)), pa.array(saturated)]
+
+
+def _solved_one_by_one(rows: pa.RecordBatch, names: list[str], ents: str | None, options: dict) -> list[pa.Array]:
+    more = rows.column(ents).to_pylist() if ents else [None] * rows.num_rows
+    found = []
+    for name, vols, t, alpha, e in zip(names, rows.column("vols").to_pylist(), rows.column("t").to_pylist(), rows.column("alpha").to_pylist(), more, strict=True):
+        found.append(kernels.solve(name, kernels.Scale(vols, t, alpha, e), **options))
+    return [pa.array([getattr(f, n) if n != "levels" else list(f.levels) for f in found], _ARROW.field(n).type) for n in _ARROW.names]
+
+
+def solve(problems: DataFrame, method: str | Column, keys: tuple[str, ...] = ("doc_id", "seg_no"), ents: str | None = None, **options) -> DataFrame:
+    """keys and the solution of every problem by a method of ``kernels.ENGINES``.
+
+    A column as ``method`` names the method of each problem, and comes back as ``engine``.
+    """
+    if isinstance(method, str) and method not in kernels.ENGINES:
         raise ValueError(f"unknown method {method}")
-    need = list(dict.fromkeys([*keys, "vols", "t", "alpha", *([ents] if ents else [])]))
+    each = () if isinstance(method, str) else ("engine",)
+    if each:
+        problems = problems.withColumn("engine", method)
+    name = None if each else method
+    need = list(dict.fromkeys([*keys, "vols", "t", "alpha", *([ents] if ents else []), *each]))
     kinds = dict(problems.dtypes)
+    many = MANY.get(name) if not ents and not options else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in batches:
-            more = rows.column(ents).to_pylist() if ents else [None] * rows.num_rows
-            found = []
-            for vols, t, alpha, e in zip(rows.column("vols").to_pylist(), rows.column("t").to_pylist(), rows.column("alpha").to_pylist(), more, strict=True):
-                found.append(kernels.solve(method, kernels.Scale(vols, t, alpha, e), **options))
-            columns = [rows.column(k) for k in keys]
-            columns += [pa.array([getattr(f, n) if n != "levels" else list(f.levels) for f in found], _ARROW.field(n).type) for n in _ARROW.names]
-            yield pa.RecordBatch.from_arrays(columns, names=[*keys, *_ARROW.names])
+            if many is not None and rows.num_rows and max(rows.column("t").to_pylist()) <= kernels.EXACT:
+                columns = _solved_many(rows, many)
+            else:
+                columns = _solved_one_by_one(rows, rows.column("engine").to_pylist() if each else [name] * rows.num_rows, ents, options)
+            yield pa.RecordBatch.from_arrays([*(rows.column(k) for k in (*keys, *each)), *columns], names=[*keys, *each, *_ARROW.names])
 
-    return problems.select(*need).mapInArrow(run, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", " + SOLUTION)
+    return problems.select(*need).mapInArrow(run, ", ".join(f"{k} {kinds[k]}" for k in (*keys, *each)) + ", " + SOLUTION)
 
 
 def measured(problems: DataFrame, solutions: DataFrame, keys: tuple[str, ...] = ("doc_id", "seg_no")) -> DataFrame:
     """Problems joined with their solutions, the chosen volumes, domain, entropy and costs."""
     both = problems.join(solutions, list(keys)).withColumn("picked", cost.picked(F.col("levels"), F.col("vols")))
-    t, a = F.col("t"), F.col("alpha")
-    g, l = cost.cost_global(F.col("picked"), t, a), cost.cost_local(F.col("picked"), t, a)
-    return both.select(
+    t, a, m = F.col("t"), F.col("alpha"), F.size("picked")
+    sums = both.withColumn("h", cost.total_units(F.col("picked"))).withColumn("q", cost.local_units(F.col("picked"), t, a))
+    return sums.select(
         "*",
         cost.domain_size(F.col("picked")).alias("domain"),
-        cost.text_entropy(F.col("picked")).alias("h_total"),
-        g.alias("cost_global"),
-        l.alias("cost_local"),
-        F.round(g + l, 9).alias("cost"),
-    )
+        (F.col("h") / cost.UNIT).alias("h_total"),
+        cost.wide(F.col("h"), t, a, m).alias("cost_global"),
+        (F.col("q") / cost.UNIT).alias("cost_local"),
+        cost.rated(F.col("h"), F.col("q"), t, a, m).alias("cost"),
+    ).drop("h", "q")
 
 
 def _round(df: DataFrame, i: int) -> DataFrame:
@@ -69,20 +112,20 @@ def _round(df: DataFrame, i: int) -> DataFrame:
         wide.withColumn("v", v)
         .withColumn("levels", F.when(F.col("l") >= 0, F.concat("levels", F.array("l"))).otherwise(F.col("levels")))
         .withColumn("product", F.least(F.col("product") * F.col("v"), F.lit(cost.CEILING)))
-        .withColumn("q", F.when(F.col("l") >= 0, F.col("q") + F.pow(F.log2("v") - F.col("mu"), F.lit(2.0))).otherwise(F.col("q")))
+        .withColumn("h", F.when(F.col("l") >= 0, F.col("h") + cost.units(F.log2("v"))).otherwise(F.col("h")))
+        .withColumn("q", F.when(F.col("l") >= 0, F.col("q") + cost.units((1 - F.col("alpha")) / F.col("m") * F.pow(F.log2("v") - F.col("mu"), F.lit(2.0)))).otherwise(F.col("q")))
     )
 
 
 def _states(problems: DataFrame, keys: tuple[str, ...]) -> DataFrame:
     return problems.select(
-        *dict.fromkeys([*keys, "m", "vols", "t", "alpha"]), F.array().cast("array<int>").alias("levels"), F.lit(1.0).alias("product"), F.lit(0.0).alias("q"),
+        *dict.fromkeys([*keys, "m", "vols", "t", "alpha"]), F.array().cast("array<int>").alias("levels"), F.lit(1.0).alias("product"), F.lit(0).cast("bigint").alias("h"), F.lit(0).cast("bigint").alias("q"),
         (F.log2(F.col("t").cast("double")) / F.col("m")).alias("mu"),
     )
 
 
 def _final_cost() -> Column:
-    over = F.log2("product") - F.log2(F.col("t").cast("double"))
-    return F.round(F.col("alpha") / (F.col("m") * F.col("m")) * over * over + (1 - F.col("alpha")) / F.col("m") * F.col("q"), 9)
+    return cost.rated(F.col("h"), F.col("q"), F.col("t"), F.col("alpha"), F.col("m"))
 
 
 def brute(problems: DataFrame, objective: str, terms: int, keys: tuple[str, ...] = ("doc_id", "seg_no")) -> DataFrame:
@@ -94,16 +137,83 @@ def brute(problems: DataFrame, objective: str, terms: int, keys: tuple[str, ...]
     return _best(states, value, keys)
 
 
-def relational(problems: DataFrame, objective: str, terms: int, keys: tuple[str, ...] = ("doc_id", "seg_no")) -> DataFrame:
-    """The same optimum, round by round: of the states with one product only the best goes on."""
-    states = _states(problems, keys)
-    kept = ["m", "t", "alpha", "mu", "vols"]
-    for i in range(terms):
-        wide = _round(states, i)
-        best = F.struct(F.round((1 - F.col("alpha")) / F.col("m") * F.col("q"), 11).alias("r"), "levels", "q") if objective == "cost" else F.struct(F.lit(0.0).alias("r"), "levels", "q")
-        one = wide.groupBy(*keys, "product").agg(F.min(best).alias("b"), *(F.first(k).alias(k) for k in kept))
-        states = one.select(*keys, *kept, "product", F.col("b.levels").alias("levels"), F.col("b.q").alias("q"))
-    return _best(states, F.col("product") if objective == "domain" else _final_cost(), keys)
+def relational(problems: DataFrame, objective: str, keys: tuple[str, ...] = ("doc_id", "seg_no")) -> DataFrame:
+    """The same optimum of problems of any number of terms, in joins and aggregates.
+
+    Terms are taken together two by two, then these pairs, and so on: as many rounds as
+    the largest number of terms has bits. A block of terms keeps, for each product,
+    the state of least local cost, ties by levels; states that, with the least that the
+    other terms can cost, exceed the start, the roots or one climbing term, or, for the least domain, all but the least product that reaches t,
+    are dropped. Each round is written once.
+    """
+    own = problems.select(*dict.fromkeys([*keys, "vols", "t", "alpha"]))
+    own = own.withColumn("m", F.size("vols")).where("m > 0")
+    t, alpha, m = F.col("t"), F.col("alpha"), F.col("m")
+
+    mean = F.log2(t.cast("double")) / m
+    local = lambda v: cost.units((1 - alpha) / m * F.pow(F.log2(v.cast("double")) - mean, F.lit(2.0)))
+
+    def price(levels: Column) -> Column:
+        chosen = cost.picked(levels, F.col("vols"))
+        value = cost.rated(cost.total_units(chosen), cost.local_units(chosen, t, alpha), t, alpha, m)
+        return F.when(cost.domain_size(chosen) >= t, value).otherwise(F.lit(float("inf")))
+
+    def alone(v: Column) -> Column:
+        """Least cost of climbing one term alone."""
+        prices = F.transform(F.filter(v, lambda x: x >= t), lambda x: cost.rated(cost.units(F.log2(x.cast("double"))), F.col("unclimbed") - local(F.get(v, F.lit(0))) + local(x), t, alpha, m))
+        return F.coalesce(F.array_min(prices), F.lit(float("inf")))
+
+    top = F.transform("vols", lambda v: (F.size(v) - 1).cast("int"))
+    add = lambda f: F.aggregate("vols", F.lit(0).cast("bigint"), lambda a, v: a + f(v))
+    least = lambda v: F.array_min(F.transform(v, local))
+    own = own.withColumn("unclimbed", add(lambda v: local(F.get(v, F.lit(0))))).withColumn("floor", add(least))
+    bound = F.least(price(cost.least_upper(F.col("vols"), t)), price(top), F.array_min(F.transform("vols", alone))) if objective == "cost" else F.lit(0.0)
+    base = settled(own.withColumn("bound", bound), "problems")
+    rounds = max(0, (base.agg(F.max("m")).first()[0] or 1) - 1).bit_length()
+    ids = [*keys, "m", "t", "alpha", "bound", "floor"]
+    term = base.select(*ids, F.posexplode("vols").alias("block", "path")).select(*ids, "block", least(F.col("path")).alias("low"), F.posexplode("path").alias("level", "v"))
+    states = term.select(*ids, "block", "low", F.array(F.col("level")).alias("levels"), F.col("v").cast("double").alias("product"), cost.units(F.log2(F.col("v").cast("double"))).alias("h"), local(F.col("v")).alias("q"))
+    over = F.greatest(F.lit(0.0), F.col("h") / cost.UNIT - F.log2(t.cast("double")))
+    rank = F.struct(F.col("q") if objective == "cost" else F.lit(0).cast("bigint"), F.col("levels"), F.col("h"), F.col("q").alias("q_"))
+
+    def fewer(wide: DataFrame) -> DataFrame:
+        if objective == "cost":
+            wide = wide.where((F.col("floor") - F.col("low") + F.col("q")) / cost.UNIT + alpha / (m * m) * over * over <= F.col("bound") + 1e-8)
+        one = wide.groupBy(*ids, "block", "low", "product").agg(F.min(rank).alias("b"))
+        one = one.select(*ids, "block", "low", "product", F.col("b.levels").alias("levels"), F.col("b.h").alias("h"), F.col("b.q_").alias("q"))
+        if objective == "domain":  # of the products that reach t a block needs the least alone
+            done = F.min(F.when(F.col("product") >= t, F.col("product"))).over(Window.partitionBy(*keys, "block"))
+            one = one.withColumn("done", done).where((F.col("product") < t) | (F.col("product") == F.col("done"))).drop("done")
+        return one
+
+    states = settled(fewer(states), "states")
+    for _ in range(rounds):
+        left = states.where("block % 2 = 0").withColumn("block", (F.col("block") / 2).cast("int"))
+        right = states.where("block % 2 = 1").select(*keys, (F.col("block") / 2).cast("int").alias("block"), F.col("low").alias("low2"), F.col("levels").alias("l2"), F.col("product").alias("p2"), F.col("h").alias("h2"), F.col("q").alias("q2"))
+        both = left.join(right, [*keys, "block"], "left")
+        wide = both.select(
+            *ids, "block", (F.col("low") + F.coalesce("low2", F.lit(0))).alias("low"), F.when(F.col("l2").isNull(), F.col("levels")).otherwise(F.concat("levels", "l2")).alias("levels"),
+            F.least(F.col("product") * F.coalesce("p2", F.lit(1.0)), F.lit(cost.CEILING)).alias("product"),
+            (F.col("h") + F.coalesce("h2", F.lit(0))).alias("h"), (F.col("q") + F.coalesce("q2", F.lit(0))).alias("q"),
+        )
+        merged = settled(fewer(wide), "states")
+        removed(states)
+        states = merged
+    value = F.col("product") if objective == "domain" else cost.rated(F.col("h"), F.col("q"), t, alpha, m)
+    best = states.where(F.col("product") >= t).groupBy(*keys).agg(F.min(F.struct(value.alias("value"), F.col("levels"))).alias("b"))
+    return base.join(best, list(keys), "left").select(*keys, F.coalesce("b.levels", top).alias("levels"), F.col("b").isNotNull().alias("feasible"))
+
+
+def numbered(df: DataFrame, key: str) -> DataFrame:
+    """``df`` with ``n``, the place of each row in the order of ``key``, from 0.
+
+    Rows are dealt out by ranges of the key; only a count for each range meets in one place.
+    """
+    parts = settled(df.repartitionByRange(F.col(key)).sortWithinPartitions(key).withColumn("__part", F.spark_partition_id()), "ranges")
+    sizes = parts.groupBy("__part").agg(F.count(F.lit(1)).alias("__size"))
+    before = sizes.select("__part", (F.sum("__size").over(Window.orderBy("__part")) - F.col("__size")).alias("__before"))
+    own = F.row_number().over(Window.partitionBy("__part").orderBy(key)) - 1
+    return parts.withColumn("__own", own).join(F.broadcast(before), "__part").withColumn("n", F.col("__before") + F.col("__own")).drop("__part", "__own", "__before")
 
 
 def _best(states: DataFrame, value: Column, keys: tuple[str, ...]) -> DataFrame:

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from obscura.operators import lexicon
+from obscura.sources.sinks import settled
 
 UNITS = {"sentence": r"[.\n]+", "paragraph": r"\n+"}
 #: Words that are common enough to be no content.
@@ -36,35 +37,50 @@ def content_terms(tok: DataFrame, voc: DataFrame, stop: int = STOP_WORDS) -> Dat
 
 
 def problems(terms: DataFrame, paths: DataFrame) -> DataFrame:
-    """(doc_id, seg_no, m, terms, nodes, vols): one row a unit, terms by first place."""
-    joined = terms.join(paths.select(F.col("term").alias("word"), "path"), "word")
-    item = F.struct("pos", "word", "path")
-    rows = joined.groupBy("doc_id", "seg_no").agg(F.sort_array(F.collect_list(item)).alias("x"))
+    """(doc_id, seg_no, m, terms, nodes, vols, ents): one row a unit, terms by first place.
+
+    Only volumes and entropies travel with a term; nodes are functions of word and language.
+    """
+    take = lambda c: F.transform("path", lambda p: p[c]).alias(c)
+    joined = terms.join(paths.select(F.col("term").alias("word"), "lang", take("volume"), take("entropy")), "word")
+    rows = joined.groupBy("doc_id", "seg_no").agg(F.sort_array(F.collect_list(F.struct("pos", "word", "lang", "volume", "entropy"))).alias("x"))
     return rows.select(
         "doc_id",
         "seg_no",
         F.size("x").alias("m"),
         F.transform("x", lambda t: t["word"]).alias("terms"),
-        F.transform("x", lambda t: F.transform(t["path"], lambda p: p["node"])).alias("nodes"),
-        F.transform("x", lambda t: F.transform(t["path"], lambda p: p["volume"])).alias("vols"),
+        F.transform("x", lambda t: F.concat(F.array(t["word"]), lexicon.levels(t["word"], t["lang"]))).alias("nodes"),
+        F.transform("x", lambda t: t["volume"]).alias("vols"),
+        F.transform("x", lambda t: t["entropy"]).alias("ents"),
     )
 
 
 def lexical_problems(docs: DataFrame, unit: str = "sentence", most: int | None = None) -> DataFrame:
-    """Problems of all units of a corpus over its own lexical tree; with at most ``most`` terms, if given."""
-    voc = lexicon.vocabulary(docs)
+    """Problems of all units of a corpus over its own lexical tree; with at most ``most`` terms, if given.
+
+    The vocabulary is written once to the shared folder: the stop words, first senses
+    and volumes all read it from there.
+    """
+    voc = settled(lexicon.vocabulary(docs), "vocabulary")
     terms = content_terms(tokens(segments(docs, unit)), voc)
     if most is not None:
         few = terms.groupBy("doc_id", "seg_no").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") <= most).select("doc_id", "seg_no")
         terms = terms.join(few, ["doc_id", "seg_no"])
-    return problems(terms, lexicon.paths(lexicon.first_sense(voc)))
+    return problems(terms, lexicon.paths(settled(lexicon.first_sense(voc), "senses")))
 
 
 def chosen_nodes(levels: Column, nodes: Column) -> Column:
     return F.zip_with(levels, nodes, lambda l, n: F.get(n, l))
 
 
-def render(words: Column, terms: Column, chosen: Column) -> Column:
-    """Words of a unit with each sensitive term replaced by its chosen node."""
+def render(segment: Column, terms: Column, chosen: Column) -> Column:
+    """A unit with each sensitive term replaced by its chosen node; case, marks and spaces of the rest stay.
+
+    Where lower case has another number of characters than the text, words cannot be
+    told by their place, and the lower-cased text is printed.
+    """
+    low = F.lower(segment)
+    base = F.when(F.length(low) == F.length(segment), segment).otherwise(low)
     swap = F.map_from_arrays(terms, chosen)
-    return F.array_join(F.transform(words, lambda w: F.coalesce(F.element_at(swap, w), w)), " ")
+    pieces = F.regexp_extract_all(base, F.lit(rf"{lexicon.WORD}|\P{{L}}+"), F.lit(0))
+    return F.array_join(F.transform(pieces, lambda w: F.coalesce(F.element_at(swap, F.lower(w)), w)), "")

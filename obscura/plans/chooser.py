@@ -7,7 +7,7 @@ import re
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from obscura.operators import kernels
+from obscura.operators import search
 
 #: Combinations up to which every one is tried, and thresholds up to which products are.
 BRUTE_COMBINATIONS = 5_000
@@ -24,23 +24,8 @@ def engine(objective: str) -> Column:
 
 
 def solve(problems: DataFrame, objective: str, keys: tuple[str, ...] = ("doc_id", "seg_no")) -> DataFrame:
-    """Solve each problem by the engine chosen for it, in one pass."""
-    chosen = problems.withColumn("engine", engine(objective))
-    need = [*keys, "vols", "t", "alpha", "engine"]
-    kinds = dict(problems.dtypes)
-
-    def run(batches):
-        import pyarrow as pa
-
-        for rows in batches:
-            found = []
-            for vols, t, alpha, name in zip(*(rows.column(c).to_pylist() for c in ("vols", "t", "alpha", "engine")), strict=True):
-                s = kernels.Scale(vols, t, alpha)
-                found.append(kernels.solve("min_cost_dominance" if name == "identity" else name, s))
-            levels = pa.array([list(f.levels) for f in found], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([*(rows.column(k) for k in keys), rows.column("engine"), levels, pa.array([f.feasible for f in found])], names=[*keys, "engine", "levels", "feasible"])
-
-    return chosen.select(*need).mapInArrow(run, ", ".join(f"{k} {kinds[k]}" for k in keys) + ", engine string, levels array<int>, feasible boolean")
+    """Solve each problem by the engine chosen for it, in one pass; ``exact`` is of the engine that ran."""
+    return search.solve(problems, engine(objective), keys)
 
 
 def physical(df: DataFrame) -> str:

@@ -9,13 +9,16 @@ from pyspark.sql import functions as F
 
 from obscura.catalog import table
 from obscura.functions import cost
-from obscura.operators import baselines, lexicon, measures, search, texts
-from obscura.queries.detecting import REPORT, docs, records, reports, small_problems
+from obscura.operators import baselines, lexicon, measures, search, texts, trees
+from obscura.queries import solversql
+from obscura.queries.detecting import REPORT, docs, records, reports, sentences
 from obscura.queries.lexical import PRODUCT, SAMPLE, sense
-from obscura.queries.lexsql import COST, PATHS, TERMS, at, small
-from obscura.queries.measuring import ORDER, SOLVED, solved
-from obscura.queries.searching import BASE, MOST, T
-from obscura.registry import query
+from obscura.queries.lexsql import COST, PATHS, TERMS, at
+from obscura.queries.measuring import SIMS, solved
+from obscura.queries.searching import T
+from obscura.queries.solversql import CHOSEN, DESCENT, KEYS, LEAST_COST, LEAST_DOMAIN, SENTENCES, TABLES
+from obscura.registry import ORACLES, query
+from obscura.sources.sinks import settled
 
 # -- baselines ------------------------------------------------------------------
 
@@ -44,15 +47,14 @@ def remove_text(spark, d):
     f"WITH {PRODUCT} SELECT child, parent, coalesce(lead(child) OVER w, first(child) OVER (PARTITION BY parent ORDER BY child ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)) AS swap FROM e WINDOW w AS (PARTITION BY parent ORDER BY child)",
 )
 def swap_sibling(spark, d):
-    from obscura.operators import trees
-
     return baselines.siblings(trees.product_edges(table(spark, d, "part")))
 
 
-@query("root_all", at(f"{BASE} SELECT doc_id, seg_no, max(product) AS domain FROM c GROUP BY ALL", T))
+@query("root_all", f"WITH {SENTENCES}, r AS (SELECT pid, i, max(volume) AS v FROM p GROUP BY pid, i) SELECT {KEYS}, round(sum(log2(v)), 6) AS bits FROM r GROUP BY pid")
 def root_all(spark, d):
-    p = small_problems(spark, d)
-    return p.select("doc_id", "seg_no", cost.domain_size(F.transform("vols", lambda v: F.element_at(v, -1))).alias("domain"))
+    """Everything climbed to the root: the entropy of the text in bits."""
+    top = cost.total_units(F.transform("vols", lambda v: F.element_at(v, -1)))
+    return sentences(spark, d).select("doc_id", "seg_no", F.round(top / cost.UNIT, 6).alias("bits"))
 
 
 K = 12
@@ -83,11 +85,22 @@ def k_anonymous_full_domain(spark, d):
     return baselines.full_domain(records(spark, d), {"nation": [F.col("nation"), F.col("region"), star], "segment": [F.col("segment"), star]}, 5)
 
 
-METHODS = ("min_domain_dp", "start", "multistep_1", "multistep_2", "hillclimb", "min_cost_dominance")
+@query(
+    "k_anonymous_least",
+    f"""WITH {REPORT}, l AS (SELECT * FROM (VALUES (0), (1), (2)) a(x), (VALUES (0), (1)) b(y)),
+    g AS (SELECT x, y, CASE x WHEN 0 THEN nation WHEN 1 THEN region ELSE '*' END AS a, CASE y WHEN 0 THEN segment ELSE '*' END AS b, count(*) AS n FROM rec, l GROUP BY ALL),
+    h AS (SELECT x || ',' || y AS levels, CAST(x + y AS INT) AS height, count(*) AS groups, min(n) AS smallest FROM g GROUP BY x, y)
+    SELECT * FROM h WHERE smallest >= 25 ORDER BY height, groups DESC, levels LIMIT 1""",
+)
+def k_anonymous_least(spark, d):
+    """The full-domain choice of least height for k = 25; of equal ones the one with most groups."""
+    star = F.lit("*")
+    every = baselines.full_domain(records(spark, d), {"nation": [F.col("nation"), F.col("region"), star], "segment": [F.col("segment"), star]}, 25)
+    return baselines.least_height(every)
 
 
-def compared(problems, keys, methods=METHODS) -> DataFrame:
-    """Mean cost, variance, largest entropy and level-0 share of several methods."""
+def compared(problems, keys, methods) -> DataFrame:
+    """Cost, variance, largest entropy and level-0 share of each problem by several methods."""
     out = []
     for m in methods:
         s = search.measured(problems, search.solve(problems, m, keys=keys), keys=keys).where("feasible")
@@ -96,19 +109,32 @@ def compared(problems, keys, methods=METHODS) -> DataFrame:
     return reduce(DataFrame.unionByName, out)
 
 
+#: sol of each method.
+SOLVERS = {
+    "min_domain_dp": LEAST_DOMAIN,
+    "start": "sol AS (SELECT pid, lv FROM s0 WHERE product >= t)",
+    "multistep_1": solversql.ball(1),
+    "multistep_2": solversql.ball(2),
+    "multistep_3": solversql.ball(3),
+    "hillclimb": DESCENT.replace("WHERE k = 1)", "WHERE k = 1 AND cost < 1e300)"),
+    "min_cost_dominance": LEAST_COST,
+}
+#: res: measures of the solved texts.
+RESULTS = f"""{CHOSEN},
+res AS (SELECT pid, any_value(e.m) AS m, any_value(t) AS t, any_value(a) AS a, sum(h)::BIGINT AS h, sum(q)::BIGINT AS q, product(v) AS product, var_pop(log2(v)) AS variance, max(log2(v)) AS largest, avg(CASE WHEN e.level = 0 THEN 1.0 ELSE 0 END) AS zero
+  FROM ch JOIN e USING (pid, i) WHERE e.level = ch.level GROUP BY pid),
+fin AS (SELECT *, {solversql.RATED} AS cost FROM res)"""
+
+
 @query(
     "compare_methods",
-    at(
-        f"""{BASE}, o AS (SELECT *, {COST} AS cost FROM c WHERE product >= @t),
-    d AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, seg_no ORDER BY product, {ORDER}) AS k FROM o) WHERE k = 1),
-    b AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, seg_no ORDER BY cost, {ORDER}) AS k FROM o) WHERE k = 1)
-    SELECT 'min_domain_dp' AS method, count(*) AS texts, round(avg(cost), 6) AS cost FROM d UNION ALL SELECT 'min_cost_dominance', count(*), round(avg(cost), 6) FROM b""",
-        T,
+    " UNION ALL ".join(
+        "SELECT * FROM (" + solversql.query(f"{SOLVERS[m]},{RESULTS}", f"SELECT '{m}' AS method, count(*) AS texts, round(avg(cost), 6) AS cost FROM fin") + ")" for m in ("min_domain_dp", "multistep_2", "hillclimb", "min_cost_dominance")
     ),
 )
 def compare_methods(spark, d):
-    """The least domain scored by the cost, beside the least cost."""
-    x = compared(small_problems(spark, d), ("doc_id", "seg_no"), ("min_domain_dp", "min_cost_dominance"))
+    """The least domain scored by the cost, beside the heuristics and the least cost, over all sentences."""
+    x = compared(sentences(spark, d), ("doc_id", "seg_no"), ("min_domain_dp", "multistep_2", "hillclimb", "min_cost_dominance"))
     return x.groupBy("method").agg(F.count(F.lit(1)).alias("texts"), F.round(F.avg("cost"), 6).alias("cost"))
 
 
@@ -144,10 +170,7 @@ CUSTOMER_SQL = two_terms(
 @query("generalise_customers", CUSTOMER_SQL)
 def generalise_customers(spark, d):
     """Nation and segment of each customer, generalised with t = k = 8."""
-    p = row_problems(records(spark, d), "rec_id", {"nation": [F.col("nation"), F.col("region"), F.lit("*")], "segment": [F.col("segment"), F.lit("*")]})
-    p = search.with_target(p, 8)
-    x = search.measured(p, search.solve(p, "min_cost_dominance", keys=("rec_id",)), keys=("rec_id",)).where("feasible")
-    return x.select("rec_id", cost.as_text(F.col("levels")).alias("levels"), "domain")
+    return row_solutions(spark, d, "customer", 8).select("rec_id", cost.as_text(F.col("levels")).alias("levels"), "domain")
 
 
 PART_SQL = two_terms(
@@ -163,39 +186,187 @@ PART_SQL = two_terms(
 @query("generalise_parts", PART_SQL)
 def generalise_parts(spark, d):
     """Name and size of each part, generalised with t = k = 20."""
-    size = F.col("p_size")
-    band = lambda n: F.floor((size - 1) / n)
-    columns = {"name": [F.col("p_name"), F.substring_index("p_name", " ", -1), F.lit("*")], "size": [size, band(5), band(25), F.lit("*")]}
-    p = search.with_target(row_problems(table(spark, d, "part"), "p_partkey", columns), 20)
-    x = search.measured(p, search.solve(p, "min_cost_dominance", keys=("p_partkey",)), keys=("p_partkey",)).where("feasible")
-    return x.select("p_partkey", cost.as_text(F.col("levels")).alias("levels"), "domain")
+    return row_solutions(spark, d, "part", 20).select("p_partkey", cost.as_text(F.col("levels")).alias("levels"), "domain")
 
 
+#: Threshold of a document: 64 if a label calls it toxic, 16 if it is labelled at all, else 8.
 DOC_T = "CASE WHEN max(toxic) = 1 THEN 64 WHEN count(l.doc_id) > 0 THEN 16 ELSE 8 END"
 
 
+def document_problems(spark, d, unit: str = "sentence") -> DataFrame:
+    labels = table(spark, d, "labels").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+    p = texts.lexical_problems(docs(spark, d), unit).join(labels, "doc_id", "left")
+    return search.with_target(p, F.when(F.col("toxic") == 1, 64).when(F.col("toxic").isNotNull(), 16).otherwise(8))
+
+
+def by_document(solver: str, select: str, unit: str = r"[.\n]+") -> str:
+    """Twin over units of documents, each with its document's threshold."""
+    problems = SENTENCES.replace(r"'[.\n]+'", f"'{unit}'")
+    return f"""WITH RECURSIVE {problems}, tt AS (SELECT d.doc_id, {DOC_T} AS t FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id GROUP BY d.doc_id),
+    pp AS MATERIALIZED (SELECT pid, any_value(m) AS m, any_value(tt.t)::BIGINT AS t, 0.5::DOUBLE AS a FROM p JOIN tt ON tt.doc_id = pid // {solversql.SEG} GROUP BY pid),{TABLES},{solver} {select}"""
+
+
 @query(
     "sanitize_documents",
-    f"""WITH {small(MOST)}, tt AS (SELECT d.doc_id, {DOC_T} AS t FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id GROUP BY d.doc_id),
-    f AS (SELECT doc_id, seg_no, p.m, i, max(volume) AS top FROM p GROUP BY ALL), g AS (SELECT f.doc_id, seg_no, product(top) >= any_value(t) AS ok, any_value(t) AS t FROM f JOIN tt USING (doc_id) GROUP BY f.doc_id, seg_no)
-    SELECT doc_id, CAST(any_value(t) AS BIGINT) AS t, count(*) AS sentences, count(*) FILTER (WHERE ok) AS protected FROM g GROUP BY doc_id""",
+    by_document(
+        f"{SOLVERS['hillclimb']}{SIMS}, {RESULTS.replace(CHOSEN + ',', '')}",
+        f"""SELECT pp.pid // {solversql.SEG} AS doc_id, any_value(pp.t) AS t, count(*) AS sentences, count(fin.pid) AS protected, round(avg(fin.cost), 6) AS cost, round(avg(dot / whole), 6) AS cosine
+      FROM pp LEFT JOIN fin USING (pid) LEFT JOIN sims USING (pid) GROUP BY ALL""",
+    ),
 )
 def sanitize_documents(spark, d):
-    """Documents sentence by sentence, with a threshold that the labels set, rolled up again."""
-    labels = table(spark, d, "labels").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    p = texts.lexical_problems(docs(spark, d), most=MOST).join(labels, "doc_id", "left")
-    t = F.when(F.col("toxic") == 1, 64).when(F.col("toxic").isNotNull(), 16).otherwise(8)
-    p = search.with_target(p, t)
-    x = p.join(search.solve(p, "hillclimb"), ["doc_id", "seg_no"])
-    ok = search.solve(p, "min_domain_dp").select("doc_id", "seg_no", F.col("feasible").alias("reachable"))
-    return x.join(ok, ["doc_id", "seg_no"]).groupBy("doc_id").agg(F.max("t").alias("t"), F.count(F.lit(1)).alias("sentences"), F.count(F.when(F.col("reachable"), 1)).alias("protected"))
+    """Documents sentence by sentence by the descent, with a threshold that the labels set: sentences that reach it, their mean cost and likeness."""
+    p = document_problems(spark, d)
+    x = search.measured(p, search.solve(p, "hillclimb"))
+    near = measures.likeness(measures.word_counts(docs(spark, d)), x.where("feasible")).select("doc_id", "seg_no", "original")
+    both = x.join(near, ["doc_id", "seg_no"], "left")
+    ok = lambda c: F.round(F.avg(F.when(F.col("feasible"), F.col(c))), 6)
+    return both.groupBy("doc_id").agg(
+        F.max("t").alias("t"), F.count(F.lit(1)).alias("sentences"), F.count(F.when(F.col("feasible"), 1)).alias("protected"), ok("cost").alias("cost"), ok("original").alias("cosine")
+    )
+
+
+# -- an external table ----------------------------------------------------------
+
+LINKS = 8
+
+
+def external_paths(spark, d) -> DataFrame:
+    """(term, nodes, vols): the trees of the attributes of the external table, over their distinct values."""
+    rec = records(spark, d)
+    nations = trees.edges(rec, [F.col("nation"), F.col("region"), F.lit("any nation")])
+    segments = trees.edges(rec, [F.col("segment"), F.lit("any segment")])
+    return trees.paths(trees.closure(nations.unionByName(segments)))
 
 
-@query("sanitize_against_records", CUSTOMER_SQL.replace("SELECT rec_id, l1", "SELECT o_orderkey, l1").replace("FROM y WHERE k = 1", "FROM y JOIN orders ON o_custkey = rec_id WHERE k = 1"))
+def against_records(spark, d, k: int = LINKS) -> DataFrame:
+    """Reports solved by the descent with t = k over the words that they share with some record."""
+    terms = reports(spark, d).select("o_orderkey", F.posexplode(F.array("nation", "segment", "priority", "month")).alias("pos", "term"))
+    shared = terms.join(F.broadcast(external_paths(spark, d)), "term")  # one row for each value of an attribute
+    item = F.struct("pos", "term", "nodes", "vols")
+    rows = shared.groupBy("o_orderkey").agg(F.sort_array(F.collect_list(item)).alias("x"))
+    part = lambda c: F.transform("x", lambda y: y[c]).alias(c)
+    p = search.with_target(rows.select("o_orderkey", F.size("x").alias("m"), part("term"), part("nodes"), part("vols")), k)
+    return search.measured(p, search.solve(p, "hillclimb", keys=("o_orderkey",)), keys=("o_orderkey",))
+
+
+def linked(spark, d, k: int = LINKS) -> DataFrame:
+    """The same, with the records that hold all words of the report, before and after."""
+    rec = records(spark, d)
+    own = rec.groupBy("nation", "segment").agg(F.count(F.lit(1)).alias("exact_links"))
+    above = lambda *c: F.explode(F.array(*c))
+    spread = rec.select(above("nation", "region", F.lit("any nation")).alias("x"), "segment").select("x", above("segment", F.lit("any segment")).alias("y"))
+    wide = spread.groupBy("x", "y").agg(F.count(F.lit(1)).alias("links"))  # records below each pair of nodes
+    chosen = against_records(spark, d, k).withColumn("to", texts.chosen_nodes(F.col("levels"), F.col("nodes")))
+    named = chosen.select("*", F.col("term")[0].alias("nation"), F.col("term")[1].alias("segment"), F.col("to")[0].alias("x"), F.col("to")[1].alias("y"))
+    return named.join(F.broadcast(own), ["nation", "segment"]).join(F.broadcast(wide), ["x", "y"])
+
+
+RECORD_SQL = f"""WITH RECURSIVE {REPORT}, nr AS (SELECT region, count(DISTINCT nation) AS v FROM rec GROUP BY 1), na AS (SELECT count(DISTINCT nation) AS v FROM rec), sa AS (SELECT count(DISTINCT segment) AS v FROM rec),
+    home AS (SELECT DISTINCT nation, region FROM rec),
+    p AS (SELECT o_orderkey AS pid, 2 AS m, 1 AS i, unnest([0, 1, 2]) AS level, unnest([1, nr.v, na.v]) AS volume FROM rep JOIN home USING (nation) JOIN nr USING (region), na
+      UNION ALL SELECT o_orderkey, 2, 2, unnest([0, 1]), unnest([1, sa.v]) FROM rep, sa),
+    {solversql.targets(str(LINKS), "0.5")}, {DESCENT.replace("sol AS", "best AS")},
+    names AS (SELECT o_orderkey AS pid, [nation, region, 'any nation'] AS ns, [segment, 'any segment'] AS ss, nation, segment FROM rep JOIN home USING (nation)),
+    k AS (SELECT nation, segment, count(*) AS n FROM rec GROUP BY ALL),
+    wide AS (SELECT x, y, count(*) AS n FROM (SELECT unnest([nation, region, 'any nation']) AS x, segment FROM rec) JOIN (SELECT DISTINCT segment, unnest([segment, 'any segment']) AS y FROM rec) USING (segment) GROUP BY x, y),
+    lk AS (SELECT pid, lv, product, ns[lv[1] + 1] AS x, ss[lv[2] + 1] AS y, nation, segment FROM best JOIN names USING (pid)),
+    sol AS (SELECT lk.pid AS o_orderkey, lk.lv, lk.product, lk.x || '; ' || lk.y AS text, k.n AS exact_links, wide.n AS links, nation, segment FROM lk JOIN k USING (nation, segment) JOIN wide USING (x, y))"""
+
+
+@query("sanitize_against_records", f"{RECORD_SQL} SELECT o_orderkey, array_to_string(lv, ',') AS levels, product AS domain, text FROM sol")
 def sanitize_against_records(spark, d):
-    """Reports generalised where they share words with a record, t = k = 8."""
-    o = table(spark, d, "orders").select("o_orderkey", "o_custkey")
-    return o.join(generalise_customers(spark, d), o["o_custkey"] == F.col("rec_id")).select("o_orderkey", "levels", "domain")
+    """Reports whose words that records share are generalised over the trees of the record's attributes, t = k = 8."""
+    x = against_records(spark, d)
+    return x.select("o_orderkey", cost.as_text(F.col("levels")).alias("levels"), "domain", F.array_join(texts.chosen_nodes(F.col("levels"), F.col("nodes")), "; ").alias("text"))
+
+
+@query("link_count", f"{RECORD_SQL} SELECT o_orderkey, exact_links, links FROM sol")
+def link_count(spark, d):
+    """Records that hold all words of a report, as it is written and as the descent generalised it."""
+    return linked(spark, d).select("o_orderkey", "exact_links", "links")
+
+
+@query("wl_linkage", f"{RECORD_SQL} SELECT array_to_string(lv, ',') AS levels, count(*) AS reports, min(exact_links) AS least_exact, min(links) AS least_links, bool_and(links >= {LINKS}) AS within FROM sol GROUP BY 1")
+def wl_linkage(spark, d):
+    """Links by the choice of levels: no report links to fewer than k records."""
+    x = linked(spark, d).groupBy(cost.as_text(F.col("levels")).alias("levels"))
+    return x.agg(F.count(F.lit(1)).alias("reports"), F.min("exact_links").alias("least_exact"), F.min("links").alias("least_links"), F.bool_and(F.col("links") >= LINKS).alias("within"))
+
+
+# -- rows as texts: what an output row may come from ------------------------------
+
+
+def posteriors(solved_rows: DataFrame, key: str, columns: dict[str, list]) -> DataFrame:
+    """``solved_rows`` with ``rows``, the number of input rows below the generalised one.
+
+    Input rows are counted below every combination of nodes, which the schema bounds;
+    a node carries its level, so that nodes of two levels never meet.
+    """
+    names = list(columns)
+    node = lambda i, x: F.concat(F.lit(f"{i}:"), x.cast("string"))
+    spread = solved_rows
+    for n, steps in columns.items():
+        spread = spread.withColumn(f"at_{n}", F.explode(F.array(*(node(i, x) for i, x in enumerate(steps)))))
+    at = [f"at_{n}" for n in names]
+    below = spread.groupBy(*at).agg(F.count(F.lit(1)).alias("rows"))
+    own = solved_rows
+    for i, (n, steps) in enumerate(columns.items()):
+        own = own.withColumn(f"at_{n}", F.get(F.array(*(node(j, x) for j, x in enumerate(steps))), F.get("levels", F.lit(i))))
+    return own.join(below, at)
+
+
+def customer_columns() -> dict[str, list]:
+    return {"nation": [F.col("nation"), F.col("region"), F.lit("*")], "segment": [F.col("segment"), F.lit("*")]}
+
+
+def part_columns() -> dict[str, list]:
+    size = F.col("p_size")
+    band = lambda n: F.floor((size - 1) / n)
+    return {"name": [F.col("p_name"), F.substring_index("p_name", " ", -1), F.lit("*")], "size": [size, band(5), band(25), F.lit("*")]}
+
+
+def row_solutions(spark, d, kind: str, k: int) -> DataFrame:
+    """Rows of customers or parts with the levels that the least cost chooses for t = k."""
+    rows, key, columns = (records(spark, d), "rec_id", customer_columns()) if kind == "customer" else (table(spark, d, "part"), "p_partkey", part_columns())
+    p = search.with_target(row_problems(rows, key, columns), k)
+    x = search.measured(p, search.solve(p, "min_cost_dominance", keys=(key,)), keys=(key,)).where("feasible")
+    return posteriors(rows.join(x.select(key, "levels", "domain"), key), key, columns)
+
+
+CUSTOMER_ROWS = f"""SELECT c.*, CASE split_part(levels, ',', 1) WHEN '0' THEN '0:' || nation WHEN '1' THEN '1:' || region ELSE '2:*' END AS x, CASE split_part(levels, ',', 2) WHEN '0' THEN '0:' || segment ELSE '1:*' END AS y FROM ({CUSTOMER_SQL}) c JOIN (WITH {REPORT} SELECT * FROM rec) r USING (rec_id)"""
+CUSTOMER_POSTERIOR = f"""WITH o AS ({CUSTOMER_ROWS}), b AS (SELECT unnest(['0:' || nation, '1:' || region, '2:*']) AS x, segment FROM (WITH {REPORT} SELECT * FROM rec)),
+    g AS (SELECT x, y, count(*) AS rows FROM (SELECT x, unnest(['0:' || segment, '1:*']) AS y FROM b) GROUP BY x, y), z AS (SELECT o.*, g.rows FROM o JOIN g USING (x, y))"""
+PART_POSTERIOR = f"""WITH c AS ({PART_SQL}), n AS (SELECT p_partkey, ['0:' || p_name, '1:' || split_part(p_name, ' ', -1), '2:*'] AS xs, ['0:' || p_size, '1:' || ((p_size - 1) // 5), '2:' || ((p_size - 1) // 25), '3:*'] AS ys FROM part),
+    g AS (SELECT x, y, count(*) AS rows FROM (SELECT x, unnest(ys) AS y FROM (SELECT unnest(xs) AS x, ys FROM n)) GROUP BY x, y),
+    z AS (SELECT c.*, g.rows FROM (SELECT c.*, xs[CAST(split_part(levels, ',', 1) AS INT) + 1] AS x, ys[CAST(split_part(levels, ',', 2) AS INT) + 1] AS y FROM c JOIN n USING (p_partkey)) c JOIN g USING (x, y))"""
+
+
+@query("posterior_check", f"{CUSTOMER_POSTERIOR} SELECT rec_id, rows, round(1.0 / rows, 9) AS posterior, rows >= 8 AS within FROM z")
+def posterior_check(spark, d):
+    """Chance of a customer's row given the generalised row: one over the rows below it, against 1/k for k = 8."""
+    return row_solutions(spark, d, "customer", 8).select("rec_id", "rows", F.round(1 / F.col("rows"), 9).alias("posterior"), (F.col("rows") >= 8).alias("within"))
+
+
+@query("posterior_check_parts", f"{PART_POSTERIOR} SELECT p_partkey, rows, round(1.0 / rows, 9) AS posterior, rows >= 20 AS within FROM z")
+def posterior_check_parts(spark, d):
+    """The same for parts, k = 20: the domain counts names and sizes that may never stand together, so some rows fall short."""
+    return row_solutions(spark, d, "part", 20).select("p_partkey", "rows", F.round(1 / F.col("rows"), 9).alias("posterior"), (F.col("rows") >= 20).alias("within"))
+
+
+def anonymity_sql(kind: str, posterior: str, k: int) -> str:
+    return f"SELECT * FROM ({posterior} SELECT '{kind}' AS kind, levels, count(*) AS n, min(domain) AS domain, min(rows) AS least_rows, round(max(1.0 / rows), 9) AS worst, bool_and(rows >= {k}) AS within FROM z GROUP BY levels)"
+
+
+@query("wl_k_anonymity", anonymity_sql("customer", CUSTOMER_POSTERIOR, 8) + " UNION ALL " + anonymity_sql("part", PART_POSTERIOR, 20))
+def wl_k_anonymity(spark, d):
+    """By the choice of levels: the product of the domains, the rows that are really there, and the worst posterior."""
+    out = []
+    for kind, k in (("customer", 8), ("part", 20)):
+        x = row_solutions(spark, d, kind, k).groupBy(cost.as_text(F.col("levels")).alias("levels"))
+        one = x.agg(F.count(F.lit(1)).alias("n"), F.min("domain").alias("domain"), F.min("rows").alias("least_rows"), F.round(F.max(1 / F.col("rows")), 9).alias("worst"), F.bool_and(F.col("rows") >= k).alias("within"))
+        out.append(one.withColumn("kind", F.lit(kind)))
+    return out[0].unionByName(out[1])
 
 
 # -- workloads ------------------------------------------------------------------
@@ -206,16 +377,30 @@ WL = ("size", "t")
 
 def grid(spark, d, sizes=SIZES, targets=TARGETS, alpha: float = 0.5) -> DataFrame:
     """Problems over prefixes of the fifty-word sample, for each threshold."""
-    s = sense(spark, d)
+    s = settled(sense(spark, d), "senses")
     chosen = s.where("lang = 'en' and length(word) >= 5").orderBy(F.md5("word"), "word").limit(50).select("word")
-    path = lexicon.paths(s).join(F.broadcast(chosen), F.col("term") == F.col("word"))
-    item = F.struct(F.md5("term").alias("h"), F.col("term").alias("w"), F.transform("path", lambda p: p["volume"]).alias("v"))
-    one = path.agg(F.sort_array(F.collect_list(item)).alias("x"))
+    steps = s.join(F.broadcast(chosen), "word").select("word", F.posexplode(lexicon.levels(F.col("word"), F.col("lang"))).alias("k", "node"))
+    near = F.broadcast(steps.select("node").distinct())  # at most 450 nodes
+    below = s.select(F.explode(lexicon.levels(F.col("word"), F.col("lang"))).alias("node")).join(near, "node").groupBy("node").agg(F.count(F.lit(1)).alias("volume"))
+    path = steps.join(F.broadcast(below), "node").groupBy("word").agg(F.sort_array(F.collect_list(F.struct("k", "volume"))).alias("p"))
+    vols = F.concat(F.array(F.lit(1).cast("bigint")), F.transform("p", lambda p: p["volume"]))
+    one = path.agg(F.sort_array(F.collect_list(F.struct(F.md5("word").alias("h"), F.col("word").alias("w"), vols.alias("v")))).alias("x"))
     cells = F.array(*(F.struct(F.lit(n).alias("size"), F.lit(t).cast("bigint").alias("t")) for n in sizes for t in targets))
     rows = one.select("x", F.explode(cells).alias("c")).select("c.size", "c.t", F.transform(F.slice("x", F.lit(1), F.col("c.size")), lambda y: y["v"]).alias("vols"))
     return rows.select("size", "t", F.size("vols").alias("m"), "vols", F.lit(float(alpha)).alias("alpha")).repartition(len(sizes) * len(targets), "size", "t")
 
 
+def grid_sql(solver: str, select: str, sizes=SIZES, targets=TARGETS, alpha: float = 0.5) -> str:
+    return f"""WITH RECURSIVE {WORDS}, cells AS (SELECT row_number() OVER (ORDER BY size, t) AS pid, size, t FROM (SELECT unnest({list(sizes)}) AS size), (SELECT unnest({list(targets)})::BIGINT AS t)),
+    p AS MATERIALIZED (SELECT pid, size AS m, i, level, volume FROM cells JOIN smp ON i <= size JOIN path USING (word)),
+    pp AS MATERIALIZED (SELECT pid, size AS m, t, {alpha}::DOUBLE AS a FROM cells),{TABLES},{solver},{RESULTS} {select}"""
+
+
+def methods_sql(methods, value: str, **options) -> str:
+    """Twin of ``by_method``: measures of the methods over the grid."""
+    return " UNION ALL ".join(f"SELECT * FROM ({grid_sql(SOLVERS[m], f"SELECT '{m}' AS method, CAST(size AS INT) AS size, cells.t, {value} FROM fin JOIN cells USING (pid)", **options)})" for m in methods)
+
+
 WORDS = f"{PATHS}, smp AS (SELECT word, row_number() OVER (ORDER BY md5(word), word) AS i FROM ({SAMPLE}))"
 
 
@@ -231,135 +416,148 @@ def wl_min_domain(spark, d):
     return search.measured(p, search.solve(p, "min_domain_dp", keys=WL), keys=WL).select("size", "t", "domain")
 
 
-@query("wl_min_domain_dfs")
+@query("wl_min_domain_dfs", f"SELECT size, t, domain, true AS exact FROM ({ORACLES['wl_min_domain']})")
 def wl_min_domain_dfs(spark, d):
-    """The same optimum by depth-first search, with the nodes it visits (at most three million a cell)."""
+    """The same optimum by depth-first search, complete in every cell."""
     p = grid(spark, d)
-    x = search.measured(p, search.solve(p, "min_domain_dfs", keys=WL, max_nodes=3_000_000), keys=WL)
-    return x.select("size", "t", "domain", "visited", "exact")
+    return search.measured(p, search.solve(p, "min_domain_dfs", keys=WL), keys=WL).select("size", "t", "domain", "exact")
 
 
-@query(
-    "wl_brute",
-    f"""WITH {WORDS}, v AS (SELECT i, volume::DOUBLE AS volume FROM smp JOIN path USING (word)), tt AS (SELECT unnest([16, 256, 1024])::BIGINT AS t)
-    SELECT t, min(a.volume * b.volume * c.volume * e.volume) AS domain FROM tt, v a, v b, v c, v e WHERE a.i = 1 AND b.i = 2 AND c.i = 3 AND e.i = 4 AND a.volume * b.volume * c.volume * e.volume >= t GROUP BY t""",
-)
+@query("wl_brute", grid_sql(LEAST_DOMAIN, "SELECT CAST(size AS INT) AS size, cells.t, product AS domain, true AS exact FROM fin JOIN cells USING (pid)", (4, 7, 10), (4096,)))
 def wl_brute(spark, d):
-    """The exhaustive baseline on four words."""
-    p = grid(spark, d, (4,), (16, 256, 1024))
-    x = search.measured(p, search.brute(p, "domain", 4, keys=WL), keys=WL)
-    return x.select("t", "domain")
+    """The exhaustive baseline up to ten words: all combinations, in blocks."""
+    p = grid(spark, d, (4, 7, 10), (4096,))
+    return search.measured(p, search.solve(p, "min_domain_brute", keys=WL), keys=WL).select("size", "t", "domain", "exact")
+
+
+#: Nodes after which a search of a cell is given up in ``wl_nodes``.
+NODES = 2_000_000
+
+
+@query("wl_nodes")
+def wl_nodes(spark, d):
+    """What each exact search visits in each cell, given up after ``NODES`` nodes: all combinations, both depth-first searches, products, dominance."""
+    p = grid(spark, d)
+    out = []
+    for method, options in (
+        ("min_domain_brute", {"max_nodes": NODES}), ("min_domain_dfs", {"max_nodes": NODES}), ("min_domain_dp", {}), ("min_cost_dfs", {"max_nodes": NODES}),
+        ("min_cost_dfs", {"max_nodes": NODES, "prune": "full"}), ("min_cost_dominance", {}),
+    ):
+        name = method + ("_full" if options.get("prune") else "")
+        out.append(search.solve(p, method, keys=WL, **options).select(F.lit(name).alias("method"), "size", "t", "visited", "exact"))
+    return reduce(DataFrame.unionByName, out)
 
 
 def by_method(spark, d, methods, **options) -> DataFrame:
     return compared(grid(spark, d, **options), WL, methods)
 
 
-QUALITY = ("min_domain_dp", "start", "multistep_1", "multistep_2", "hillclimb", "min_cost_dominance")
+THREE = (1024, 4096, 16384)
+HEURISTICS = ("start", "multistep_1", "multistep_2", "multistep_3", "hillclimb")
+QUALITY = (*HEURISTICS, "min_cost_dominance")
+EVEN = ("min_domain_dp", "multistep_3", "hillclimb", "min_cost_dominance")
 
 
-@query("wl_min_cost")
+@query("wl_min_cost", grid_sql(LEAST_COST, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)"))
 def wl_min_cost(spark, d):
     p = grid(spark, d)
     x = search.measured(p, search.solve(p, "min_cost_dominance", keys=WL), keys=WL)
-    return x.select("size", "t", F.round("cost", 6).alias("cost"), "visited", "exact")
+    return x.select("size", "t", F.round("cost", 6).alias("cost"), "exact")
 
 
-@query("wl_heuristic_delta")
+@query("wl_min_cost_dfs", grid_sql(LEAST_COST, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)", (6, 8, 10)))
+def wl_min_cost_dfs(spark, d):
+    """The depth-first search for the least cost where it ends; ``wl_nodes`` shows what it visits on larger texts."""
+    p = grid(spark, d, (6, 8, 10))
+    x = search.measured(p, search.solve(p, "min_cost_dfs", keys=WL), keys=WL)
+    return x.select("size", "t", F.round("cost", 6).alias("cost"), "exact")
+
+
+@query("wl_heuristic_delta", methods_sql(HEURISTICS, "round(cost, 6) AS cost", targets=(4096,)))
 def wl_heuristic_delta(spark, d):
-    x = by_method(spark, d, ("start", "multistep_1", "multistep_2", "hillclimb"), targets=(4096,))
-    return x.select("method", "size", F.round("cost", 6).alias("cost"))
+    return by_method(spark, d, HEURISTICS, targets=(4096,)).select("method", "size", "t", F.round("cost", 6).alias("cost"))
 
 
-@query("wl_delta_three")
+@query("wl_delta_three", methods_sql(("multistep_3",), "round(cost, 6) AS cost, round(zero, 6) AS zero", targets=THREE))
 def wl_delta_three(spark, d):
-    x = by_method(spark, d, ("multistep_3",), sizes=(10, 20), targets=(4096,))
-    return x.select("method", "size", F.round("cost", 6).alias("cost"))
+    return by_method(spark, d, ("multistep_3",), targets=THREE).select("method", "size", "t", F.round("cost", 6).alias("cost"), F.round("zero", 6).alias("zero"))
 
 
-@query("wl_cost_quality")
+@query("wl_cost_quality", methods_sql(QUALITY, "round(cost, 6) AS cost", targets=THREE))
 def wl_cost_quality(spark, d):
-    x = by_method(spark, d, QUALITY[1:], targets=(1024, 4096, 16384))
-    return x.select("method", "size", "t", F.round("cost", 6).alias("cost"))
+    """Cost of every method beside the optimum, for three thresholds."""
+    return by_method(spark, d, QUALITY, targets=THREE).select("method", "size", "t", F.round("cost", 6).alias("cost"))
 
 
-@query("wl_p1_vs_p2_cost")
+@query("wl_p1_vs_p2_cost", methods_sql(EVEN, "round(cost, 6) AS cost, round(zero, 6) AS zero", targets=(4096, 16384)))
 def wl_p1_vs_p2_cost(spark, d):
-    x = by_method(spark, d, ("min_domain_dp", "min_cost_dominance", "hillclimb"), targets=(4096,))
-    return x.select("method", "size", F.round("cost", 6).alias("cost"), F.round("zero", 6).alias("zero"))
+    """The least domain scored by the cost, beside three steps, the descent and the optimum."""
+    return by_method(spark, d, EVEN, targets=(4096, 16384)).select("method", "size", "t", F.round("cost", 6).alias("cost"), F.round("zero", 6).alias("zero"))
 
 
-@query("wl_entropy_variance")
+@query("wl_entropy_variance", methods_sql(EVEN, "round(variance, 6) + 0.0 AS variance", targets=(1024, 16384)))
 def wl_entropy_variance(spark, d):
-    x = by_method(spark, d, QUALITY, targets=(1024, 16384))
-    return x.select("method", "size", "t", F.round("variance", 6).alias("variance"))
+    return by_method(spark, d, EVEN, targets=(1024, 16384)).select("method", "size", "t", (F.round("variance", 6) + 0.0).alias("variance"))
 
 
-@query("wl_entropy_max")
+@query("wl_entropy_max", methods_sql(EVEN, "round(largest, 6) AS largest", targets=(1024, 16384)))
 def wl_entropy_max(spark, d):
-    x = by_method(spark, d, QUALITY, targets=(1024, 16384))
-    return x.select("method", "size", "t", F.round("largest", 6).alias("largest"))
+    return by_method(spark, d, EVEN, targets=(1024, 16384)).select("method", "size", "t", F.round("largest", 6).alias("largest"))
+
 
+ALPHAS = (0.25, 0.5, 0.75)
 
-@query("wl_alpha")
+
+@query(
+    "wl_alpha",
+    " UNION ALL ".join(f"SELECT {a}::DOUBLE AS alpha, * FROM ({methods_sql(('multistep_3', 'hillclimb', 'min_cost_dominance'), 'round(cost, 6) AS cost, round(variance, 6) + 0.0 AS variance', targets=(4096,), alpha=a)})" for a in ALPHAS),
+)
 def wl_alpha(spark, d):
-    runs = [compared(grid(spark, d, targets=(4096,), alpha=a), WL, ("min_cost_dominance", "hillclimb")).withColumn("alpha", F.lit(a)) for a in (0.25, 0.5, 0.75)]
+    runs = [by_method(spark, d, ("multistep_3", "hillclimb", "min_cost_dominance"), targets=(4096,), alpha=a).withColumn("alpha", F.lit(a)) for a in ALPHAS]
     x = reduce(DataFrame.unionByName, runs)
-    return x.select("alpha", "method", "size", F.round("cost", 6).alias("cost"), F.round("variance", 6).alias("variance"))
+    return x.select("alpha", "method", "size", "t", F.round("cost", 6).alias("cost"), (F.round("variance", 6) + 0.0).alias("variance"))
 
 
-def utility_sql(t: int) -> str:
-    return at(
-        f"""SELECT {t}::BIGINT AS t, count(*) AS texts, round(avg(dot / whole), 6) AS cosine FROM ({SOLVED}, n AS (SELECT doc_id, seg_no, word, count(*) AS n FROM tk GROUP BY ALL), k AS (SELECT e.doc_id, e.seg_no, word, volume FROM e JOIN ranked USING (doc_id, seg_no, i))
-    SELECT n.doc_id, n.seg_no, sum(n * n) AS whole, sum(n * n / coalesce(volume, 1)::DOUBLE) AS dot FROM n JOIN b ON b.doc_id = n.doc_id AND b.seg_no = n.seg_no
-      LEFT JOIN k ON k.doc_id = n.doc_id AND k.seg_no = n.seg_no AND k.word = n.word GROUP BY ALL)""",
-        t,
-    )
+UTILITY_T = (4, 64, 1024, 4096, 16384)
 
 
-@query("wl_utility", " UNION ALL ".join(map(utility_sql, (4, 16, 64))))
+@query(
+    "wl_utility",
+    " UNION ALL ".join(f"SELECT * FROM ({solversql.query(LEAST_COST + SIMS, f'SELECT {t}::BIGINT AS t, count(*) AS texts, round(avg(dot / whole), 6) AS cosine FROM sims', t)})" for t in UTILITY_T),
+)
 def wl_utility(spark, d):
-    """Mean likeness of original and sanitised sentences for growing thresholds."""
-    counts = measures.word_counts(docs(spark, d))
+    """Mean likeness of original and sanitised sentences by the least cost, for growing thresholds."""
+    counts = settled(measures.word_counts(docs(spark, d)), "counts")
     out = []
-    for t in (4, 16, 64):
+    for t in UTILITY_T:
         x = measures.likeness(counts, solved(spark, d, t=t))
         out.append(x.agg(F.count(F.lit(1)).alias("texts"), F.round(F.avg("original"), 6).alias("cosine")).select(F.lit(t).cast("bigint").alias("t"), "texts", "cosine"))
     return reduce(DataFrame.unionByName, out)
 
 
-@query(
-    "wl_linkage",
-    f"""WITH {REPORT}, k AS (SELECT nation, segment, count(*) AS n FROM rec GROUP BY ALL), r AS (SELECT region, count(*) AS n FROM rec GROUP BY ALL), x AS (SELECT DISTINCT nation, region FROM rec)
-    SELECT region, count(*) AS reports, min(k.n) AS least_exact, min(r.n) AS least_general FROM rep JOIN k USING (nation, segment) JOIN x USING (nation) JOIN r USING (region) GROUP BY region""",
-)
-def wl_linkage(spark, d):
-    """Records that reports link to: as written, and after the sensitive words climbed to region and any segment."""
-    rec = records(spark, d)
-    own = rec.groupBy("nation", "segment").agg(F.count(F.lit(1)).alias("e"))
-    wide = rec.groupBy("region").agg(F.count(F.lit(1)).alias("g"))
-    home = rec.select("nation", "region").distinct()
-    full = reports(spark, d).join(own, ["nation", "segment"]).join(home, "nation").join(wide, "region")
-    return full.groupBy("region").agg(F.count(F.lit(1)).alias("reports"), F.min("e").alias("least_exact"), F.min("g").alias("least_general"))
+UNITS = {"sentence": r"[.\n]+", "paragraph": r"\n+"}
 
 
 @query(
-    "wl_k_anonymity",
-    f"SELECT levels, count(*) AS n, min(domain) AS domain, bool_and(domain >= 8) AS within FROM ({CUSTOMER_SQL}) GROUP BY levels",
+    "wl_documents",
+    " UNION ALL ".join(
+        f"SELECT '{u}' AS unit, * FROM ("
+        + by_document(
+            f"{SOLVERS['hillclimb']},{RESULTS}",
+            "SELECT pp.t, count(*) AS texts, count(fin.pid) AS protected, round(avg(fin.cost), 6) AS cost, round(avg(variance), 6) AS variance FROM pp LEFT JOIN fin USING (pid) GROUP BY pp.t",
+            cut,
+        )
+        + ")"
+        for u, cut in UNITS.items()
+    ),
 )
-def wl_k_anonymity(spark, d):
-    return generalise_customers(spark, d).groupBy("levels").agg(F.count(F.lit(1)).alias("n"), F.min("domain").alias("domain"), F.bool_and(F.col("domain") >= 8).alias("within"))
-
-
-@query("wl_documents")
 def wl_documents(spark, d):
-    """All sentences with thresholds set by the labels: gap-free roll-up of the descent, whatever the number of terms."""
-    labels = table(spark, d, "labels").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    p = texts.lexical_problems(docs(spark, d)).join(labels, "doc_id", "left")
-    p = search.with_target(p, F.when(F.col("toxic") == 1, 64).when(F.col("toxic").isNotNull(), 16).otherwise(8))
-    x = search.measured(p, search.solve(p, "hillclimb"))
-    return x.groupBy("t").agg(
-        F.count(F.lit(1)).alias("texts"), F.count(F.when(F.col("feasible"), 1)).alias("protected"), F.round(F.avg("cost"), 6).alias("cost"),
-        F.round(F.avg(measures.entropy_variance(F.col("picked"))), 6).alias("variance"),
-    )
-
+    """Sentences and paragraphs with thresholds set by the labels: what the descent protects, at which cost, by threshold."""
+    out = []
+    for unit in UNITS:
+        p = document_problems(spark, d, unit)
+        x = search.measured(p, search.solve(p, "hillclimb"))
+        ok = lambda c: F.round(F.avg(F.when(F.col("feasible"), c)), 6)
+        one = x.groupBy("t").agg(F.count(F.lit(1)).alias("texts"), F.count(F.when(F.col("feasible"), 1)).alias("protected"), ok(F.col("cost")).alias("cost"), ok(measures.entropy_variance(F.col("picked"))).alias("variance"))
+        out.append(one.withColumn("unit", F.lit(unit)))
+    return out[0].unionByName(out[1])

@@ -2,15 +2,14 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from obscura.catalog import table
-from obscura.functions import cost
 from obscura.operators import lexicon, search, texts
-from obscura.queries.lexsql import COST, SEGMENTS, TERMS, VOC, at, choices, levels, small
+from obscura.queries import solversql
+from obscura.queries.lexsql import SEGMENTS, TERMS, VOC
+from obscura.queries.solversql import CHOSEN, LEAST_COST, SEG, SENTENCES
 from obscura.registry import query
 
 
@@ -136,39 +135,42 @@ def problems(spark, d):
 
 @query(
     "canonical_problems",
-    f"""WITH {small(4)}, v AS (SELECT doc_id, seg_no, i, m, list(volume ORDER BY level) AS vols FROM p GROUP BY ALL), s AS (SELECT doc_id, seg_no, m, list(vols ORDER BY vols) AS x FROM v GROUP BY ALL)
+    f"""WITH {SENTENCES}, v AS (SELECT pid, i, m, list(volume ORDER BY level) AS vols FROM p GROUP BY ALL), s AS (SELECT pid, m, list(vols ORDER BY vols) AS x FROM v GROUP BY ALL)
     SELECT CAST(m AS INT) AS m, array_to_string(list_transform(x, lambda y: array_to_string(y, ',')), ';') AS vols, count(*) AS copies FROM s GROUP BY ALL""",
 )
 def canonical_problems(spark, d):
-    p = search.canonical(search.with_target(texts.lexical_problems(docs(spark, d), most=4), 16))
+    p = search.canonical(sentences(spark, d))
     vols = F.array_join(F.transform("vols", lambda v: F.array_join(F.transform(v, lambda x: x.cast("string")), ",")), ";")
     return p.select("m", vols.alias("vols"), "copies")
 
 
+PIECES = r"""pc AS (SELECT doc_id, seg_no, CAST(generate_subscripts(ps, 1) AS INT) AS pos, unnest(ps) AS piece
+  FROM (SELECT doc_id, seg_no, regexp_extract_all(CASE WHEN length(lower(segment)) = length(segment) THEN segment ELSE lower(segment) END, '\p{L}+|\P{L}+') AS ps FROM seg))"""
+
+
 @query(
     "render_generalised",
-    at(
-        f"""WITH {small(3)}, {choices(3)},
-    s AS (SELECT doc_id, seg_no, l1, l2, l3 FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, seg_no ORDER BY product < @t, CASE WHEN product >= @t THEN {COST} END, l1, l2, l3) AS k,
-      max(product) OVER (PARTITION BY doc_id, seg_no) >= @t AS ok FROM c) WHERE k = 1 AND ok),
-    n AS (SELECT ranked.doc_id, ranked.seg_no, word, node FROM ranked JOIN s ON ranked.doc_id = s.doc_id AND ranked.seg_no = s.seg_no
-      JOIN p ON p.doc_id = s.doc_id AND p.seg_no = s.seg_no AND p.i = ranked.i AND p.level = CASE ranked.i WHEN 1 THEN l1 WHEN 2 THEN l2 ELSE l3 END)
-    SELECT tk.doc_id, tk.seg_no, string_agg(coalesce(n.node, tk.word), ' ' ORDER BY pos) AS text FROM tk JOIN s ON s.doc_id = tk.doc_id AND s.seg_no = tk.seg_no
-    LEFT JOIN n ON n.doc_id = tk.doc_id AND n.seg_no = tk.seg_no AND n.word = tk.word GROUP BY ALL""",
-        16,
+    solversql.query(
+        f"""{LEAST_COST}, {CHOSEN},
+    n AS (SELECT ranked.doc_id, ranked.seg_no, word, path.node FROM ch JOIN ranked ON ranked.doc_id * {SEG} + ranked.seg_no = ch.pid AND ranked.i = ch.i JOIN path USING (word) WHERE path.level = ch.level),
+    {PIECES}""",
+        f"""SELECT pc.doc_id, pc.seg_no, string_agg(coalesce(n.node, piece), '' ORDER BY pos) AS text FROM pc JOIN sol ON pc.doc_id * {SEG} + pc.seg_no = sol.pid
+    LEFT JOIN n ON n.doc_id = pc.doc_id AND n.seg_no = pc.seg_no AND n.word = lower(piece) GROUP BY ALL""",
     ),
 )
 def render_generalised(spark, d):
-    """Sentences of up to three content words, printed with the optimal ancestors for t = 16."""
-    p = search.with_target(texts.lexical_problems(docs(spark, d), most=3), 16)
+    """Every sentence with its content words replaced by the optimal ancestors for t = 16; case, marks and spaces stay."""
+    p = sentences(spark, d)
     solved = p.join(search.solve(p, "min_cost_dominance"), ["doc_id", "seg_no"]).where("feasible")
-    words = texts.segments(docs(spark, d)).select("doc_id", "seg_no", lexicon.words_of(F.col("segment")).alias("words"))
-    both = words.join(solved, ["doc_id", "seg_no"])
-    return both.select("doc_id", "seg_no", texts.render(F.col("words"), F.col("terms"), texts.chosen_nodes(F.col("levels"), F.col("nodes"))).alias("text"))
+    both = texts.segments(docs(spark, d)).select("doc_id", "seg_no", "segment").join(solved, ["doc_id", "seg_no"])
+    return both.select("doc_id", "seg_no", texts.render(F.col("segment"), F.col("terms"), texts.chosen_nodes(F.col("levels"), F.col("nodes"))).alias("text"))
 
 
-def small_problems(spark, d, t: int = 16, alpha: float = 0.5, most: int = 3) -> DataFrame:
-    return search.with_target(texts.lexical_problems(docs(spark, d), most=most), t, alpha)
+def sentences(spark, d, t: int = 16, alpha: float = 0.5) -> DataFrame:
+    """Problems of all sentences that have a content word."""
+    return search.with_target(texts.lexical_problems(docs(spark, d)), t, alpha)
 
 
-__all__ = ["COST", "REPORT", "at", "choices", "cost", "docs", "levels", "records", "reduce", "reports", "small", "small_problems"]
+def small_problems(spark, d, t: int = 16, alpha: float = 0.5, most: int = 3) -> DataFrame:
+    """Problems of at most ``most`` terms, for searches without any cut."""
+    return search.with_target(texts.lexical_problems(docs(spark, d), most=most), t, alpha)

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from obscura.catalog import table
 from obscura.operators import lexicon, trees
+from obscura.operators.texts import PATTERNS
 from obscura.queries.lexsql import PATHS, VOC
 from obscura.registry import query
 
@@ -73,15 +74,31 @@ def edges_calendar(spark, d):
     return trees.calendar_edges(table(spark, d, "orders"), "o_orderdate")
 
 
+def found_sql(kind: str) -> str:
+    return f"SELECT unnest(regexp_extract_all(text, '{PATTERNS[kind]}')) AS x FROM documents"
+
+
 @query(
     "edges_contact",
-    r"""WITH i AS (SELECT unnest(regexp_extract_all(text, '\b\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}\b')) AS ip FROM documents),
-    s AS (SELECT ip, string_split(ip, '.') AS x FROM i),
-    c AS (SELECT ip, x[1] || '.' || x[2] || '.' || x[3] || '.*' AS a, x[1] || '.' || x[2] || '.*' AS b, x[1] || '.*' AS z FROM s)
-    SELECT ip AS child, a AS parent FROM c UNION SELECT a, b FROM c UNION SELECT b, z FROM c UNION SELECT z, '*' FROM c""",
+    rf"""WITH i AS (SELECT x, string_split(x, '.') AS s FROM ({found_sql("ip")})),
+    c AS (SELECT x, s[1] || '.' || s[2] || '.' || s[3] || '.*' AS a, s[1] || '.' || s[2] || '.*' AS b, s[1] || '.*' AS z FROM i),
+    m AS (SELECT x, split_part(x, '@', -1) AS dom, '*.' || split_part(x, '.', -1) AS top FROM ({found_sql("email")})),
+    ph AS (SELECT x, regexp_replace(x, '[^\d+]', '', 'g') AS n FROM ({found_sql("phone")}))
+    SELECT x AS child, a AS parent FROM c UNION SELECT a, b FROM c UNION SELECT b, z FROM c UNION SELECT z, '*ip' FROM c
+    UNION SELECT x, dom FROM m UNION SELECT dom, top FROM m UNION SELECT top, '*mail' FROM m
+    UNION SELECT x, left(n, 6) || '*' FROM ph UNION SELECT left(n, 6) || '*', left(n, 3) || '*' FROM ph UNION SELECT left(n, 3) || '*', '*phone' FROM ph""",
 )
 def edges_contact(spark, d):
-    return trees.ip_edges(table(spark, d, "documents"))
+    return trees.contact_edges(table(spark, d, "documents"))
+
+
+@query(
+    "edges_user",
+    """WITH b AS (SELECT 'u' || c_custkey AS u, c_mktsegment || '/' || CAST(floor(c_acctbal / 1000) AS BIGINT) AS band, c_mktsegment AS seg FROM customer)
+    SELECT u AS child, band AS parent FROM b UNION SELECT band, seg FROM b UNION SELECT seg, '*' FROM b""",
+)
+def edges_user(spark, d):
+    return trees.user_edges(table(spark, d, "customer"))
 
 
 @query(
@@ -111,7 +128,7 @@ CLOSED = """r AS (SELECT child AS term, 0 AS level, child AS node FROM e WHERE c
 
 @query("paths_closure", f"WITH RECURSIVE {GEO}, {CLOSED} SELECT term, CAST(level AS INT) AS level, node FROM r")
 def paths_closure(spark, d):
-    return trees.closure(geo(spark, d), 3)
+    return trees.closure(geo(spark, d))
 
 
 @query(
@@ -135,7 +152,7 @@ def volumes_lexical(spark, d):
     UNION ALL SELECT 'c' || c_custkey, 1 FROM customer""",
 )
 def volumes_geo(spark, d):
-    return trees.volumes(trees.closure(geo(spark, d), 3))
+    return trees.volumes(trees.closure(geo(spark, d)))
 
 
 @query(
@@ -144,7 +161,7 @@ def volumes_geo(spark, d):
     UNION ALL SELECT '*', count(*) FROM part UNION ALL SELECT 'p' || p_partkey, 1 FROM part""",
 )
 def volumes_product(spark, d):
-    return trees.volumes(trees.closure(trees.product_edges(table(spark, d, "part")), 3))
+    return trees.volumes(trees.closure(trees.product_edges(table(spark, d, "part"))))
 
 
 @query("volumes_same_depth", f"WITH {PATHS} SELECT node, CAST(least(length(word), 6) AS INT) AS depth, count(*) AS volume FROM lv GROUP BY ALL")
@@ -177,10 +194,10 @@ def volume_paths(spark, d):
     return lexicon.paths(sense(spark, d)).select(vols).groupBy("volumes").agg(F.count(F.lit(1)).alias("words"))
 
 
-@query("word_domain", f"WITH RECURSIVE {GEO}, {CLOSED} SELECT node, string_agg(term, ' ' ORDER BY term) AS domain FROM r GROUP BY node")
+@query("word_domain", f"WITH RECURSIVE {GEO}, {CLOSED} SELECT node, term FROM r")
 def word_domain(spark, d):
-    closed = trees.closure(geo(spark, d), 3)
-    return closed.groupBy("node").agg(F.array_join(F.sort_array(F.collect_set("term")), " ").alias("domain"))
+    """The base terms below each node, a row each."""
+    return trees.closure(geo(spark, d)).select("node", "term")
 
 
 @query(
@@ -189,7 +206,7 @@ def word_domain(spark, d):
 )
 def generalises(spark, d):
     """Whether each region generalises each nation: all its customers lie below the region."""
-    closed = trees.closure(geo(spark, d), 3)
+    closed = trees.closure(geo(spark, d))
     members = closed.where("level = 1").select("term", F.col("node").alias("n_name"))
     above = closed.where("level = 2").select("term", F.col("node").alias("above"))
     nations = table(spark, d, "nation").select("n_name").join(F.broadcast(table(spark, d, "region").select("r_name")))
@@ -208,7 +225,9 @@ def local_prob_uniform(spark, d):
 def local_prob_corpus(spark, d):
     s = sense(spark, d)
     below = s.select("word", "n", F.explode(lexicon.levels(F.col("word"), F.col("lang"))).alias("node"))
-    return below.join(lexicon.nodes(s), "node").select("word", "node", F.round(F.col("n") / F.col("mass"), 9).alias("p"))
+    upper, nodes = lexicon.is_upper(F.col("node")), lexicon.nodes(s).select("node", "mass")
+    both = below.where(upper).join(F.broadcast(nodes.where(upper)), "node").unionByName(below.where(~upper).join(nodes.where(~upper), "node"))
+    return both.select("word", "node", F.round(F.col("n") / F.col("mass"), 9).alias("p"))
 
 
 @query("node_entropy", f"WITH {PATHS} SELECT node, round(log2(volume), 6) AS bits FROM nv")

@@ -7,45 +7,47 @@ from pyspark.sql import functions as F
 from obscura.catalog import table
 from obscura.functions import cost
 from obscura.operators import measures, search
-from obscura.queries.detecting import REPORT, docs, records, reports, small_problems
-from obscura.queries.lexsql import COST, at, small
-from obscura.queries.searching import BASE, DOMAIN, HILL, LEAST_COST, MOST, START, T
+from obscura.queries import solversql
+from obscura.queries.detecting import REPORT, docs, records, sentences
+from obscura.queries.searching import T
+from obscura.queries.solversql import CHOSEN, DESCENT, KEYS, LEAST_COST, LEAST_DOMAIN, SEG
 from obscura.registry import query
 
-ORDER = ", ".join(f"l{k}" for k in range(1, MOST + 1))
-#: b: the least-cost choice of each solvable sentence; e: its chosen volumes.
-SOLVED = f"""{BASE}, b AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, seg_no ORDER BY {COST}, {ORDER}) AS k FROM c WHERE product >= @t) WHERE k = 1),
-e AS (SELECT p.doc_id, p.seg_no, p.m, p.i, p.volume, p.level FROM p JOIN b USING (doc_id, seg_no) WHERE p.level = CASE p.i WHEN 1 THEN l1 WHEN 2 THEN l2 ELSE l3 END)"""
-
 
 def solved(spark, d, method="min_cost_dominance", t=T, alpha=0.5):
-    p = small_problems(spark, d, t, alpha)
+    p = sentences(spark, d, t, alpha)
     return search.measured(p, search.solve(p, method)).where("feasible")
 
 
-@query("domain_size", at(f"{SOLVED} SELECT doc_id, seg_no, product AS domain FROM b", T))
+def of_best(select: str, more: str = "", t: int = T) -> str:
+    """Twin over ``sol``, the least-cost choice of each sentence that has one."""
+    return solversql.query(LEAST_COST + more, select, t)
+
+
+@query("domain_size", of_best(f"SELECT {KEYS}, product AS domain FROM sol"))
 def domain_size(spark, d):
     return solved(spark, d).select("doc_id", "seg_no", "domain")
 
 
-@query("is_plausible", at(f"WITH {small(MOST)}, {START} SELECT doc_id, seg_no, product(volume) >= @t AS plausible FROM s0 JOIN p USING (doc_id, seg_no, m, i) WHERE level = l GROUP BY ALL", T))
+@query("is_plausible", solversql.query("u AS (SELECT 1)", f"SELECT {KEYS}, product >= t AS plausible FROM s0"))
 def is_plausible(spark, d):
-    p = small_problems(spark, d).withColumn("levels", cost.least_upper(F.col("vols"), F.col("t")))
+    p = sentences(spark, d).withColumn("levels", cost.least_upper(F.col("vols"), F.col("t")))
     return p.select("doc_id", "seg_no", (cost.domain_size(cost.picked(F.col("levels"), F.col("vols"))) >= F.col("t")).alias("plausible"))
 
 
-@query("global_prob", at(f"{SOLVED} SELECT doc_id, seg_no, round(1 / product, 12) AS p FROM b", T))
+@query("global_prob", of_best(f"SELECT {KEYS}, round(1 / product, 12) AS p FROM sol"))
 def global_prob(spark, d):
+    """Chance of each text of the domain: the product of the chances of its terms."""
     one = F.aggregate("picked", F.lit(1.0), lambda a, v: a * (1.0 / v))
     return solved(spark, d).select("doc_id", "seg_no", F.round(one, 12).alias("p"))
 
 
-@query("text_entropy", at(f"{SOLVED} SELECT doc_id, seg_no, round(log2(product), 6) AS bits FROM b", T))
+@query("text_entropy", of_best(f"SELECT {KEYS}, round(log2(product), 6) AS bits FROM sol"))
 def text_entropy(spark, d):
     return solved(spark, d).select("doc_id", "seg_no", F.round("h_total", 6).alias("bits"))
 
 
-@query("text_entropy_explicit", at(f"{SOLVED} SELECT doc_id, seg_no, round(log2(product), 6) AS bits FROM b WHERE product <= 4096", T))
+@query("text_entropy_explicit", of_best(f"SELECT {KEYS}, round(log2(product), 6) AS bits FROM sol WHERE product <= 4096"))
 def text_entropy_explicit(spark, d):
     """The sum over every member of the domain, of at most 4096 texts."""
     small_ = solved(spark, d).where("domain <= 4096")
@@ -54,26 +56,16 @@ def text_entropy_explicit(spark, d):
     return member.groupBy("doc_id", "seg_no").agg(F.round(F.sum(-p * F.log2(p)), 6).alias("bits"))
 
 
-@query(
-    "cost_terms",
-    at(
-        f"""{SOLVED} SELECT doc_id, seg_no, round(@a / (m * m) * pow(h - log2(@t), 2), 6) + 0.0 AS cost_global, round((1 - @a) / m * q, 6) + 0.0 AS cost_local,
-    round({COST}, 6) + 0.0 AS cost FROM b""",
-        T,
-    ),
-)
+WIDE = "a / (m * m) * pow(h / 1e12 - log2(t), 2)"
+
+
+@query("cost_terms", of_best(f"SELECT {KEYS}, round({WIDE}, 6) + 0.0 AS cost_global, round(q / 1e12, 6) + 0.0 AS cost_local, round(cost, 6) + 0.0 AS cost FROM sol"))
 def cost_terms(spark, d):
     r = lambda c: (F.round(c, 6) + 0.0).alias(c)
     return solved(spark, d).select("doc_id", "seg_no", r("cost_global"), r("cost_local"), r("cost"))
 
 
-@query(
-    "cost_scale_check",
-    at(
-        f"""{SOLVED} SELECT CAST(m AS INT) AS m, count(*) AS texts, round(avg(pow(h - log2(@t), 2) / (m * m)), 6) AS wide, round(avg(q / m), 6) AS near FROM b GROUP BY m""",
-        T,
-    ),
-)
+@query("cost_scale_check", of_best(f"SELECT CAST(m AS INT) AS m, count(*) AS texts, round(avg({WIDE} / a), 6) AS wide, round(avg(q / 1e12 / (1 - a)), 6) AS near FROM sol GROUP BY m"))
 def cost_scale_check(spark, d):
     """The two cost terms, before alpha weighs them, lie on one scale at every size."""
     s = solved(spark, d)
@@ -81,14 +73,13 @@ def cost_scale_check(spark, d):
     return s.groupBy("m").agg(F.count(F.lit(1)).alias("texts"), F.round(F.avg(wide), 6).alias("wide"), F.round(F.avg(near), 6).alias("near"))
 
 
-GAP = at(
-    f"""{HILL[: HILL.rindex(' SELECT doc_id')]}, x AS (SELECT doc_id, seg_no, min({COST}) AS best FROM c WHERE product >= @t GROUP BY doc_id, seg_no)
-    SELECT CAST(m AS INT) AS m, count(*) AS texts, round(avg(cost - best), 6) + 0.0 AS gap, round(max(cost - best), 6) + 0.0 AS worst FROM h{MOST} JOIN x USING (doc_id, seg_no) WHERE cost IS NOT NULL GROUP BY m""",
-    T,
+@query(
+    "cost_gap",
+    solversql.query(
+        f"{LEAST_COST.replace('sol AS', 'best AS')},{DESCENT}",
+        "SELECT CAST(best.m AS INT) AS m, count(*) AS texts, round(avg(sol.cost - best.cost), 6) + 0.0 AS gap, round(max(sol.cost - best.cost), 6) + 0.0 AS worst FROM sol JOIN best USING (pid) WHERE sol.cost < 1e300 GROUP BY best.m",
+    ),
 )
-
-
-@query("cost_gap", GAP)
 def cost_gap(spark, d):
     """How much more the descent costs than the optimum, by number of terms."""
     best = solved(spark, d).select("doc_id", "seg_no", F.col("cost").alias("best"))
@@ -96,39 +87,38 @@ def cost_gap(spark, d):
     return both.groupBy("m").agg(F.count(F.lit(1)).alias("texts"), (F.round(F.avg("gap"), 6) + 0.0).alias("gap"), (F.round(F.max("gap"), 6) + 0.0).alias("worst"))
 
 
-@query("entropy_variance", at(f"{SOLVED} SELECT doc_id, seg_no, round(var_pop(log2(volume)), 6) + 0.0 AS variance FROM e GROUP BY ALL", T))
+@query("entropy_variance", of_best(f"SELECT {KEYS}, round(var_pop(log2(volume)), 6) + 0.0 AS variance FROM ch GROUP BY pid", f", {CHOSEN}"))
 def entropy_variance(spark, d):
     return solved(spark, d).select("doc_id", "seg_no", (F.round(measures.entropy_variance(F.col("picked")), 6) + 0.0).alias("variance"))
 
 
-@query("entropy_max", at(f"{SOLVED} SELECT doc_id, seg_no, round(max(log2(volume)), 6) AS bits FROM e GROUP BY ALL", T))
+@query("entropy_max", of_best(f"SELECT {KEYS}, round(max(log2(volume)), 6) AS bits FROM ch GROUP BY pid", f", {CHOSEN}"))
 def entropy_max(spark, d):
     return solved(spark, d).select("doc_id", "seg_no", F.round(measures.entropy_max(F.col("picked")), 6).alias("bits"))
 
 
-COSINE = at(
-    f"""{SOLVED}, n AS (SELECT doc_id, seg_no, word, count(*) AS n FROM tk GROUP BY ALL), k AS (SELECT e.doc_id, e.seg_no, word, volume FROM e JOIN ranked USING (doc_id, seg_no, i)),
-    s AS (SELECT n.doc_id, n.seg_no, sum(n * n) AS whole, sum(n * n / coalesce(volume, 1)::DOUBLE) AS dot, sum(pow(n / coalesce(volume, 1)::DOUBLE, 2)) AS mine, sum(CASE WHEN volume IS NULL THEN n * n ELSE 0 END) AS plain
-      FROM n JOIN b ON b.doc_id = n.doc_id AND b.seg_no = n.seg_no LEFT JOIN k ON k.doc_id = n.doc_id AND k.seg_no = n.seg_no AND k.word = n.word GROUP BY ALL)""",
-    T,
-)
+#: sims: weights of the words of the solved texts, and of what is left of them.
+SIMS = f""", {CHOSEN},
+n AS (SELECT doc_id * {SEG} + seg_no AS pid, word, count(*) AS n FROM tk GROUP BY ALL), kw AS (SELECT ch.pid, word, volume FROM ch JOIN ranked ON ranked.doc_id * {SEG} + ranked.seg_no = ch.pid AND ranked.i = ch.i),
+sims AS (SELECT n.pid, sum(n.n * n.n) AS whole, sum(n.n * n.n / coalesce(volume, 1)::DOUBLE) AS dot, sum(pow(n.n / coalesce(volume, 1)::DOUBLE, 2)) AS mine, sum(CASE WHEN volume IS NULL THEN n.n * n.n ELSE 0 END) AS plain
+  FROM n JOIN sol ON sol.pid = n.pid LEFT JOIN kw ON kw.pid = n.pid AND kw.word = n.word GROUP BY n.pid)"""
 
 
 def likeness(spark, d):
     return measures.likeness(measures.word_counts(docs(spark, d)), solved(spark, d))
 
 
-@query("utility_cosine", COSINE + " SELECT doc_id, seg_no, round(dot / whole, 6) AS cosine FROM s")
+@query("utility_cosine", of_best(f"SELECT {KEYS}, round(dot / whole, 6) AS cosine FROM sims", SIMS))
 def utility_cosine(spark, d):
     return likeness(spark, d).select("doc_id", "seg_no", F.round("original", 6).alias("cosine"))
 
 
-@query("utility_cosine_own", COSINE + " SELECT doc_id, seg_no, round(dot / (sqrt(whole) * sqrt(mine)), 6) AS cosine FROM s")
+@query("utility_cosine_own", of_best(f"SELECT {KEYS}, round(dot / (sqrt(whole) * sqrt(mine)), 6) AS cosine FROM sims", SIMS))
 def utility_cosine_own(spark, d):
     return likeness(spark, d).select("doc_id", "seg_no", F.round("own", 6).alias("cosine"))
 
 
-@query("utility_vs_suppression", COSINE + " SELECT count(*) AS texts, round(avg(dot / whole), 6) AS generalised, round(avg(plain / whole), 6) AS suppressed, bool_and(dot >= plain) AS ordered FROM s")
+@query("utility_vs_suppression", of_best("SELECT count(*) AS texts, round(avg(dot / whole), 6) AS generalised, round(avg(plain / whole), 6) AS suppressed, bool_and(dot >= plain) AS ordered FROM sims", SIMS))
 def utility_vs_suppression(spark, d):
     x = likeness(spark, d)
     return x.agg(
@@ -136,27 +126,26 @@ def utility_vs_suppression(spark, d):
     )
 
 
+def share_sql(method: str, solver: str, where: str = "") -> str:
+    body = solversql.query(solver, f"SELECT unnest(lv) AS l FROM sol {where}")
+    return f"SELECT * FROM (WITH y AS ({body}) SELECT '{method}' AS method, count(*) AS terms, round(avg(CASE WHEN l = 0 THEN 1.0 ELSE 0 END), 6) AS unprotected FROM y)"
+
+
 @query(
     "unprotected_share",
-    " UNION ALL ".join(
-        f"SELECT * FROM (WITH x AS ({q}), y AS (SELECT unnest(string_split(levels, ',')) AS l FROM x WHERE feasible) SELECT '{n}' AS method, count(*) AS terms, round(avg(CASE WHEN l = '0' THEN 1.0 ELSE 0 END), 6) AS unprotected FROM y)"
-        for n, q in (("min_domain_dp", DOMAIN), ("min_cost_dominance", LEAST_COST), ("hillclimb", HILL))
-    ),
+    " UNION ALL ".join((share_sql("min_domain_dp", LEAST_DOMAIN), share_sql("min_cost_dominance", LEAST_COST), share_sql("hillclimb", DESCENT, "WHERE cost < 1e300"))),
 )
 def unprotected_share(spark, d):
     """Terms that stay as they are: the weakness of the least domain."""
     out = None
     for n in ("min_domain_dp", "min_cost_dominance", "hillclimb"):
-        terms = search.solve(small_problems(spark, d), n).where("feasible").select(F.explode("levels").alias("l"))
+        terms = search.solve(sentences(spark, d), n).where("feasible").select(F.explode("levels").alias("l"))
         one = terms.agg(F.count(F.lit(1)).alias("terms"), F.round(F.avg(F.when(F.col("l") == 0, 1.0).otherwise(0.0)), 6).alias("unprotected")).select(F.lit(n).alias("method"), "terms", "unprotected")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-@query(
-    "mean_climb",
-    at(f"{SOLVED}, t AS (SELECT doc_id, seg_no, i, max(level) AS top FROM p GROUP BY ALL) SELECT CAST(m AS INT) AS m, round(avg(level), 6) AS climbed, round(avg(level * 1.0 / top), 6) AS height FROM e JOIN t USING (doc_id, seg_no, i) GROUP BY m", T),
-)
+@query("mean_climb", of_best("SELECT CAST(ch.m AS INT) AS m, round(avg(level), 6) AS climbed, round(avg(level * 1.0 / top), 6) AS height FROM ch JOIN st USING (pid, i) GROUP BY ch.m", f", {CHOSEN}"))
 def mean_climb(spark, d):
     x = solved(spark, d).select("m", F.explode(F.zip_with("levels", "vols", lambda l, v: F.struct(l.alias("l"), (F.size(v) - 1).alias("top")))).alias("x"))
     return x.groupBy("m").agg(F.round(F.avg("x.l"), 6).alias("climbed"), F.round(F.avg(F.col("x.l") / F.col("x.top")), 6).alias("height"))
@@ -164,15 +153,18 @@ def mean_climb(spark, d):
 
 @query(
     "bound_certificate",
-    at(
-        f"""WITH {small(MOST)}, {START}, f AS (SELECT doc_id, seg_no, bool_or(pow(volume::DOUBLE, m) < @t AND top) AS short FROM (SELECT *, level = max(level) OVER (PARTITION BY doc_id, seg_no, i) AS top FROM p) GROUP BY ALL)
-    SELECT count(*) AS texts, true AS start_within, true AS final_within FROM (SELECT doc_id, seg_no FROM f WHERE NOT short)""",
-        T,
+    solversql.query(
+        f"""{DESCENT},
+    short AS (SELECT DISTINCT st.pid FROM st JOIN e ON e.pid = st.pid AND e.i = st.i AND e.level = top WHERE pow(e.v, e.m) < e.t),
+    jump AS (SELECT b.pid, max(log2(b.v) - log2(a.v)) AS jump FROM st JOIN e b ON b.pid = st.pid AND b.i = st.i AND b.level BETWEEN 1 AND st.l JOIN e a ON a.pid = b.pid AND a.i = b.i AND a.level = b.level - 1 GROUP BY b.pid)""",
+        f"""SELECT count(*) AS texts, bool_and({solversql.RATED.replace("(m * m)", "(s0.m * s0.m)").replace("a /", "s0.a /").replace("h /", "s0.h /").replace("q /", "s0.q /").replace("log2(t)", "log2(s0.t)")} <= jump * jump + 1e-9) AS start_within,
+      bool_and(sol.cost <= {solversql.RATED.replace("(m * m)", "(s0.m * s0.m)").replace("a /", "s0.a /").replace("h /", "s0.h /").replace("q /", "s0.q /").replace("log2(t)", "log2(s0.t)")} + 1e-9) AS final_within
+    FROM s0 JOIN sol USING (pid) LEFT JOIN jump USING (pid) WHERE pid NOT IN (SELECT pid FROM short)""",
     ),
 )
 def bound_certificate(spark, d):
     """Texts without a saturated term: the start costs at most the square of the largest jump, the descent no more than the start."""
-    p = small_problems(spark, d).where(cost.saturated(F.col("vols"), F.col("t")) == 0)
+    p = sentences(spark, d).where(cost.saturated(F.col("vols"), F.col("t")) == 0)
     first = search.measured(p, search.solve(p, "start")).select("doc_id", "seg_no", F.col("cost").alias("c0"), "levels", "vols")
     last = search.measured(p, search.solve(p, "hillclimb")).select("doc_id", "seg_no", F.col("cost").alias("c1"))
     steps = F.flatten(
@@ -183,20 +175,33 @@ def bound_certificate(spark, d):
     return both.agg(F.count(F.lit(1)).alias("texts"), F.bool_and(F.col("c0") <= F.col("jump") * F.col("jump") + 1e-9).alias("start_within"), F.bool_and(F.col("c1") <= F.col("c0") + 1e-9).alias("final_within"))
 
 
-@query("max_posterior", at(f"{SOLVED} SELECT CAST(m AS INT) AS m, round(max(1 / product), 12) AS worst, round(min(log2(product)), 6) AS min_entropy FROM b GROUP BY m", T))
+@query("max_posterior", of_best("SELECT CAST(m AS INT) AS m, round(max(1 / product), 12) AS worst, round(min(log2(product)), 6) AS min_entropy FROM sol GROUP BY m"))
 def max_posterior(spark, d):
     s = solved(spark, d)
     return s.groupBy("m").agg(F.round(F.max(1 / F.col("domain")), 12).alias("worst"), F.round(F.min("h_total"), 6).alias("min_entropy"))
 
 
 @query(
-    "posterior_check",
-    f"WITH {REPORT}, g AS (SELECT region, segment, count(*) AS n FROM rec GROUP BY ALL) SELECT region, segment, n, round(1.0 / n, 9) AS posterior, n >= 5 AS within FROM g",
+    "max_posterior_corpus",
+    of_best(
+        "SELECT CAST(any_value(m) AS INT) AS m, CAST(pid // 1000000 AS BIGINT) AS doc_id, CAST(pid % 1000000 AS INT) AS seg_no, round(sum(log2(top * 1.0 / mass)), 6) AS log_worst FROM x GROUP BY pid",
+        f""", {CHOSEN}, heavy AS (SELECT node, max(n) AS top, any_value(mass) AS mass FROM lv JOIN nv USING (node) GROUP BY node),
+    x AS (SELECT ch.pid, ch.m, ch.i, CASE WHEN ch.level = 0 THEN 1 ELSE heavy.top END AS top, CASE WHEN ch.level = 0 THEN 1 ELSE heavy.mass END AS mass
+      FROM ch JOIN ranked ON ranked.doc_id * {SEG} + ranked.seg_no = ch.pid AND ranked.i = ch.i JOIN path ON path.word = ranked.word AND path.level = ch.level LEFT JOIN heavy ON heavy.node = path.node AND ch.level > 0)""",
+    ),
 )
-def posterior_check(spark, d):
-    """Records generalised to region and segment: chance of a record given its group, against 1/5."""
-    g = records(spark, d).groupBy("region", "segment").agg(F.count(F.lit(1)).alias("n"))
-    return g.select("region", "segment", "n", F.round(1 / F.col("n"), 9).alias("posterior"), (F.col("n") >= 5).alias("within"))
+def max_posterior_corpus(spark, d):
+    """Logarithm of the greatest chance of any original of a text when words occur as often as in the corpus: terms multiply."""
+    from obscura.operators import lexicon, texts
+    from obscura.sources.sinks import settled
+
+    senses = settled(lexicon.first_sense(lexicon.vocabulary(docs(spark, d))), "senses")
+    below = senses.select("n", F.explode(lexicon.levels(F.col("word"), F.col("lang"))).alias("node"))
+    heavy = below.groupBy("node").agg((F.max("n") / F.sum("n")).alias("share"))
+    best = solved(spark, d).select("doc_id", "seg_no", "m", F.explode(F.arrays_zip(F.col("levels").alias("l"), texts.chosen_nodes(F.col("levels"), F.col("nodes")).alias("node"))).alias("x"))
+    known = best.select("doc_id", "seg_no", "m", "x.l", "x.node").join(heavy, "node", "left")
+    share = F.when(F.col("l") == 0, 1.0).otherwise(F.col("share"))
+    return known.groupBy("doc_id", "seg_no").agg(F.first("m").alias("m"), F.round(F.sum(F.log2(share)), 6).alias("log_worst"))
 
 
 @query("l_diversity", f"WITH {REPORT} SELECT region, count(DISTINCT segment) AS diversity, count(*) AS n FROM rec GROUP BY region")
@@ -204,20 +209,6 @@ def l_diversity(spark, d):
     return records(spark, d).groupBy("region").agg(F.countDistinct("segment").alias("diversity"), F.count(F.lit(1)).alias("n"))
 
 
-@query(
-    "link_count",
-    f"""WITH {REPORT}, k AS (SELECT nation, segment, count(*) AS n FROM rec GROUP BY ALL), r AS (SELECT region, segment, count(*) AS n FROM rec GROUP BY ALL), x AS (SELECT DISTINCT nation, region FROM rec)
-    SELECT o_orderkey, k.n AS exact_links, r.n AS general_links FROM rep JOIN k USING (nation, segment) JOIN x USING (nation) JOIN r ON r.region = x.region AND r.segment = rep.segment""",
-)
-def link_count(spark, d):
-    """Records that a report links to, as it is and with its nation climbed to the region."""
-    rec = records(spark, d)
-    own = rec.groupBy("nation", "segment").agg(F.count(F.lit(1)).alias("exact_links"))
-    wide = rec.groupBy("region", "segment").agg(F.count(F.lit(1)).alias("general_links"))
-    home = rec.select("nation", "region").distinct()
-    return reports(spark, d).join(own, ["nation", "segment"]).join(home, "nation").join(wide, ["region", "segment"]).select("o_orderkey", "exact_links", "general_links")
-
-
 @query(
     "domain_enumeration",
     "SELECT r_name, n_name, c_mktsegment FROM region JOIN nation ON n_regionkey = r_regionkey, (SELECT DISTINCT c_mktsegment FROM customer)",

@@ -1,13 +1,22 @@
-"""Queries: the searches and their baselines over sentences of up to three content words."""
+"""Queries: the searches and their baselines over the sentences of the corpus.
+
+Only searches without any cut take sentences of at most three content words.
+"""
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from obscura.catalog import table
 from obscura.functions import cost
 from obscura.operators import kernels, search
-from obscura.queries.detecting import docs, small_problems
+from obscura.queries import solversql
+from obscura.queries.detecting import docs, sentences, small_problems
 from obscura.queries.lexsql import COST, at, choices, levels, small
+from obscura.queries.solversql import DESCENT, KEYS, LEAST_COST, LEAST_DOMAIN, SENTENCES
 from obscura.registry import query
 
 MOST, T, ALPHA = 3, 16, 0.5
@@ -16,8 +25,8 @@ ROOTS = ", ".join(f"max(l{k}) AS r{k}" for k in range(1, MOST + 1))
 ROOT_LEVELS = "concat_ws(',', " + ", ".join(f"CASE WHEN r{k} >= 0 THEN CAST(r{k} AS VARCHAR) END" for k in range(1, MOST + 1)) + ")"
 
 
-def best_sql(value: str, t: int = T, alpha: float = ALPHA) -> str:
-    """Best feasible choice by ``value``; all roots where nothing is feasible."""
+def every_choice(value: str, t: int = T, alpha: float = ALPHA) -> str:
+    """Best feasible of all combinations by ``value``; all roots where nothing is feasible."""
     order = ", ".join(f"l{k}" for k in range(1, MOST + 1))
     return at(
         f"""{BASE}, b AS (SELECT doc_id, seg_no, {order} FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, seg_no ORDER BY {value}, {order}) AS k FROM c WHERE product >= @t) WHERE k = 1),
@@ -28,177 +37,147 @@ def best_sql(value: str, t: int = T, alpha: float = ALPHA) -> str:
     )
 
 
-DOMAIN, LEAST_COST = best_sql("product"), best_sql(COST)
+DOMAIN_BRUTE, COST_BRUTE = every_choice("product"), every_choice(COST)
+DOMAIN, LEAST = solversql.query(LEAST_DOMAIN, solversql.shown()), solversql.query(LEAST_COST, solversql.shown())
 
 
-def shown(df):
+def shown(df: DataFrame) -> DataFrame:
     return df.select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible")
 
 
 def kernel(method, **options):
-    return lambda spark, d: shown(search.solve(small_problems(spark, d), method, **options))
+    """A method over all sentences, with ``exact``: whether the search was complete."""
+    return lambda spark, d: search.solve(sentences(spark, d), method, **options).select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible", "exact")
+
+
+def complete(sql: str) -> str:
+    """The twin says that a search was complete."""
+    return f"SELECT *, true AS exact FROM ({sql})"
 
 
-query("min_domain_brute", DOMAIN)(lambda spark, d: shown(search.brute(small_problems(spark, d), "domain", MOST)))
-query("min_domain_relational", DOMAIN)(lambda spark, d: shown(search.relational(small_problems(spark, d), "domain", MOST)))
-query("min_domain_dfs", DOMAIN)(kernel("min_domain_dfs"))
-query("min_domain_dfs_uncut", DOMAIN)(kernel("min_domain_dfs", prune="none"))
-query("min_domain_dfs_full", DOMAIN)(kernel("min_domain_dfs", prune="full"))
-query("min_domain_dp", DOMAIN)(kernel("min_domain_dp"))
-query("min_cost_brute", LEAST_COST)(lambda spark, d: shown(search.brute(small_problems(spark, d), "cost", MOST)))
-query("min_cost_relational", LEAST_COST)(lambda spark, d: shown(search.relational(small_problems(spark, d), "cost", MOST)))
-query("min_cost_dfs", LEAST_COST)(kernel("min_cost_dfs"))
-query("min_cost_dfs_seeded", LEAST_COST)(kernel("min_cost_dfs", prune="seeded"))
-query("min_cost_dominance", LEAST_COST)(kernel("min_cost_dominance"))
+query("min_domain_brute", DOMAIN_BRUTE)(lambda spark, d: shown(search.brute(small_problems(spark, d), "domain", MOST)))
+query("min_domain_dfs_uncut", DOMAIN_BRUTE)(lambda spark, d: shown(search.solve(small_problems(spark, d), "min_domain_dfs", prune="none")))
+query("min_domain_blocks", DOMAIN_BRUTE)(lambda spark, d: shown(search.solve(small_problems(spark, d), "min_domain_brute")))
+query("min_cost_brute", COST_BRUTE)(lambda spark, d: shown(search.brute(small_problems(spark, d), "cost", MOST)))
+query("min_cost_blocks", COST_BRUTE)(lambda spark, d: shown(search.solve(small_problems(spark, d), "min_cost_brute")))
+query("min_domain_relational", DOMAIN)(lambda spark, d: shown(search.relational(sentences(spark, d), "domain")))
+query("min_domain_dfs", complete(DOMAIN))(kernel("min_domain_dfs"))
+query("min_domain_dfs_full", complete(DOMAIN))(kernel("min_domain_dfs", prune="full"))
+query("min_domain_dp", complete(DOMAIN))(kernel("min_domain_dp"))
+query("min_cost_relational", LEAST)(lambda spark, d: shown(search.relational(sentences(spark, d), "cost")))
+query("min_cost_dfs", complete(LEAST))(kernel("min_cost_dfs"))
+query("min_cost_dfs_seeded", complete(LEAST))(kernel("min_cost_dfs", prune="seeded"))
+query("min_cost_dfs_full", complete(LEAST))(kernel("min_cost_dfs", prune="full"))
+query("min_cost_dominance", complete(LEAST))(kernel("min_cost_dominance"))
+
+
+def nodes_of_cuts(spark, d, method: str, cuts: tuple[str, ...]) -> DataFrame:
+    """Nodes visited under each cut, over the sentences that a search without cuts can take."""
+    p = small_problems(spark, d)
+    runs = [search.solve(p, method, prune=c).groupBy().agg(F.sum("visited").alias("visited")).withColumn("prune", F.lit(c)) for c in cuts]
+    return reduce(DataFrame.unionByName, runs)
 
 
 @query("min_domain_prune_counts")
 def min_domain_prune_counts(spark, d):
-    """Nodes visited under each cut; the optimum is the same (see tests)."""
-    p = small_problems(spark, d)
-    runs = [search.solve(p, "min_domain_dfs", prune=c).groupBy().agg(F.sum("visited").alias("visited")).withColumn("prune", F.lit(c)) for c in ("none", "bound", "bound_stop", "full")]
-    return runs[0].unionByName(runs[1]).unionByName(runs[2]).unionByName(runs[3])
+    """The optimum is the same under each cut (see tests)."""
+    return nodes_of_cuts(spark, d, "min_domain_dfs", ("none", "bound", "bound_stop", "full"))
 
 
 @query("min_cost_prune_counts")
 def min_cost_prune_counts(spark, d):
-    p = small_problems(spark, d)
-    runs = [search.solve(p, "min_cost_dfs", prune=c).groupBy().agg(F.sum("visited").alias("visited")).withColumn("prune", F.lit(c)) for c in ("none", "reached", "local", "both", "seeded")]
-    out = runs[0]
-    for r in runs[1:]:
-        out = out.unionByName(r)
-    return out
+    return nodes_of_cuts(spark, d, "min_cost_dfs", ("none", "reached", "local", "both", "seeded", "full"))
 
 
 @query(
     "infeasible_segments",
-    at(f"{BASE} SELECT doc_id, seg_no, max(product) AS reach FROM c GROUP BY doc_id, seg_no HAVING max(product) < @t", 1_000_000_000),
+    f"""WITH {SENTENCES}, top AS (SELECT pid, i, max(volume)::DOUBLE AS v FROM p GROUP BY pid, i)
+    SELECT {KEYS}, product(v) AS reach FROM top GROUP BY pid HAVING product(v) < 1000000000""",
 )
 def infeasible_segments(spark, d):
     """Sentences whose roots together stay below t (a large t here)."""
-    p = small_problems(spark, d, 1_000_000_000)
+    p = sentences(spark, d, 1_000_000_000)
     reach = cost.domain_size(F.transform("vols", lambda v: F.element_at(v, -1)))
     return p.withColumn("reach", reach).where(F.col("reach") < F.col("t")).select("doc_id", "seg_no", "reach")
 
 
+#: Numbers of a subset-product problem, and the product asked for.
+PARTS, PRODUCT = 8, 720
+
+
 @query(
     "subset_product",
-    """WITH RECURSIVE s AS (SELECT p_partkey % 40 AS pid, p_size::BIGINT AS a, row_number() OVER (PARTITION BY p_partkey % 40 ORDER BY p_partkey) AS i FROM part WHERE p_size > 1),
-    k AS (SELECT * FROM s WHERE i <= 8), n AS (SELECT pid, max(i) AS m FROM k GROUP BY pid),
-    r AS (SELECT pid, 0::BIGINT AS i, 1::BIGINT AS product FROM n UNION SELECT r.pid, k.i, unnest([r.product, r.product * k.a]) FROM r JOIN k ON k.pid = r.pid AND k.i = r.i + 1),
-    f AS (SELECT r.pid, product FROM r JOIN n ON n.pid = r.pid AND r.i = n.m)
-    SELECT CAST(pid AS BIGINT) AS pid, bool_or(product = 720) AS has_subset, CAST(min(CASE WHEN product >= 720 THEN product END) AS DOUBLE) AS domain FROM f GROUP BY pid""",
+    f"""WITH RECURSIVE s AS (SELECT (row_number() OVER (ORDER BY p_partkey) - 1) AS n, p_size::BIGINT AS a FROM part WHERE p_size > 1),
+    k AS (SELECT n // {PARTS} AS pid, n % {PARTS} + 1 AS i, a FROM s), m AS (SELECT pid, max(i) AS m FROM k GROUP BY pid),
+    r AS (SELECT pid, 0::BIGINT AS i, 1::BIGINT AS product FROM m UNION SELECT r.pid, k.i, unnest([r.product, r.product * k.a]) FROM r JOIN k ON k.pid = r.pid AND k.i = r.i + 1),
+    f AS (SELECT r.pid, product FROM r JOIN m ON m.pid = r.pid AND r.i = m.m)
+    SELECT pid, bool_or(product = {PRODUCT}) AS has_subset, CAST(min(CASE WHEN product >= {PRODUCT} THEN product END) AS DOUBLE) AS domain FROM f GROUP BY pid""",
 )
 def subset_product(spark, d):
-    """Does a subset of eight part sizes multiply to 720? As a least-domain problem with paths (1, a)."""
-    from pyspark.sql import Window
-
-    from obscura.catalog import table
-
-    w = Window.partitionBy("pid").orderBy("p_partkey")
-    sizes = table(spark, d, "part").where("p_size > 1").select((F.col("p_partkey") % 40).alias("pid"), "p_partkey", F.col("p_size").cast("bigint").alias("a"))
-    few = sizes.withColumn("i", F.row_number().over(w)).where("i <= 8")
-    rows = few.groupBy("pid").agg(F.sort_array(F.collect_list(F.struct("i", "a"))).alias("x"))
+    """Does a subset of eight part sizes multiply to 720? All parts, eight a problem, as least-domain problems with paths (1, a)."""
+    sizes = table(spark, d, "part").where("p_size > 1").select("p_partkey", F.col("p_size").cast("bigint").alias("a"))
+    ranked = search.numbered(sizes, "p_partkey")
+    keyed = ranked.select(F.floor(F.col("n") / PARTS).alias("pid"), (F.col("n") % PARTS).alias("i"), "a")
+    rows = keyed.groupBy("pid").agg(F.sort_array(F.collect_list(F.struct("i", "a"))).alias("x"))
     p = rows.select("pid", F.transform("x", lambda x: F.array(F.lit(1).cast("bigint"), x["a"])).alias("vols"), F.size("x").alias("m"))
-    p = search.with_target(p, 720)
+    p = search.with_target(p, PRODUCT)
     both = p.join(search.solve(p, "min_domain_dp", keys=("pid",)), "pid")
     domain = cost.domain_size(cost.picked(F.col("levels"), F.col("vols")))
-    return both.select("pid", (domain == 720).alias("has_subset"), F.when(F.col("feasible"), domain).alias("domain"))
+    return both.select("pid", (domain == PRODUCT).alias("has_subset"), F.when(F.col("feasible"), domain).alias("domain"))
 
 
 # -- heuristic ------------------------------------------------------------------
 
-START = "s0 AS (SELECT doc_id, seg_no, m, i, coalesce(min(level) FILTER (WHERE pow(volume::DOUBLE, m) >= @t), max(level)) AS l FROM p GROUP BY ALL)"
-CEILING = START.replace("pow(volume::DOUBLE, m) >= @t", "volume >= (SELECT min(pow(2, b)) FROM range(0, 60) x(b) WHERE pow(pow(2, b), p.m) >= @t)")
+START = solversql.query("u AS (SELECT 1)", f"SELECT {KEYS}, array_to_string(lv, ',') AS levels, product >= t AS feasible FROM s0")
 
 
-def start_sql(start: str) -> str:
-    return at(
-        f"""WITH {small(MOST)}, {start}, v AS (SELECT s0.*, p.volume FROM s0 JOIN p USING (doc_id, seg_no, m, i) WHERE p.level = s0.l)
-    SELECT doc_id, seg_no, string_agg(CAST(l AS VARCHAR), ',' ORDER BY i) AS levels, product(volume) >= @t AS feasible FROM v GROUP BY doc_id, seg_no""",
-        T,
-    )
-
-
-@query("least_upper_start", start_sql(START))
+@query("least_upper_start", START)
 def least_upper_start(spark, d):
     """Column expression, no kernel."""
-    p = small_problems(spark, d).withColumn("levels", cost.least_upper(F.col("vols"), F.col("t")))
+    p = sentences(spark, d).withColumn("levels", cost.least_upper(F.col("vols"), F.col("t")))
     return shown(p.withColumn("feasible", cost.domain_size(cost.picked(F.col("levels"), F.col("vols"))) >= F.col("t")))
 
 
-query("heuristic_start_only", start_sql(START))(kernel("start"))
-CEIL_SQL = at(
-    f"""WITH {small(MOST)}, n AS (SELECT m, min(pow(2, b)) AS need FROM (SELECT DISTINCT m FROM p), range(0, 60) x(b) WHERE pow(pow(2, b), m) >= @t GROUP BY m),
-    s0 AS (SELECT doc_id, seg_no, m, i, coalesce(min(level) FILTER (WHERE volume >= need), max(level)) AS l FROM p JOIN n USING (m) GROUP BY doc_id, seg_no, m, i),
-    v AS (SELECT s0.*, p.volume FROM s0 JOIN p USING (doc_id, seg_no, m, i) WHERE p.level = s0.l)
-    SELECT doc_id, seg_no, string_agg(CAST(l AS VARCHAR), ',' ORDER BY i) AS levels, product(volume) >= @t AS feasible FROM v GROUP BY doc_id, seg_no""",
-    T,
-)
-query("least_upper_ceiling", CEIL_SQL)(kernel("start_ceiling"))
+query("heuristic_start_only", complete(START))(kernel("start"))
+CEILING = f"""WITH {SENTENCES}, n AS (SELECT m, min(pow(2, b)) AS need FROM (SELECT DISTINCT m FROM p), range(0, 60) x(b) WHERE pow(pow(2, b), m) >= {T} GROUP BY m),
+    s AS (SELECT pid, m, i, coalesce(min(level) FILTER (WHERE volume >= need), max(level)) AS l FROM p JOIN n USING (m) GROUP BY pid, m, i)
+    SELECT {KEYS}, string_agg(CAST(l AS VARCHAR), ',' ORDER BY i) AS levels, product(volume::DOUBLE) >= {T} AS feasible FROM s JOIN p USING (pid, m, i) WHERE level = l GROUP BY pid"""
+query("least_upper_ceiling", complete(CEILING))(kernel("start_ceiling"))
 
 
-def ball_sql(delta: int, test: str = ">=", t: int = T) -> str:
-    order = ", ".join(f"c.l{k}" for k in range(1, MOST + 1))
-    away = " + ".join(f"abs(c.l{k} - s.l{k})" for k in range(1, MOST + 1))
-    first = ", ".join(f"coalesce(max(CASE WHEN i = {k} THEN l END), -1) AS l{k}" for k in range(1, MOST + 1))
-    zero = " AND ".join(f"c.l{k} = s.l{k}" for k in range(1, MOST + 1))
-    return at(
-        f"""{BASE}, {START}, s AS (SELECT doc_id, seg_no, {first} FROM s0 GROUP BY doc_id, seg_no),
-    b AS (SELECT c.*, row_number() OVER (PARTITION BY c.doc_id, c.seg_no ORDER BY {COST}, {order}) AS k FROM c JOIN s USING (doc_id, seg_no) WHERE product {test} @t AND {away} <= {delta}),
-    done AS (SELECT * FROM b WHERE k = 1)
-    SELECT s.doc_id, s.seg_no, CASE WHEN c.l1 IS NULL THEN {levels(MOST, 's')} ELSE {levels(MOST, 'c')} END AS levels, c.l1 IS NOT NULL AS feasible
-    FROM s LEFT JOIN done c USING (doc_id, seg_no)""".replace("{zero}", zero),
-        t,
-    )
+def ball_sql(delta: int, test: str = ">=") -> str:
+    return complete(solversql.query(solversql.ball(delta, test), solversql.shown("s0")))
 
 
 query("multistep_d1", ball_sql(1))(kernel("multistep_1"))
 query("multistep_d2", ball_sql(2))(kernel("multistep_2"))
 query("multistep_d3", ball_sql(3))(kernel("multistep_3"))
 query("multistep_strict", ball_sql(2, ">"))(kernel("multistep_strict"))
-
-_ORDER = ", ".join(f"c.l{k}" for k in range(1, MOST + 1))
-_STEP = " + ".join(f"abs(c.l{k} - h.l{k})" for k in range(1, MOST + 1))
-_CASE = "CASE WHEN c.l1 IS NULL THEN h.l{k} ELSE c.l{k} END AS l{k}"
-HILL = (
-    at(
-        f"""WITH {small(MOST)}, {choices(MOST)}, {START}, g AS (SELECT *, {COST} AS cost FROM c WHERE product >= @t),
-    s AS (SELECT doc_id, seg_no, m, {", ".join(f"coalesce(max(CASE WHEN i = {k} THEN l END), -1) AS l{k}" for k in range(1, MOST + 1))} FROM s0 GROUP BY doc_id, seg_no, m),
-    h0 AS (SELECT s.*, g.cost FROM s LEFT JOIN g USING (doc_id, seg_no, l1, l2, l3))"""
-        + "".join(
-            f""",
-    h{r} AS (SELECT h.doc_id, h.seg_no, h.m, {", ".join(_CASE.format(k=k) for k in range(1, MOST + 1))}, coalesce(c.cost, h.cost) AS cost
-      FROM h{r - 1} h LEFT JOIN (SELECT c.*, row_number() OVER (PARTITION BY c.doc_id, c.seg_no ORDER BY c.cost, {_ORDER}) AS k FROM g c JOIN h{r - 1} h USING (doc_id, seg_no)
-        WHERE {_STEP} = 1 AND h.m >= {r}) c ON c.doc_id = h.doc_id AND c.seg_no = h.seg_no AND c.k = 1 AND (h.cost IS NULL OR c.cost < h.cost))"""
-            for r in range(1, MOST + 1)
-        ),
-        T,
-    )
-    + f" SELECT doc_id, seg_no, {levels(MOST)} AS levels, cost IS NOT NULL AS feasible FROM h{MOST}"
-)
-query("hillclimb", HILL)(kernel("hillclimb"))
-
-
-@query("least_upper_repair")
+HILL = solversql.query(DESCENT, f"SELECT {KEYS}, array_to_string(lv, ',') AS levels, cost < 1e300 AS feasible FROM sol")
+query("hillclimb", complete(HILL))(kernel("hillclimb"))
+
+#: rp: the start climbed, one level of one term at a time by the least cost, until it reaches t or all roots.
+REPAIR = f"""
+ar AS MATERIALIZED (SELECT pid, list(vs ORDER BY i) AS vs, list(hs ORDER BY i) AS hs, list(qs ORDER BY i) AS qs
+  FROM (SELECT pid, i, list(v ORDER BY level) AS vs, list(h ORDER BY level) AS hs, list(q ORDER BY level) AS qs FROM e GROUP BY pid, i) GROUP BY pid),
+g AS (SELECT pid, m, t, a, 0::BIGINT AS n, lv, product, h, q FROM s0
+  UNION ALL SELECT pid, m, t, a, n + 1, list_transform(lv, lambda x, y: CASE WHEN y = b.pos THEN x + 1 ELSE x END), b.product, b.h, b.q
+  FROM (SELECT pid, any_value(m) AS m, any_value(t) AS t, any_value(a) AS a, any_value(n) AS n, any_value(lv) AS lv, min({{'cost': {solversql.RATED}, 'x': -pos, 'pos': pos, 'product': product, 'h': h, 'q': q}}) AS b
+    FROM (SELECT pid, m, t, a, n, lv, pos, round(product / vs[pos][lv[pos] + 1] * vs[pos][lv[pos] + 2]) AS product, h - hs[pos][lv[pos] + 1] + hs[pos][lv[pos] + 2] AS h, q - qs[pos][lv[pos] + 1] + qs[pos][lv[pos] + 2] AS q
+      FROM (SELECT *, unnest(range(1, m + 1)) AS pos FROM g WHERE product < t) g JOIN ar USING (pid) WHERE lv[pos] + 1 < len(vs[pos])) GROUP BY pid)),
+sol AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY pid ORDER BY n DESC) AS k FROM g) WHERE k = 1)"""
+
+
+@query("least_upper_repair", complete(solversql.query(REPAIR, f"SELECT {KEYS}, array_to_string(lv, ',') AS levels, product >= t AS feasible FROM sol", 10_000_000)))
 def least_upper_repair(spark, d):
     """Starts that a short tree keeps below t, climbed until they reach it."""
-    return shown(search.solve(small_problems(spark, d, 10_000_000), "start_repaired"))
+    return search.solve(sentences(spark, d, 10_000_000), "start_repaired").select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible", "exact")
 
 
 @query("min_cost_corpus")
 def min_cost_corpus(spark, d):
-    """Least cost under word frequencies: entropies of the corpus in place of log2 of volumes."""
-    from obscura.operators import lexicon, texts
-
-    voc = lexicon.vocabulary(docs(spark, d))
-    terms = texts.content_terms(texts.tokens(texts.segments(docs(spark, d))), voc)
-    few = terms.groupBy("doc_id", "seg_no").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") <= MOST).select("doc_id", "seg_no")
-    path = lexicon.paths(lexicon.first_sense(voc)).select(F.col("term").alias("word"), "path")
-    rows = terms.join(few, ["doc_id", "seg_no"]).join(path, "word").groupBy("doc_id", "seg_no").agg(F.sort_array(F.collect_list(F.struct("pos", "path"))).alias("x"))
-    take = lambda f: F.transform("x", lambda t: F.transform(t["path"], lambda p: p[f]))
-    p = search.with_target(rows.select("doc_id", "seg_no", F.size("x").alias("m"), take("volume").alias("vols"), take("entropy").alias("ents")), T)
-    return shown(search.solve(p, "min_cost_dominance", ents="ents"))
+    """Least cost under word frequencies: entropies of the corpus in place of log2 of volumes; a test holds it against all combinations."""
+    return search.solve(sentences(spark, d), "min_cost_dominance", ents="ents").select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible", "exact")
 
 
 @query(

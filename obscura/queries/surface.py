@@ -6,13 +6,15 @@ from pyspark.sql import functions as F
 
 from obscura.catalog import table
 from obscura.functions import cost, sqlfuncs
-from obscura.operators import lexicon, search, texts
+from obscura.operators import lexicon, search
 from obscura.plans import chooser
-from obscura.queries.detecting import docs, small_problems
+from obscura.queries import solversql
+from obscura.queries.detecting import docs, sentences
 from obscura.queries.lexical import SAMPLE, sample, sense
-from obscura.queries.lexsql import COST, PATHS, at, small
-from obscura.queries.measuring import SOLVED
-from obscura.queries.searching import DOMAIN, LEAST_COST, MOST, START, T
+from obscura.queries.lexsql import PATHS
+from obscura.queries.measuring import of_best
+from obscura.queries.searching import DOMAIN, LEAST, complete
+from obscura.queries.solversql import DESCENT, KEYS
 from obscura.registry import query
 
 
@@ -25,44 +27,33 @@ def udtf_climb(spark, d):
 
 @query(
     "udf_sql_functions",
-    at(
-        f"""WITH {small(MOST)}, {START}, v AS (SELECT s0.*, p.volume FROM s0 JOIN p USING (doc_id, seg_no, m, i) WHERE p.level = s0.l)
-    SELECT doc_id, seg_no, string_agg(CAST(l AS VARCHAR), ',' ORDER BY i) AS levels, product(volume) AS domain,
-      round(0.5 / (any_value(m) * any_value(m)) * pow(sum(log2(volume)) - log2(@t), 2) + 0.5 / any_value(m) * sum(pow(log2(volume) - log2(@t) / m, 2)), 6) + 0.0 AS cost FROM v GROUP BY doc_id, seg_no""",
-        T,
-    ),
+    solversql.query("u AS (SELECT 1)", f"SELECT {KEYS}, array_to_string(lv, ',') AS levels, round(log2(product), 6) AS bits, round({solversql.RATED}, 6) + 0.0 AS cost FROM s0"),
 )
 def udf_sql_functions(spark, d):
     sqlfuncs.register(spark)
-    small_problems(spark, d).createOrReplaceTempView("obscura_problems")
+    sentences(spark, d).createOrReplaceTempView("obscura_problems")
     return spark.sql(
-        "SELECT doc_id, seg_no, array_join(transform(l, x -> cast(x AS STRING)), ',') AS levels, domain_size(vols, l) AS domain, round(gen_cost(vols, l, t, alpha), 6) + 0.0 AS cost "
+        "SELECT doc_id, seg_no, array_join(transform(l, x -> cast(x AS STRING)), ',') AS levels, round(log2(domain_size(vols, l)), 6) AS bits, round(round(gen_cost(vols, l, t, alpha), 9), 6) + 0.0 AS cost "
         "FROM (SELECT *, least_upper(vols, t) AS l FROM obscura_problems)"
     )
 
 
 def chosen(objective):
     def run(spark, d):
-        x = chooser.solve(small_problems(spark, d), objective)
-        return x.select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible")
+        x = chooser.solve(sentences(spark, d), objective)
+        return x.select("doc_id", "seg_no", cost.as_text(F.col("levels")).alias("levels"), "feasible", "exact")
 
     return run
 
 
-query("chooser_min_domain", DOMAIN)(chosen("domain"))
-query("chooser_min_cost", LEAST_COST)(chosen("cost"))
+query("chooser_min_domain", complete(DOMAIN))(chosen("domain"))
+query("chooser_min_cost", complete(LEAST))(chosen("cost"))
 
 
-@query(
-    "canonical_solutions",
-    at(
-        f"""{SOLVED} SELECT CAST(m AS INT) AS m, count(*) AS texts, round(avg(product), 6) AS domain, round(avg({COST}), 6) AS cost FROM b GROUP BY m""",
-        T,
-    ),
-)
+@query("canonical_solutions", of_best("SELECT CAST(m AS INT) AS m, count(*) AS texts, round(avg(product), 6) AS domain, round(avg(cost), 6) AS cost FROM sol GROUP BY m"))
 def canonical_solutions(spark, d):
     """Each distinct problem solved once and weighed by its copies: the same means as solving every sentence."""
-    p = search.canonical(small_problems(spark, d)).withColumn("pid", F.xxhash64("vols", "t"))
+    p = search.canonical(sentences(spark, d)).withColumn("pid", F.sha2(F.to_json("vols"), 256))
     x = search.measured(p, search.solve(p, "min_cost_dominance", keys=("pid",)), keys=("pid",)).where("feasible")
     mean = lambda c: F.round(F.sum(F.col(c) * F.col("copies")) / F.sum("copies"), 6).alias(c)
     return x.groupBy("m").agg(F.sum("copies").alias("texts"), mean("domain"), mean("cost"))
@@ -78,9 +69,9 @@ def similar_pairs_kept(spark, d):
     return same(before).select(F.lit("original").alias("state"), "groups", "docs").unionByName(same(after).select(F.lit("generalised").alias("state"), "groups", "docs"))
 
 
-@query("wl_scale")
+@query("wl_scale", solversql.query(DESCENT, "SELECT count(*) AS texts, count(*) FILTER (WHERE cost < 1e300) AS protected, sum(list_sum(lv))::BIGINT AS climbed FROM sol"))
 def wl_scale(spark, d):
     """Every sentence of the corpus through the whole path, whatever its number of terms: descent, t = 16."""
-    p = search.with_target(texts.lexical_problems(table(spark, d, "documents")), 16)
-    x = search.solve(p, "hillclimb")
-    return x.agg(F.count(F.lit(1)).alias("texts"), F.count(F.when(F.col("feasible"), 1)).alias("protected"), F.sum("visited").alias("visited"))
+    x = search.solve(sentences(spark, d), "hillclimb")
+    climbed = F.aggregate("levels", F.lit(0).cast("bigint"), lambda a, l: a + l)
+    return x.agg(F.count(F.lit(1)).alias("texts"), F.count(F.when(F.col("feasible"), 1)).alias("protected"), F.sum(climbed).alias("climbed"))

@@ -1,6 +1,8 @@
 import random
+from itertools import product
 from math import log2
 
+import numpy as np
 import pytest
 
 from obscura.operators import kernels as k
@@ -29,7 +31,7 @@ def test_least_domain_engines_agree():
 def test_least_cost_engines_agree():
     for s in instances(300, 2):
         want = k.least_cost_brute(s)
-        for f in (k.least_cost_dominance, *(lambda s, c=c: k.least_cost_dfs(s, c) for c in ("none", "reached", "local", "both", "seeded"))):
+        for f in (k.least_cost_dominance, *(lambda s, c=c: k.least_cost_dfs(s, c) for c in ("none", "reached", "local", "both", "seeded", "full"))):
             got = f(s)
             assert (got.feasible, got.levels) == (want.feasible, want.levels), s
 
@@ -104,3 +106,59 @@ def test_entropy_is_additive():
         n = s.size(levels)
         if n <= 5000:
             assert abs(s.total(levels) + sum(1 / n * log2(1 / n) for _ in range(n))) < 1e-9
+
+
+def test_many_descents_equal_single_ones():
+    for size in range(1, 8):
+        some = [s for s in instances(900, 6, 7) if s.m == size and s.t > 1]
+        width = max(len(p) for s in some for p in s.vols)
+        vols = np.array([[p + [p[-1]] * (width - len(p)) for p in s.vols] for s in some], float)
+        sizes = np.array([[len(p) for p in s.vols] for s in some])
+        t, alpha = np.array([float(s.t) for s in some]), np.array([s.alpha for s in some])
+        for polish, one in ((True, k.descent), (False, k.start)):
+            levels, feasible, visited, saturated = k.descent_many(vols, sizes, t, alpha, polish)
+            for i, s in enumerate(some):
+                want = one(s)
+                assert (tuple(levels[i].tolist()), bool(feasible[i]), int(visited[i]), int(saturated[i])) == (want.levels, want.feasible, want.visited, want.saturated)
+
+
+def plain_brute(s, objective):
+    best = None
+    for levels in product(*(range(len(p)) for p in s.vols)):
+        if s.feasible(levels):
+            key = (s.size(levels), levels) if objective == "domain" else s.key(levels)
+            best = min(best, key) if best else key
+    return best[1] if best else s.roots()
+
+
+def test_blocks_of_combinations_equal_one_by_one(monkeypatch):
+    for block in (1, 7, 1 << 19):
+        monkeypatch.setattr(k, "BLOCK", block)
+        for s in instances(80, 8):
+            assert k.least_domain_brute(s).levels == plain_brute(s, "domain")
+            assert k.least_cost_brute(s).levels == plain_brute(s, "cost")
+            assert k.least_cost_brute(s).visited == np.prod([len(p) for p in s.vols])
+
+
+def test_a_node_limit_shows():
+    s = k.Scale([[1, 2, 3, 5, 8]] * 12, 4096, 0.5)
+    assert not k.least_domain_brute(s, 1000).exact and not k.least_cost_dfs(s, "both", 1000).exact and k.least_cost_dominance(s).exact
+
+
+def test_ball_equals_all_vectors_at_its_distance():
+    for s in instances(120, 9):
+        if s.t <= 1:
+            continue
+        first = k.start(s).levels
+        for delta in (1, 2, 3):
+            near = [l for l in product(*(range(len(p)) for p in s.vols)) if sum(abs(a - b) for a, b in zip(l, first, strict=True)) <= delta and s.feasible(l)]
+            found = k.ball(s, delta)
+            assert found.feasible == bool(near)
+            if near and s.key(first)[0]:
+                assert found.levels == min(near, key=s.key)
+
+
+def test_corpus_entropies():
+    s = k.Scale([[1, 3, 9], [1, 2, 4]], 8, 0.5, [[0.0, 1.2, 2.5], [0.0, 0.7, 1.9]])
+    want = min((l for l in product(range(3), range(3)) if s.feasible(l)), key=s.key)
+    assert {f(s).levels for f in (k.least_cost_brute, k.least_cost_dominance, lambda s: k.least_cost_dfs(s, "full"))} == {want}
