@@ -16,7 +16,7 @@ from obscura.queries.lexical import PRODUCT, SAMPLE, sense
 from obscura.queries.lexsql import COST, PATHS, TERMS, at
 from obscura.queries.measuring import SIMS, solved
 from obscura.queries.searching import T
-from obscura.queries.solversql import CHOSEN, DESCENT, KEYS, LEAST_COST, LEAST_DOMAIN, SENTENCES, TABLES
+from obscura.queries.solversql import CHOSEN, DESCENT, KEYS, LEAST_COST_TIGHT, LEAST_DOMAIN, SENTENCES, TABLES
 from obscura.registry import ORACLES, query
 from obscura.sources.sinks import settled
 
@@ -117,7 +117,7 @@ SOLVERS = {
     "multistep_2": solversql.ball(2),
     "multistep_3": solversql.ball(3),
     "hillclimb": DESCENT.replace("WHERE k = 1)", "WHERE k = 1 AND cost < 1e300)"),
-    "min_cost_dominance": LEAST_COST,
+    "min_cost_dominance": LEAST_COST_TIGHT,
 }
 #: res: measures of the solved texts.
 RESULTS = f"""{CHOSEN},
@@ -458,14 +458,14 @@ QUALITY = (*HEURISTICS, "min_cost_dominance")
 EVEN = ("min_domain_dp", "multistep_3", "hillclimb", "min_cost_dominance")
 
 
-@query("wl_min_cost", grid_sql(LEAST_COST, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)"))
+@query("wl_min_cost", grid_sql(LEAST_COST_TIGHT, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)"))
 def wl_min_cost(spark, d):
     p = grid(spark, d)
     x = search.measured(p, search.solve(p, "min_cost_dominance", keys=WL), keys=WL)
     return x.select("size", "t", F.round("cost", 6).alias("cost"), "exact")
 
 
-@query("wl_min_cost_dfs", grid_sql(LEAST_COST, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)", (6, 8, 10)))
+@query("wl_min_cost_dfs", grid_sql(LEAST_COST_TIGHT, "SELECT CAST(size AS INT) AS size, cells.t, round(cost, 6) AS cost, true AS exact FROM fin JOIN cells USING (pid)", (6, 8, 10)))
 def wl_min_cost_dfs(spark, d):
     """The depth-first search for the least cost where it ends; ``wl_nodes`` shows what it visits on larger texts."""
     p = grid(spark, d, (6, 8, 10))
@@ -518,12 +518,12 @@ def wl_alpha(spark, d):
     return x.select("alpha", "method", "size", "t", F.round("cost", 6).alias("cost"), (F.round("variance", 6) + 0.0).alias("variance"))
 
 
-UTILITY_T = (4, 64, 1024, 4096, 16384)
+UTILITY_T = (64, 1024, 4096, 16384)
 
 
 @query(
     "wl_utility",
-    " UNION ALL ".join(f"SELECT * FROM ({solversql.query(LEAST_COST + SIMS, f'SELECT {t}::BIGINT AS t, count(*) AS texts, round(avg(dot / whole), 6) AS cosine FROM sims', t)})" for t in UTILITY_T),
+    " UNION ALL ".join(f"SELECT * FROM ({solversql.query(LEAST_COST_TIGHT + SIMS, f'SELECT {t}::BIGINT AS t, count(*) AS texts, round(avg(dot / whole), 6) AS cosine FROM sims', t)})" for t in UTILITY_T),
 )
 def wl_utility(spark, d):
     """Mean likeness of original and sanitised sentences by the least cost, for growing thresholds."""

@@ -57,20 +57,31 @@ c AS (SELECT pid, 0::BIGINT AS i, 1.0::DOUBLE AS v, 0::BIGINT AS h, {{'q': 0::BI
 sol AS MATERIALIZED (SELECT * FROM (SELECT pid, m, t, a, v AS product, h, q, lv, {RATED} AS cost, row_number() OVER (PARTITION BY pid ORDER BY {RATED}, lv) AS k
   FROM (SELECT c.pid, m, t, a, v, h, c.k.q AS q, c.k.lv AS lv FROM c JOIN pp USING (pid) WHERE i = m AND v >= t)) WHERE k = 1)"""
 
-#: sol: the descent; every round takes the best single step, m rounds at most.
+#: sol: the descent; every round takes the best single step, m rounds at most. Products up to 2**30 follow from
+#: their logarithms, which are exact to 12 digits; larger ones exceed every t up to there.
 DESCENT = f"""
-ar AS MATERIALIZED (SELECT pid, list(vs ORDER BY i) AS vs, list(hs ORDER BY i) AS hs, list(qs ORDER BY i) AS qs
-  FROM (SELECT pid, i, list(v ORDER BY level) AS vs, list(h ORDER BY level) AS hs, list(q ORDER BY level) AS qs FROM e GROUP BY pid, i) GROUP BY pid),
+ar AS MATERIALIZED (SELECT pid, list(hs ORDER BY i) AS hs, list(qs ORDER BY i) AS qs FROM (SELECT pid, i, list(h ORDER BY level) AS hs, list(q ORDER BY level) AS qs FROM e GROUP BY pid, i) GROUP BY pid),
 g AS (SELECT pid, m, t, a, 0::BIGINT AS n, lv, product, h, q, CASE WHEN product >= t THEN {RATED} ELSE 1e300 END AS cost FROM s0
   UNION ALL SELECT pid, m, t, a, n + 1, list_transform(lv, lambda x, y: CASE WHEN y = b.pos THEN x + b.step ELSE x END), b.product, b.h, b.q, b.cost
   FROM (SELECT pid, any_value(m) AS m, any_value(t) AS t, any_value(a) AS a, any_value(n) AS n, any_value(lv) AS lv, any_value(cost) AS old,
       min({{'cost': {RATED}, 'x': x, 'pos': pos, 'step': step, 'product': product, 'h': h, 'q': q}}) FILTER (WHERE product >= t) AS b
-    FROM (SELECT pid, m, t, a, n, lv, cost, x, pos, step, round(product / vs[pos][lv[pos] + 1] * vs[pos][lv[pos] + 1 + step]) AS product, h - hs[pos][lv[pos] + 1] + hs[pos][lv[pos] + 1 + step] AS h, q - qs[pos][lv[pos] + 1] + qs[pos][lv[pos] + 1 + step] AS q
-      FROM (SELECT g.*, x, CASE WHEN x <= m THEN x ELSE 2 * m + 1 - x END AS pos, CASE WHEN x <= m THEN -1 ELSE 1 END AS step FROM (SELECT *, unnest(range(1, 2 * m + 1)) AS x FROM g WHERE n < m AND cost > 0) g) JOIN ar USING (pid)
-      WHERE lv[pos] + step >= 0 AND lv[pos] + step < len(vs[pos])) GROUP BY pid) WHERE b.cost < old),
+    FROM (SELECT *, CASE WHEN h < 30e12 THEN round(pow(2, h / 1e12)) ELSE 1e300 END AS product
+      FROM (SELECT pid, m, t, a, n, lv, cost, x, pos, step, h - hs[pos][lv[pos] + 1] + hs[pos][lv[pos] + 1 + step] AS h, q - qs[pos][lv[pos] + 1] + qs[pos][lv[pos] + 1 + step] AS q
+        FROM (SELECT *, CASE WHEN x <= m THEN x ELSE 2 * m + 1 - x END AS pos, CASE WHEN x <= m THEN -1 ELSE 1 END AS step
+          FROM (SELECT g.pid, m, t, a, n, lv, h, q, cost, hs, qs, unnest(range(1, 2 * m + 1)) AS x FROM g JOIN ar USING (pid) WHERE n < m AND cost > 0))
+        WHERE lv[pos] + step >= 0 AND lv[pos] + step < len(hs[pos]))) GROUP BY pid) WHERE b.cost < old),
 sol AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY pid ORDER BY n DESC) AS k FROM g) WHERE k = 1)"""
 
 
+#: sol: the least cost again; states dearer than the descent are left out too, which large texts and thresholds need.
+LEAST_COST_TIGHT = (
+    DESCENT.replace("sol AS", "dsc AS")
+    + ","
+    + LEAST_COST.replace("least(coalesce(lone.cost, 1e300),", "least(coalesce(lone.cost, 1e300), dsc.cost,").replace("JOIN roots USING (pid)", "JOIN roots USING (pid) JOIN dsc USING (pid)").replace("SELECT pid, least(", "SELECT s0.pid, least(").replace("s0.product >= t", "s0.product >= s0.t").replace("roots.product >= t", "roots.product >= s0.t")
+    .replace("round(a / (m * m) * pow((s0.h)", "round(s0.a / (s0.m * s0.m) * pow((s0.h)").replace("round(a / (m * m) * pow((roots.h)", "round(s0.a / (s0.m * s0.m) * pow((roots.h)").replace("(s0.h) / 1e12 - log2(t)", "(s0.h) / 1e12 - log2(s0.t)").replace("(roots.h) / 1e12 - log2(t)", "(roots.h) / 1e12 - log2(s0.t)")
+)
+
+
 def ball(delta: int, test: str = ">=") -> str:
     """sol: the best vector at most ``delta`` steps from the start; without rows where none is feasible."""
     groups = ["c0 AS (SELECT pid, 0::BIGINT AS i, 0::BIGINT AS w, 1.0::DOUBLE AS f, 0::BIGINT AS dh, 0::BIGINT AS dq, []::INT[] AS pos, []::INT[] AS up FROM pp)"]
