@@ -1,9 +1,11 @@
 """The measures as SQL functions and a table function, for users of ``spark.sql``."""
 
-from __future__ import annotations
-
+import pandas as pd
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import ArrayType, BooleanType, DoubleType, IntegerType, StructField, StructType
+
+from obscura.operators import kernels
 
 #: Temporary SQL functions; Catalyst inlines their bodies.
 FUNCTIONS = {
@@ -31,7 +33,33 @@ class Climb:
         yield h + 2, "*"
 
 
+@udtf(returnType="term int, level int")
+class Neighbours:
+    """Terms and levels of the texts one step away; ``sizes`` are the numbers of levels of each term."""
+
+    def eval(self, levels: list[int], sizes: list[int]):
+        for i, (l, n) in enumerate(zip(levels or [], sizes or [], strict=True)):
+            for to in (l - 1, l + 1):
+                if 0 <= to < n:
+                    yield i, to
+
+
+@pandas_udf(StructType([StructField("levels", ArrayType(IntegerType())), StructField("feasible", BooleanType())]))
+def least_cost(vols: pd.Series, t: pd.Series, alpha: pd.Series) -> pd.DataFrame:
+    """The exact uniform search of each problem of a batch."""
+    found = [kernels.solve("min_cost_dominance", kernels.Scale([[int(x) for x in p] for p in v], int(k), a)) for v, k, a in zip(vols, t, alpha, strict=True)]
+    return pd.DataFrame({"levels": [list(f.levels) for f in found], "feasible": [f.feasible for f in found]})
+
+
+@pandas_udf(DoubleType())
+def mean_bits(bits: pd.Series) -> float:
+    return float(bits.mean())
+
+
 def register(spark: SparkSession) -> None:
     for name, body in FUNCTIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}{body}")
     spark.udtf.register("climb", Climb)
+    spark.udtf.register("neighbours", Neighbours)
+    spark.udf.register("least_cost", least_cost)
+    spark.udf.register("mean_bits", mean_bits)

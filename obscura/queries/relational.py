@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from obscura.catalog import table
 from obscura.operators import lexicon, texts, trees
-from obscura.queries.lexical import SAMPLE, sample, sense
+from obscura.queries.lexical import sample, sense
 from obscura.queries.lexsql import PATHS, SEGMENTS, TERMS, VOC
 from obscura.registry import query
 from obscura.sources import sinks, tree_source
@@ -57,6 +57,22 @@ def datasource_tree(s, d):
     return s.read.format("obscura_tree").option("fanout", 3).option("depth", 4).load()
 
 
+@query("roundtrip_text", "SELECT n_name AS value FROM nation")
+def roundtrip_text(s, d):
+    """Lines of plain text, written and read."""
+    return sinks.round_trip(nation(s, d).select(F.col("n_name").alias("value")), "text")
+
+
+@query("sink_overwrite_partitions", "SELECT lang, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY lang")
+def sink_overwrite_partitions(s, d):
+    """Partitions written twice, as after a failure, hold every row once; partitions that are not written again stay."""
+    path = sinks.shared_folder(s, "partitions")
+    rows = docs(s, d).select("doc_id", "n_chars", "lang")
+    sinks.overwrite_partitions(rows, path, "lang")
+    sinks.overwrite_partitions(rows.where("lang = 'en'"), path, "lang")
+    return s.read.schema("doc_id bigint, n_chars bigint, lang string").parquet(path).groupBy("lang").agg(count(), F.sum("n_chars").alias("chars"))
+
+
 @query("sink_partitioned_roundtrip", "SELECT doc_id, n_chars FROM documents WHERE lang = 'de'")
 def sink_partitioned_roundtrip(s, d):
     path = sinks.write_partitioned(docs(s, d).select("doc_id", "lang", "n_chars"), "by-lang", "lang")
@@ -92,14 +108,29 @@ def predicate_mix(s, d):
 # -- joins ----------------------------------------------------------------------
 
 
-@query("join_broadcast", f"WITH {TERMS} SELECT level, count(*) AS n FROM term JOIN path USING (word) GROUP BY level")
+@query("join_broadcast", "SELECT r_name, n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, n_name")
 def join_broadcast(s, d):
-    voc = lexicon.vocabulary(docs(s, d))
+    """Two small dimensions, sent to every task of the fact table's scan."""
+    c = customer(s, d).join(F.broadcast(nation(s, d)), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(region(s, d)), F.col("n_regionkey") == F.col("r_regionkey"))
+    return c.groupBy("r_name", "n_name").agg(count())
+
+
+@query("join_path_levels", f"WITH {TERMS} SELECT level, count(*) AS n FROM term JOIN path USING (word) GROUP BY level")
+def join_path_levels(s, d):
+    voc = sinks.settled(lexicon.vocabulary(docs(s, d)), "vocabulary")
     terms = texts.content_terms(texts.tokens(texts.segments(docs(s, d))), voc).groupBy("word").agg(count("k"))
     up = lexicon.paths(lexicon.first_sense(voc)).select(F.col("term").alias("word"), F.explode(F.transform("path", lambda p: p["level"])).alias("level"))
     return terms.join(up, "word").groupBy("level").agg(F.sum("k").alias("n"))
 
 
+@query("join_bucketed", "SELECT o_orderstatus, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+def join_bucketed(s, d):
+    """Both sides written in the same buckets of the key: the join needs no exchange."""
+    o = sinks.bucketed(orders(s, d).select("o_orderkey", "o_orderstatus"), "orders", "o_orderkey")
+    l = sinks.bucketed(lineitem(s, d).select("l_orderkey", "l_quantity"), "lines", "l_orderkey")
+    return o.hint("merge").join(l, o["o_orderkey"] == l["l_orderkey"]).groupBy("o_orderstatus").agg(count(), F.round(F.sum("l_quantity"), 2).alias("quantity"))
+
+
 @query("join_sortmerge", "SELECT o_orderpriority, count(*) AS n, round(sum(l_extendedprice), 2) AS price FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
 def join_sortmerge(s, d):
     o, l = orders(s, d), lineitem(s, d)
@@ -179,11 +210,18 @@ def join_cross_levels(s, d):
     return s.range(4).select(F.col("id").alias("geo_level")).crossJoin(s.range(2).select(F.col("id").alias("segment_level"))).withColumn("height", F.col("geo_level") + F.col("segment_level"))
 
 
-@query("join_lateral", f"WITH {PATHS} SELECT word, level, node FROM path WHERE word IN ({SAMPLE})")
+#: Paths of the word sample alone.
+SAMPLE_PATHS = f"""WITH {VOC}, s AS (SELECT word, lang, CAST(least(length(word), 6) AS INT) AS h FROM fs WHERE lang = 'en' AND length(word) >= 5 ORDER BY md5(word), word LIMIT 50)
+    SELECT word, CAST(h - k + 1 AS INT) AS level, lang || '/' || left(word, k) AS node FROM s, range(1, 7) r(k) WHERE k <= h
+    UNION ALL SELECT word, h + 1, lang FROM s UNION ALL SELECT word, h + 2, '*' FROM s UNION ALL SELECT word, 0, word FROM s"""
+
+
+@query("join_lateral", SAMPLE_PATHS)
 def join_lateral(s, d):
+    """Each word with the rows of a function of its own columns."""
     w = sample(s, d).join(sense(s, d).select("word", "lang"), "word")
-    up = F.concat(F.array("word"), lexicon.levels(F.col("word"), F.col("lang")))
-    return w.select("word", F.posexplode(up).alias("level", "node"))
+    w.select("word", F.concat(F.array("word"), lexicon.levels(F.col("word"), F.col("lang"))).alias("up")).createOrReplaceTempView("obscura_lateral")
+    return s.sql("SELECT w.word, x.pos AS level, x.col AS node FROM obscura_lateral w JOIN LATERAL posexplode(w.up) x")
 
 
 # -- aggregates -----------------------------------------------------------------

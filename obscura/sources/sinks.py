@@ -59,3 +59,10 @@ def round_trip(df: DataFrame, kind: str) -> DataFrame:
     path = shared_folder(df.sparkSession, kind)
     df.write.format(kind).save(path)
     return df.sparkSession.read.schema(df.schema).format(kind).load(path)
+
+
+def bucketed(df: DataFrame, label: str, key: str, buckets: int = 8) -> DataFrame:
+    """``df`` as an external table in sorted buckets of ``key``, under the shared folder."""
+    name = f"obscura_{label}_{uuid.uuid4().hex}"
+    df.write.bucketBy(buckets, key).sortBy(key).option("path", shared_folder(df.sparkSession, label)).saveAsTable(name)
+    return df.sparkSession.table(name)

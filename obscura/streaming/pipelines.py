@@ -6,6 +6,7 @@ that driver and executors share, and ends; the result is then read as a batch.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import pandas as pd
@@ -52,6 +53,37 @@ def collected(df: DataFrame, label: str, merge) -> DataFrame:
     return spark.read.parquet(held["path"])
 
 
+def each_batch(df: DataFrame, label: str, step) -> DataFrame:
+    """Run ``step`` over every micro-batch as a batch; an epoch that is run again replaces its own folder."""
+    spark = df.sparkSession
+    out, state, schema = shared_folder(spark, label), shared_folder(spark, f"{label}-state"), []
+
+    def put(batch: DataFrame, epoch: int) -> None:
+        done = step(batch)
+        schema[:] = [done.schema]
+        done.write.mode("overwrite").parquet(f"{out}/epoch={epoch}")
+
+    run = df.writeStream.foreachBatch(put).option("checkpointLocation", state).trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.schema(schema[0]).parquet(f"{out}/epoch=*")
+
+
+def in_turn(parts: list[DataFrame], label: str) -> DataFrame:
+    """A stream whose micro-batches are ``parts``, one after the other: a folder each, read by the time they were written."""
+    spark = parts[0].sparkSession
+    out = shared_folder(spark, label)
+    for k, part in enumerate(parts):
+        part.coalesce(1).write.parquet(f"{out}/part={k}")
+        time.sleep(0.05)  # files are taken in the order of their times
+    return spark.readStream.schema(parts[0].schema).option("maxFilesPerTrigger", 1).parquet(f"{out}/part=*")
+
+
+def heartbeat(events: DataFrame) -> DataFrame:
+    """One row of no user, two days after the last event: it lets the watermark pass what is open."""
+    last = events.agg(F.max("ts").alias("ts"))
+    return last.select(*(F.lit(-1).cast(t).alias(n) if n == "user_id" else (F.col("ts") + F.expr("INTERVAL 2 DAYS")).alias(n) if n == "ts" else F.lit(None).cast(t).alias(n) for n, t in events.dtypes))
+
+
 def newest(keys: list[str]):
     """Merge of updates: the newer row of a key replaces the older one."""
 
