@@ -61,8 +61,7 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        added = [t.content for t in self.tok.get_added_tokens_decoder().values() if t.content]
-        self.added = re.compile("|".join(map(re.escape, sorted(added, key=len, reverse=True))), re.I) if added else None
+        self.added = [t.content for t in self.tok.get_added_tokens_decoder().values() if t.content]
         self.known: dict[str, bytes] = {}
         self.marks: dict[str, bytes] = {}
         self.feed = self._ids(["\n"])[0]
@@ -117,7 +116,7 @@ class PieceEncoder:
             self.marks.clear()
         heads, flat, ends = [], [], []
         for text in texts:
-            if self.added and self.added.search(text):
+            if any(x in text for x in self.added):
                 pieces = [text]
             elif crowded(text):
                 pieces = _LONE_SPACE.split(text)
