@@ -53,7 +53,10 @@ def _encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
             continue
         wide = np.where(need > sel, place, np.int16(BLOCK + 60))
         stop = np.minimum.accumulate(wide[:, ::-1], axis=1)[:, ::-1]
-        choice = np.where(stop - place >= count, np.uint8(sel), choice)
+        fit = stop - place
+        choice = np.where(fit >= count, np.uint8(sel), choice)
+        if sel and int(fit.max()) < SHAPES[sel - 1][0]:  # narrower fields would need longer runs of smaller values
+            break
     width = np.minimum(_COUNTS[choice], BLOCK - place).astype(np.int64)
     jump = (width + place).astype(np.int16)
     heads = np.zeros((blocks, BLOCK), bool)

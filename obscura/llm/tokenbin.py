@@ -18,7 +18,6 @@ table gives no shard and no row; other columns of any name are not looked at.
 from __future__ import annotations
 
 import re
-import struct
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -69,24 +68,33 @@ class PieceEncoder:
         shown = {b: chr(b) for b in plain}  # how the byte-level alphabet shows a byte
         shown |= {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in shown)}
         self.shown = [shown[b] for b in range(256)]
+        self.tokenize = self.tok.model.tokenize
+        self.four = np.arange(self.tok.get_vocab_size(True), dtype="<u4").tobytes()
+        self.four = [self.four[k : k + 4] for k in range(0, len(self.four), 4)]
 
     def _ids(self, texts: list[str]) -> list[bytes]:
         found = self.tok.encode_batch_fast(texts, add_special_tokens=False)
         return [np.array(e.ids, np.uint32).tobytes() for e in found]
 
-    def _word(self, text: str) -> bytes:
-        """Ids of one pre-token, by the model alone."""
-        alphabet = self.shown
-        ids = [t.id for t in self.tok.model.tokenize(text if text.isascii() and " " not in text else "".join([alphabet[b] for b in text.encode()]))]
-        return struct.pack(f"<{len(ids)}I", *ids)
+    def _word(self, text: str, space: str = "") -> bytes:
+        """Ids of one pre-token, behind a space if there is one, by the model alone."""
+        shown = text if text.isascii() else "".join([self.shown[b] for b in text.encode()])
+        found = self.tokenize(space + shown)
+        if len(found) == 1:
+            return self.four[found[0].id]
+        four = self.four
+        return b"".join([four[t.id] for t in found])
 
     def _learn(self, pieces: list[str]) -> None:
         """Ids of pieces that follow a space, or begin with a line feed.
 
         A piece of letters and marks behind them is two pre-tokens, which are known apart.
         """
-        known, marks, rest = self.known, self.marks, []
+        known, marks, rest, space = self.known, self.marks, [], self.shown[32]
         for p in pieces:
+            if p.isascii() and p.isalpha():
+                known[p] = self._word(p, space)
+                continue
             fed = p[:1] == "\n"
             m = _SIMPLE.fullmatch(p, 1 if fed else 0)
             if not m or not m[1].isalpha():
@@ -98,7 +106,7 @@ class PieceEncoder:
             else:
                 ids = known.get(word)
                 if ids is None:
-                    ids = known[word] = self._word(" " + word)
+                    ids = known[word] = self._word(word, space)
             if mark:
                 if mark not in marks:
                     marks[mark] = self._word(mark)
