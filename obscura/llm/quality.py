@@ -43,6 +43,8 @@ STEP = 0.001
 #: Words of a window that counts as repeated.
 WINDOW = 8
 MIN_WORDS = 20
+#: Characters of a plan's text.
+PLAN_CHARS = 50_000
 MAX_REPEAT_PERCENT = 30
 
 
@@ -93,7 +95,10 @@ def prepared(docs: DataFrame) -> DataFrame:
     words = docs.select("doc_id", whole, text_or_empty().alias("text")).withColumn("words", words_of(F.col("text")))
     one = words.withColumn("h1", F.transform("words", lambda w: F.xxhash64(w)))
     two = one.withColumn("h2", joined(F.col("h1"), 1))
-    return two.withColumn("h4", joined(F.col("h2"), 2)).withColumn("h8", joined(F.col("h4"), 4)).drop("h4")
+    # a window found twice repeats all its pairs: where fewer repeat, no window is hashed
+    often = F.size("h2") - F.size(F.array_distinct("h2")) >= WINDOW - 1
+    four = two.withColumn("h4", F.when(often, joined(F.col("h2"), 2)).otherwise(F.array().cast("array<bigint>")))
+    return four.withColumn("h8", joined(F.col("h4"), 4)).drop("h4")
 
 
 def base_counts() -> dict[str, Column]:
@@ -188,6 +193,7 @@ def _judged(
     docs: DataFrame, trusted: DataFrame, untrusted: DataFrame | None = None, *, buckets: tuple[int, int] = BUCKETS, prior: float = PRIOR, threshold: float | None = None
 ) -> DataFrame:
     """``judge``, with the row itself."""
+    docs.sparkSession.conf.set("spark.sql.maxPlanStringLength", PLAN_CHARS)  # the driver keeps the text of plans, which hold the weights
     cut, fitted = threshold, None
     if cut is None and untrusted is not None:
         out = F.pmod(F.xxhash64("doc_id"), F.lit(HELD)) == 0
