@@ -1,13 +1,12 @@
 """Properties of whole frames: plans, workloads, streams, sketches."""
 
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from obscura import registry
-from obscura.catalog import table
-from obscura.operators import lexicon
+from obscura.operators import lexicon, texts, trees
 from obscura.plans import chooser
-from obscura.queries import streamed
 
 SF = "/root/testdata/sf0.001"
 entry._load()
@@ -81,14 +80,58 @@ def test_cuts_over_sentences(spark):
         assert [seen[x] for x in order] == sorted((seen[x] for x in order), reverse=True)
 
 
-def test_stream_equals_batch(spark):
-    got = sorted(map(tuple, rows(spark, "stream_sanitize")))
-    want = sorted(map(tuple, streamed.sanitized(table(spark, SF, "conversations"), table(spark, SF, "documents")).collect()))
-    assert got == want
+def test_corpus_entropies_against_all_combinations(spark):
+    from obscura.operators import kernels, search
+    from obscura.queries.detecting import small_problems
 
+    p = small_problems(spark, SF).cache()
+    got = {(r["doc_id"], r["seg_no"]): tuple(r["levels"]) for r in search.solve(p, "min_cost_dominance", ents="ents").collect()}
+    some = [r for r in p.collect() if r["seg_no"] % 5 == 0]
+    assert len(some) > 50
+    for r in some:
+        assert got[r["doc_id"], r["seg_no"]] == kernels.least_cost_brute(kernels.Scale(r["vols"], r["t"], r["alpha"], r["ents"])).levels
 
-def test_repair_and_corpus_entropies(spark):
-    assert len(rows(spark, "least_upper_repair")) == len(rows(spark, "min_cost_corpus")) > 0
+
+def test_no_sentence_is_left_out(spark):
+    want = len(rows(spark, "problems"))
+    assert want > 4000
+    for name in ("min_cost_dominance", "hillclimb", "render_generalised", "multistep_d1", "utility_cosine"):
+        assert len(rows(spark, name)) == want, name
+
+
+def test_closures_of_any_depth_and_cycles(spark):
+    deep = spark.createDataFrame([(f"n{k}", f"n{k + 1}") for k in range(30)], "child string, parent string")
+    closed = trees.closure(deep)
+    assert closed.count() == 31 and closed.agg(F.max("level")).first()[0] == 30
+    assert {r["node"]: r["volume"] for r in trees.volumes(closed).collect()} == {f"n{k}": 1 for k in range(31)}
+    ring = spark.createDataFrame([("leaf", "a"), ("a", "b"), ("b", "c"), ("c", "a"), ("x", "x"), ("c", "top")], "child string, parent string")
+    with pytest.raises(ValueError):
+        trees.closure(ring)
+    with pytest.raises(ValueError):
+        trees.closure(ring.where("child <> 'leaf' and child <> 'x' and parent <> 'top'"))
+    found = {(r["kind"], r["node"]) for r in trees.violations(ring).collect()}
+    assert {("cycle", "a"), ("cycle", "b"), ("cycle", "c"), ("loop", "x"), ("root", "top"), ("parents", "c")} <= found and ("cycle", "leaf") not in found
+    assert trees.closure(deep.limit(0)).count() == 0
+
+
+def test_printing_keeps_what_is_not_replaced(spark):
+    df = spark.createDataFrame([("A  Cat, and the CAT!", ["cat"], ["en/c"]), ("İ cat", ["cat"], ["en/c"])], "s string, t array<string>, n array<string>")
+    got = [r["x"] for r in df.select(texts.render(F.col("s"), F.col("t"), F.col("n")).alias("x")).collect()]
+    assert got[0] == "A  en/c, and the en/c!" and got[1].endswith(" en/c")
+
+
+def test_reports_link_to_enough_records(spark):
+    assert all(r["within"] and r["least_links"] >= 8 for r in rows(spark, "wl_linkage"))
+    for r in rows(spark, "wl_k_anonymity"):
+        assert r["kind"] == "part" or r["within"]
+
+
+def test_three_steps_against_the_descent_and_the_least_domain(spark):
+    cost = {}
+    for r in rows(spark, "wl_p1_vs_p2_cost"):
+        cost.setdefault(r["method"], []).append(r["cost"])
+    mean = {m: sum(c) / len(c) for m, c in cost.items()}
+    assert mean["min_cost_dominance"] <= mean["hillclimb"] < mean["multistep_3"] and mean["hillclimb"] < mean["min_domain_dp"]
 
 
 def test_words_and_levels(spark):

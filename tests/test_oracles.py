@@ -15,7 +15,7 @@ SOME = (
     "vocabulary first_sense paths_lexical paths_closure volumes_geo volumes_dag node_entropy_corpus sensitive_patterns sensitive_content problems phrase_terms "
     "min_domain_brute min_domain_relational min_cost_dominance multistep_d2 hillclimb least_upper_start render_generalised utility_cosine bound_certificate "
     "unlink_greedy k_anonymous_full_domain generalise_customers join_interval join_asof agg_grouping_sets win_range_frame roundtrip_csv sink_partitioned_roundtrip "
-    "datasource_tree stream_dedup stream_interval_join udf_sql_functions worked_examples chooser_min_cost"
+    "datasource_tree edges_contact wl_cost_quality sanitize_documents link_count wl_k_anonymity stream_late stream_sanitize stream_session similar_pairs_kept udtf_neighbours join_lateral max_posterior_corpus least_upper_repair stream_dedup stream_interval_join udf_sql_functions worked_examples chooser_min_cost"
 ).split()
 NAMES = sorted(registry.ORACLES) if os.environ.get("OBSCURA_ALL") else SOME
 
@@ -41,7 +41,4 @@ def test_query_equals_its_twin(spark, duck, name):
 
 def test_every_query_has_a_twin_or_is_listed():
     without = set(registry.QUERIES) - set(registry.ORACLES)
-    assert without <= {
-        "volumes_dag_sketch", "min_domain_prune_counts", "min_cost_prune_counts", "least_upper_repair", "min_cost_corpus", "wl_min_domain_dfs", "wl_min_cost", "wl_heuristic_delta",
-        "wl_delta_three", "wl_cost_quality", "wl_p1_vs_p2_cost", "wl_entropy_variance", "wl_entropy_max", "wl_alpha", "wl_documents", "wl_scale", "stream_sanitize", "similar_pairs_kept",
-    }
+    assert without <= {"volumes_dag_sketch", "min_domain_prune_counts", "min_cost_prune_counts", "min_cost_corpus", "wl_nodes"}
