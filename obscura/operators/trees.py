@@ -11,7 +11,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from obscura.operators.texts import PATTERNS
+from obscura.operators.texts import JAVA_PATTERNS
 from obscura.sources.sinks import removed, settled
 
 ROOT = "*"
@@ -49,7 +49,7 @@ def web_edges(pages: DataFrame) -> DataFrame:
 
 def contact_edges(docs: DataFrame) -> DataFrame:
     """E-mail addresses by domain and its end, phone numbers by their first digits, IPv4 addresses by /24, /16 and /8 block."""
-    found = lambda kind: docs.select(F.explode(F.regexp_extract_all("text", F.lit(PATTERNS[kind]), F.lit(0))).alias("x"))
+    found = lambda kind: docs.select(F.explode(F.regexp_extract_all("text", F.lit(JAVA_PATTERNS[kind]), F.lit(0))).alias("x"))
     x = F.col("x")
     block = lambda n: F.concat(F.substring_index(x, ".", n), F.lit(".*"))
     domain = F.substring_index(x, "@", -1)
