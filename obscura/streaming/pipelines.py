@@ -19,8 +19,11 @@ from obscura.sources.sinks import shared_folder
 
 
 def stream(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """One table of a folder as a stream of its files."""
-    return spark.readStream.schema(SCHEMAS[name]).option("pathGlobFilter", f"{name}*.parquet").option("recursiveFileLookup", "false").parquet(sf_dir)
+    """One table of a folder as a stream of its files: the table is one file, or a folder of them.
+
+    A pattern as path takes either; a plain path would have to be a folder.
+    """
+    return spark.readStream.schema(SCHEMAS[name]).parquet(f"{sf_dir}/{name}.[p]arquet")
 
 
 def timed(events: DataFrame, late: str = "2 hours") -> DataFrame:
