@@ -104,7 +104,7 @@ p AS MATERIALIZED (SELECT pid, m, i, level, volume FROM rk JOIN path USING (word
 def stream_sanitize(s, d):
     """Turns of conversations sanitised as they arrive, the terms of a turn together; the lexical tree is the static side."""
     voc = sinks.settled(lexicon.vocabulary(table(s, d, "documents")), "vocabulary")
-    tree = sinks.settled(lexicon.paths(lexicon.first_sense(voc)), "paths")
+    tree = sinks.settled(lexicon.volume_paths(lexicon.first_sense(voc)), "paths")
     stop = sinks.settled(lexicon.frequent(voc, texts.STOP_WORDS), "stop")
     return P.each_batch(P.stream(s, d, "conversations"), "sanitize", lambda batch: sanitized(batch, tree, stop))
 
