@@ -20,6 +20,7 @@ from __future__ import annotations
 import re
 import uuid
 import zlib
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -39,7 +40,6 @@ SHARD_IDS = 4_000_000
 CACHE = 900_000
 END_ID = 0
 
-_OTHER_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 _LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
 #: Letters of the Latin blocks, then ASCII marks.
 _SIMPLE = re.compile("([A-Za-z\u00c0-\u024f]+)([!-/:-@\\[-`{-~]*)")
@@ -63,11 +63,13 @@ class PieceEncoder:
         self.added = [t.content for t in self.tok.get_added_tokens_decoder().values() if t.content]
         self.known: dict[str, bytes] = {}
         self.marks: dict[str, bytes] = {}
+        self.wide: dict[str, bytes] = {}  # pieces with white space inside, of texts that are cut at lone spaces only
         self.feed = self._ids(["\n"])[0]
         plain = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
         shown = {b: chr(b) for b in plain}  # how the byte-level alphabet shows a byte
         shown |= {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in shown)}
         self.shown = [shown[b] for b in range(256)]
+        self.tok.model._resize_cache(0)  # no piece is asked for twice, so the library need not remember any
         self.tokenize = self.tok.model.tokenize
         self.four = np.arange(self.tok.get_vocab_size(True), dtype="<u4").tobytes()
         self.four = [self.four[k : k + 4] for k in range(0, len(self.four), 4)]
@@ -85,8 +87,8 @@ class PieceEncoder:
         four = self.four
         return b"".join([four[t.id] for t in found])
 
-    def _learn(self, pieces: list[str]) -> None:
-        """Ids of pieces that follow a space, or begin with a line feed.
+    def _learn(self, pieces: list[str]) -> set[str]:
+        """Ids of pieces that follow a space, or begin with a line feed; returns those that are not ``whole``, which stay unknown.
 
         A piece of letters and marks behind them is two pre-tokens, which are known apart.
         """
@@ -112,45 +114,71 @@ class PieceEncoder:
                     marks[mark] = self._word(mark)
                 ids += marks[mark]
             known[p] = ids
-        for at in range(0, len(rest), 20_000):
-            part = rest[at : at + 20_000]
-            known.update(zip(part, self._ids([p if p[:1] == "\n" else " " + p for p in part]), strict=True))
+        odd = {p for p in rest if not whole(p[1:] if p[:1] == "\n" else p)}
+        self._ask([p for p in rest if p not in odd], known)
+        return odd
+
+    def _ask(self, pieces: list[str], into: dict[str, bytes]) -> None:
+        """Ids of pieces by the library."""
+        for at in range(0, len(pieces), 20_000):
+            part = pieces[at : at + 20_000]
+            into.update(zip(part, self._ids([p if p[:1] == "\n" else " " + p for p in part]), strict=True))
+
+    def _spaced(self, texts: list[str]) -> list[bytes]:
+        """The ids of texts that are cut at lone spaces only, or not at all if they hold an added token."""
+        cut = [[t] if any(x in t for x in self.added) else _LONE_SPACE.split(t) for t in texts]
+        wide = self.wide
+        new = {p for pieces in cut for p in pieces[1:] if p not in self.known and p not in wide}
+        self._ask([p for p in new if not whole(p)], wide)
+        self._learn([p for p in new if p not in wide])
+        heads = self._ids([pieces[0] for pieces in cut])
+        return [h + b"".join([self.known[p] if p in self.known else wide[p] for p in pieces[1:]]) for h, pieces in zip(heads, cut, strict=True)]
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text as little-endian unsigned 32-bit integers."""
-        if len(self.known) > CACHE:
-            self.known.clear()
-        if len(self.marks) > CACHE // 10:
-            self.marks.clear()
-        heads, flat, ends = [], [], []
-        for text in texts:
-            if any(x in text for x in self.added):
-                pieces = [text]
-            elif crowded(text):
-                pieces = _LONE_SPACE.split(text)
+        """The ids of each text as little-endian unsigned 32-bit integers.
+
+        Only pieces that are ``whole`` are known, so a text all of whose pieces are known is
+        not looked through for other white space.
+        """
+        for held, most in ((self.known, CACHE), (self.marks, CACHE // 10), (self.wide, CACHE // 10)):
+            if len(held) > most:
+                held.clear()
+        heads, flat, ends, slow = [], [], [], set()
+        for k, text in enumerate(texts):
+            if "\n\n" in text or "  " in text or any(x in text for x in self.added):
+                slow.add(k)
+                heads.append("")
             else:
                 pieces = text.replace("\n", " \n").split(" ")
-            heads.append(pieces[0])
-            flat += pieces[1:]
+                if text and not whole(pieces[0]):
+                    slow.add(k)
+                    heads.append("")
+                else:
+                    heads.append(pieces[0])
+                    flat += pieces[1:]
             ends.append(len(flat))
         found = list(map(self.known.get, flat))
         if None in found:
             holes = [i for i, f in enumerate(found) if f is None]
-            self._learn(list({flat[i] for i in holes}))
+            odd = self._learn(list({flat[i] for i in holes}))
+            if odd:
+                slow.update(bisect_right(ends, i) for i in holes if flat[i] in odd)
             for i in holes:
-                found[i] = self.known[flat[i]]
+                found[i] = self.known.get(flat[i])
         at, out = 0, []
-        for head, end in zip(self._ids(heads), ends, strict=True):
-            out.append(head + b"".join(found[at:end]))
+        for k, (head, end) in enumerate(zip(self._ids(heads), ends, strict=True)):
+            out.append(b"" if k in slow else head + b"".join(found[at:end]))
             at = end
+        if slow:
+            rows = sorted(slow)
+            for k, ids in zip(rows, self._spaced([texts[k] for k in rows]), strict=True):
+                out[k] = ids
         return out
 
 
-def crowded(text: str) -> bool:
-    """Whether white space stands at an end or beside other white space, or is neither space nor line feed."""
-    ends = text[:1] + text[-1:]
-    doubled = "  " in text or " \n" in text or "\n " in text or "\n\n" in text
-    return doubled or " " in ends or "\n" in ends or _OTHER_SPACE.search(text) is not None
+def whole(piece: str) -> bool:
+    """Whether a piece has characters, none of them white space."""
+    return piece.split() == [piece]
 
 
 def encoder(path: str) -> PieceEncoder:

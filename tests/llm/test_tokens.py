@@ -40,6 +40,19 @@ def test_byte_level_ids_equal_the_library():
         assert np.frombuffer(got, "<u4").tolist() == lib.encode(t, add_special_tokens=False).ids, repr(t)
 
 
+def test_known_pieces_are_whole_in_any_order_of_texts():
+    """Texts are not looked through for white space, so nothing that holds some may be known; ids do not depend on earlier texts."""
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    lib, ours = Tokenizer.from_file(path), tokenbin.PieceEncoder(path)
+    every = [*texts(300), "a\tb c", "a\t b", "a b\t", "x a\tb y", "\na b", "a b\n", "a\n\nb", "a\u3000b c\u2028", "b a\x1cc d\x85 e", " ", "\n"]
+    for order in (every, every[::-1]):
+        for at in range(0, len(order), 50):
+            part = order[at : at + 50]
+            for t, got in zip(part, ours.encode(part), strict=True):
+                assert np.frombuffer(got, "<u4").tolist() == lib.encode(t, add_special_tokens=False).ids, repr(t)
+    assert ours.known and all(tokenbin.whole(p.removeprefix("\n")) for p in ours.known)
+
+
 @pytest.mark.parametrize("bits", [1, 3, 9, 16, 33, 60, 64])
 @pytest.mark.parametrize("n", [0, 1, 59, 256, 257, 5000])
 def test_simple8b_round_trip(bits, n):
