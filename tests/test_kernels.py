@@ -162,3 +162,38 @@ def test_corpus_entropies():
     s = k.Scale([[1, 3, 9], [1, 2, 4]], 8, 0.5, [[0.0, 1.2, 2.5], [0.0, 0.7, 1.9]])
     want = min((l for l in product(range(3), range(3)) if s.feasible(l)), key=s.key)
     assert {f(s).levels for f in (k.least_cost_brute, k.least_cost_dominance, lambda s: k.least_cost_dfs(s, "full"))} == {want}
+
+
+def batch_of(some):
+    import pyarrow as pa
+
+    return pa.RecordBatch.from_pydict({"vols": pa.array([s.vols for s in some], pa.list_(pa.list_(pa.int64()))), "ents": pa.array([s.ents for s in some], pa.list_(pa.list_(pa.float64()))), "t": [int(s.t) for s in some], "alpha": [s.alpha for s in some]})
+
+
+def test_batches_equal_single_problems():
+    from obscura.operators import search
+
+    some = [*instances(1500, 11, 7), *instances(20, 12, 40)]
+    for name in ("min_cost_dominance", "min_domain_dp", "multistep_1", "multistep_2", "hillclimb", "start"):
+        levels, feasible, *_ = search._solved_many(batch_of(some), name, None)
+        for s, l, ok in zip(some, levels.to_pylist(), feasible.to_pylist(), strict=True):
+            want = k.solve(name, s)
+            assert (tuple(l), ok) == (want.levels, want.feasible), (name, s)
+    parts = [r.num_rows for r in search._parts(batch_of(some))]
+    assert sum(parts) == len(some)
+
+
+def test_batches_under_entropies_equal_single_problems():
+    from random import Random
+
+    from obscura.operators import search
+
+    rng = Random(13)
+    some = []
+    for s in instances(800, 14, 6):
+        ents = [sorted(round(rng.uniform(0, log2(v) if v > 1 else 0), 2) if i else 0.0 for i, v in enumerate(p)) for p in s.vols]
+        some.append(k.Scale(s.vols, s.t, s.alpha, ents))
+    levels, feasible, *_ = search._solved_many(batch_of(some), "min_cost_dominance", "ents")
+    for s, l, ok in zip(some, levels.to_pylist(), feasible.to_pylist(), strict=True):
+        want = k.solve("min_cost_dominance", s)
+        assert (tuple(l), ok) == (want.levels, want.feasible)
